@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from thetaweave.llm import decontaminate, media, mixing, sharding
+from thetaweave.llm import decontaminate, media, mixing, sharding, toxicity
 from thetaweave.llm.sql import ORACLES
 
 
@@ -18,6 +18,14 @@ def op1_winnowing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.drop("items")
 
 
+def op2_convolution(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text", "lang")
+    model = toxicity.train(docs, table(spark, sf_dir, "labels"))
+    out = toxicity.scored(docs, model)
+    held = F.crc32(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).cast("binary")) % 3 == 1
+    return out.select("doc_id", held.alias("held_out"), "score", (F.col("score") >= toxicity.CUT).cast("int").alias("predicted"), toxicity.flag("lang", "score", model).alias("flagged"))
+
+
 def op8_iso_media(spark: SparkSession, sf_dir: str) -> DataFrame:
     return media.text_to_media(table(spark, sf_dir, "documents"))
 
@@ -31,4 +39,4 @@ def op10_byte_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.byte_shards(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_winnowing, op8_iso_media, op9_systematic_mix, op10_byte_shards)}
+QUERIES = {f.__name__: f for f in (op1_winnowing, op2_convolution, op8_iso_media, op9_systematic_mix, op10_byte_shards)}
