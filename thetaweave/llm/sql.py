@@ -19,4 +19,15 @@ SELECT dw.doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(coalesce(n_hit, 0) AS
 FROM dw LEFT JOIN places USING (doc_id) LEFT JOIN ids USING (doc_id)
 """
 
-ORACLES = {"op1_winnowing": OP1}
+OP4 = rf"""
+WITH RECURSIVE dw AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), '{UPPER}', '{LOWER}'), '{BLANK}') AS w FROM documents),
+sh AS (SELECT DISTINCT doc_id, hash(array_to_string(w[i:i + 4], ' ')) AS s FROM dw, unnest(generate_series(1, greatest(len(w) - 4, 1))) AS g(i) WHERE len(w) > 0),
+n AS (SELECT doc_id, count(*) AS n FROM sh GROUP BY doc_id),
+inter AS (SELECT a.doc_id AS x, b.doc_id AS y, count(*) AS c FROM sh a JOIN sh b ON a.s = b.s AND a.doc_id < b.doc_id GROUP BY 1, 2),
+link AS (SELECT x, y FROM inter JOIN n nx ON nx.doc_id = x JOIN n ny ON ny.doc_id = y WHERE 100 * c >= 80 * (nx.n + ny.n - c)),
+reach AS (SELECT x AS v, y AS u FROM link UNION SELECT y, x FROM link UNION SELECT r.v, l.u FROM reach r JOIN (SELECT x AS t, y AS u FROM link UNION ALL SELECT y, x FROM link) l ON r.u = l.t)
+SELECT doc_id, CAST(coalesce(n, 0) AS BIGINT) AS n_shingles, least(doc_id, coalesce(m, doc_id)) AS component_id
+FROM dw LEFT JOIN n USING (doc_id) LEFT JOIN (SELECT v AS doc_id, min(u) AS m FROM reach GROUP BY v) USING (doc_id)
+"""
+
+ORACLES = {"op4_tile_join": OP4, "op1_winnowing": OP1}
