@@ -30,4 +30,15 @@ SELECT doc_id, CAST(coalesce(n, 0) AS BIGINT) AS n_shingles, least(doc_id, coale
 FROM dw LEFT JOIN n USING (doc_id) LEFT JOIN (SELECT v AS doc_id, min(u) AS m FROM reach GROUP BY v) USING (doc_id)
 """
 
-ORACLES = {"op4_tile_join": OP4, "op1_winnowing": OP1}
+OP6 = rf"""
+WITH dw AS (SELECT row_number() OVER () AS r, doc_id, regexp_extract_all(coalesce(text, ''), '{BLANK}') AS w FROM documents),
+win AS (SELECT r, doc_id, i, array_to_string(w[i:i + 12], ' ') AS s FROM dw, unnest(generate_series(1, len(w) - 12)) AS g(i) WHERE len(w) >= 13),
+first AS (SELECT s, min(doc_id) AS d FROM win GROUP BY s),
+gone AS (SELECT DISTINCT r, p FROM win JOIN first USING (s), unnest(generate_series(i, i + 12)) AS g(p) WHERE d < doc_id),
+lost AS (SELECT r, count(*) AS n FROM gone GROUP BY r),
+kept AS (SELECT r, string_agg(w[p], ' ' ORDER BY p) AS t FROM (SELECT r, w, unnest(generate_series(1, len(w))) AS p FROM dw) AS x ANTI JOIN gone USING (r, p) GROUP BY r)
+SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(coalesce(n, 0) AS BIGINT) AS n_removed, sha256(coalesce(t, '')) AS kept_sha256
+FROM dw LEFT JOIN lost USING (r) LEFT JOIN kept USING (r)
+"""
+
+ORACLES = {"op6_debruijn": OP6, "op4_tile_join": OP4, "op1_winnowing": OP1}
