@@ -109,9 +109,9 @@ def prefixes(docs: DataFrame, hot, slots_only: bool) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([pa.array(slot), pa.array(count)], ["slot", "c"])
             else:
                 vid = signed(set_ids(values, first)) if len(sizes) else np.zeros(0, np.int64)
-                yield pa.RecordBatch.from_arrays([pa.array(signed(values[keep])), pa.array(vid[owner[keep]])], ["key", "vid"])
+                yield pa.RecordBatch.from_arrays([pa.array(signed(values[keep])), pa.array(sizes[owner[keep]].astype(np.int32)), pa.array(vid[owner[keep]])], ["key", "n", "vid"])
 
-    return docs.select("text").mapInArrow(run, "slot long, c long" if slots_only else "key long, vid long")
+    return docs.select("text").mapInArrow(run, "slot long, c long" if slots_only else "key long, n int, vid long")
 
 
 def common_slots(docs: DataFrame):
@@ -126,33 +126,43 @@ def common_slots(docs: DataFrame):
 
 
 def shared(rows: DataFrame) -> DataFrame:
-    """Of (key, vid), the distinct rows whose key at least two sets hold; rows come dealt and sorted by key."""
-    dealt = rows.repartition("key").sortWithinPartitions("key", "vid")
+    """Of (key, vid) or (key, n, vid), the distinct rows whose key another vid holds.
+
+    With sizes n: whose key another vid holds at a size within the ratio that the threshold
+    allows; in order of size, that is so only if it holds for a neighbour.  Rows come dealt and
+    sorted by key, and one row is carried on from batch to batch.
+    """
+    names = [c for c in ("key", "n", "vid") if c in rows.columns]
+    dealt = rows.select(names).repartition("key").sortWithinPartitions(*names)
 
     def run(batches):
-        held_key = held_vid = None
-        open_ = False  # whether the held row is already known to be shared
+        held, open_ = None, False  # the last row, and whether it is already known to be shared
         for batch in batches:
-            key, vid = batch.column(0).to_numpy(zero_copy_only=False), batch.column(1).to_numpy(zero_copy_only=False)
-            if not len(key):
+            cols = [batch.column(c).to_numpy(zero_copy_only=False) for c in range(len(names))]
+            if not len(cols[0]):
                 continue
-            lead = held_key is not None
+            lead = held is not None
             if lead:
-                key, vid = np.concatenate([[held_key], key]), np.concatenate([[held_vid], vid])
+                cols = [np.concatenate([h, c]) for h, c in zip(held, cols)]
+            key, vid = cols[0], cols[-1]
             new = np.ones(len(key), bool)
             new[1:] = (key[1:] != key[:-1]) | (vid[1:] != vid[:-1])
-            key, vid = key[new], vid[new]
-            same = key[1:] == key[:-1]
+            cols = [c[new] for c in cols]
+            key = cols[0]
+            meets = key[1:] == key[:-1]
+            if len(names) == 3:
+                n = cols[1].astype(np.int64)
+                meets &= may_link(n[1:], n[:-1], n[1:] - n[:-1])
             keep = np.zeros(len(key), bool)
-            keep[1:] |= same
-            keep[:-1] |= same
+            keep[1:] |= meets
+            keep[:-1] |= meets
             keep[0] |= lead and open_
-            held_key, held_vid, open_ = key[-1], vid[-1], bool(keep[-1])
-            yield pa.RecordBatch.from_arrays([pa.array(key[:-1][keep[:-1]]), pa.array(vid[:-1][keep[:-1]])], ["key", "vid"])
-        if held_key is not None and open_:
-            yield pa.RecordBatch.from_arrays([pa.array([held_key]), pa.array([held_vid])], ["key", "vid"])
+            held, open_ = [c[-1:] for c in cols], bool(keep[-1])
+            yield pa.RecordBatch.from_arrays([pa.array(c[:-1][keep[:-1]]) for c in cols], names)
+        if held is not None and open_:
+            yield pa.RecordBatch.from_arrays([pa.array(c) for c in held], names)
 
-    return dealt.mapInArrow(run, "key long, vid long")
+    return dealt.mapInArrow(run, ", ".join(f"{c} {'int' if c == 'n' else 'long'}" for c in names))
 
 
 def tiles(members: DataFrame, seed: int, every: bool) -> DataFrame:
@@ -329,7 +339,7 @@ def join(docs: DataFrame) -> DataFrame:
     sets = materialize(sets_of(docs), "sets")
     least = F.min("doc_id").alias("rep")
     vertices = materialize(sets.where("n_shingles > 0").groupBy("vid").agg(least, F.first("n_shingles").alias("n"), F.first("bits").alias("bits")), "vertices")
-    members = materialize(shared(prefixes(docs, common_slots(docs), False)), "members").join(vertices.select("vid", "n", "bits"), "vid")
+    members = materialize(shared(prefixes(docs, common_slots(docs), False)), "members").select("key", "vid").join(vertices.select("vid", "n", "bits"), "vid")
     members = members.withColumn("comp", F.col("vid"))
     links = None
     found = arrays = None

@@ -41,4 +41,17 @@ SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(coalesce(n, 0) AS BIGINT)
 FROM dw LEFT JOIN lost USING (r) LEFT JOIN kept USING (r)
 """
 
-ORACLES = {"op6_debruijn": OP6, "op4_tile_join": OP4, "op1_winnowing": OP1}
+OP5 = """
+WITH dx AS (SELECT row_number() OVER () AS r, doc_id, hex(encode(coalesce(text, ''))) AS h FROM documents),
+win AS (SELECT r, i, hash(substr(h, 2 * i - 1, 800)) AS s FROM dx, unnest(generate_series(1, length(h) // 2 - 399)) AS g(i) WHERE length(h) >= 800),
+again AS (SELECT s FROM win GROUP BY s HAVING count(*) > 1),
+starts AS (SELECT r, i, CASE WHEN i <= lag(i) OVER (PARTITION BY r ORDER BY i) + 400 THEN 0 ELSE 1 END AS new FROM win SEMI JOIN again USING (s)),
+spans AS (SELECT r, min(i) AS lo, max(i) + 400 AS hi FROM (SELECT r, i, sum(new) OVER (PARTITION BY r ORDER BY i) AS g FROM starts) GROUP BY r, g),
+gaps AS (SELECT r, lo, hi, coalesce(lag(hi) OVER (PARTITION BY r ORDER BY lo), 1) AS frm FROM spans),
+cut AS (SELECT r, count(*) AS n_spans, sum(hi - lo) AS n_removed, max(hi) AS last, string_agg(substr(h, 2 * frm - 1, 2 * (lo - frm)), '' ORDER BY lo) AS kept FROM gaps JOIN dx USING (r) GROUP BY r)
+SELECT doc_id, CAST(length(h) // 2 AS BIGINT) AS n_bytes, CAST(coalesce(n_removed, 0) AS BIGINT) AS n_removed, CAST(coalesce(n_spans, 0) AS BIGINT) AS n_spans,
+  sha256(unhex(CASE WHEN last IS NULL THEN h ELSE kept || substr(h, 2 * last - 1) END)) AS kept_sha256
+FROM dx LEFT JOIN cut USING (r)
+"""
+
+ORACLES = {"op5_suffix_array": OP5, "op6_debruijn": OP6, "op4_tile_join": OP4, "op1_winnowing": OP1}
