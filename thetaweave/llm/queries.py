@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from thetaweave.llm import debruijn_dedup, decontaminate, jaccard_join, media, mixing, sharding, suffix_dedup, toxicity
+from thetaweave.llm import debruijn_dedup, decontaminate, hmm_lm, jaccard_join, media, mixing, sharding, suffix_dedup, toxicity
 from thetaweave.llm.sql import ORACLES
 
 
@@ -38,6 +38,10 @@ def op6_debruijn(spark: SparkSession, sf_dir: str) -> DataFrame:
     return debruijn_dedup.deduplicate(table(spark, sf_dir, "documents"))
 
 
+def op7_hidden_markov(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return hmm_lm.score(table(spark, sf_dir, "documents"))
+
+
 def op8_iso_media(spark: SparkSession, sf_dir: str) -> DataFrame:
     return media.text_to_media(table(spark, sf_dir, "documents"))
 
@@ -51,4 +55,4 @@ def op10_byte_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.byte_shards(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_winnowing, op2_convolution, op4_tile_join, op5_suffix_array, op6_debruijn, op8_iso_media, op9_systematic_mix, op10_byte_shards)}
+QUERIES = {f.__name__: f for f in (op1_winnowing, op2_convolution, op4_tile_join, op5_suffix_array, op6_debruijn, op7_hidden_markov, op8_iso_media, op9_systematic_mix, op10_byte_shards)}

@@ -43,7 +43,8 @@ FROM dw LEFT JOIN lost USING (r) LEFT JOIN kept USING (r)
 
 OP5 = """
 WITH dx AS (SELECT row_number() OVER () AS r, doc_id, hex(encode(coalesce(text, ''))) AS h FROM documents),
-win AS (SELECT r, i, hash(substr(h, 2 * i - 1, 800)) AS s FROM dx, unnest(generate_series(1, length(h) // 2 - 399)) AS g(i) WHERE length(h) >= 800),
+lists AS (SELECT r, list_transform(generate_series(1, length(h) // 2 - 399), lambda i: hash(substr(h, 2 * i - 1, 800))) AS l FROM dx WHERE length(h) >= 800),
+win AS MATERIALIZED (SELECT r, unnest(l) AS s, generate_subscripts(l, 1) AS i FROM lists),
 again AS (SELECT s FROM win GROUP BY s HAVING count(*) > 1),
 starts AS (SELECT r, i, CASE WHEN i <= lag(i) OVER (PARTITION BY r ORDER BY i) + 400 THEN 0 ELSE 1 END AS new FROM win SEMI JOIN again USING (s)),
 spans AS (SELECT r, min(i) AS lo, max(i) + 400 AS hi FROM (SELECT r, i, sum(new) OVER (PARTITION BY r ORDER BY i) AS g FROM starts) GROUP BY r, g),
