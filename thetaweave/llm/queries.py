@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from thetaweave.llm import debruijn_dedup, decontaminate, hmm_lm, jaccard_join, media, mixing, sharding, suffix_dedup, toxicity
+from thetaweave.llm import debruijn_dedup, decontaminate, hmm_lm, jaccard_join, media, mixing, pii, sharding, suffix_dedup, toxicity
 from thetaweave.llm.sql import ORACLES
 
 
@@ -26,6 +26,10 @@ def op2_convolution(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", held.alias("held_out"), "score", (F.col("score") >= toxicity.CUT).cast("int").alias("predicted"), toxicity.flag("lang", "score", model).alias("flagged"))
 
 
+def op3_weak_labels(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.detect(table(spark, sf_dir, "documents"))
+
+
 def op4_tile_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard_join.join(table(spark, sf_dir, "documents"))
 
@@ -55,4 +59,4 @@ def op10_byte_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.byte_shards(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_winnowing, op2_convolution, op4_tile_join, op5_suffix_array, op6_debruijn, op7_hidden_markov, op8_iso_media, op9_systematic_mix, op10_byte_shards)}
+QUERIES = {f.__name__: f for f in (op1_winnowing, op2_convolution, op3_weak_labels, op4_tile_join, op5_suffix_array, op6_debruijn, op7_hidden_markov, op8_iso_media, op9_systematic_mix, op10_byte_shards)}
