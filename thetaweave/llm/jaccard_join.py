@@ -29,7 +29,7 @@ from pyspark.sql import functions as F
 
 from thetaweave.llm.components import components
 from thetaweave.llm.shingles import SHINGLE, set_ids, shingle_sets
-from thetaweave.llm.store import materialize
+from thetaweave.llm.store import fresh, materialize
 from thetaweave.llm.textkernel import chunks, mix, signed
 
 PERCENT = 80
@@ -360,3 +360,32 @@ def join(docs: DataFrame) -> DataFrame:
     named = root.join(smallest, "comp").select(F.col("vid").alias("_v"), "component_id")
     done = sets.select("doc_id", "n_shingles", "vid").join(named, F.col("vid") == F.col("_v"), "left")
     return done.select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
+
+
+def one_of_each(docs: DataFrame) -> DataFrame:
+    """The rows of docs, all columns, that stay when of each component only the smallest doc_id stays.
+
+    Most rows are in no doubt: a fixed-size bitmap of the ids that go, and of ids that occur more
+    than once, passes them in place.  Only the rest, a few of which the bitmap takes by chance,
+    are dealt by id.  Equal rows of one id are one document; null ids stay.
+    """
+    spark = docs.sparkSession
+    found = materialize(join(docs), "groups")
+    gone = found.where("doc_id != component_id").select("doc_id").distinct()
+    often = found.groupBy("doc_id").count().where("count > 1 and doc_id is not null").select("doc_id")
+    unsure = materialize(gone.unionByName(often).distinct(), "unsure")
+    held = spark.sparkContext.broadcast(slots_filter(unsure, "doc_id"))
+    slot, gone_id = fresh(docs.columns, "_slot"), fresh(docs.columns, "_gone")
+    marked = docs.withColumn(slot, F.pmod(F.xxhash64("doc_id"), F.lit(1 << FILTER_BITS)).cast("int"))
+    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema)
+
+    def part(inside: bool):
+        def run(batches):
+            for batch in batches:
+                s = batch.column(batch.num_columns - 1).to_numpy(zero_copy_only=False)
+                yield batch.filter(pa.array((held.value[s >> 3] >> (s & 7) & 1).astype(bool) == inside)).select(range(batch.num_columns - 1))
+
+        return marked.mapInArrow(run, schema)
+
+    rest = part(True).join(gone.withColumnRenamed("doc_id", gone_id), F.col("doc_id") == F.col(gone_id), "left_anti")
+    return part(False).unionByName(rest.dropDuplicates(["doc_id", "text"]))
