@@ -1,13 +1,17 @@
 """Removal of repeated word spans by compacting a de Bruijn graph.
 
-Nodes are runs of 12 words, edges runs of 13.  An edge matters only if more than one document
-holds it, and every edge contains one smallest 5-word hash: edges whose smallest hash stays in
-one document are left out before any edge is made.  The remaining edges are joined to their
-first occurrence (least doc_id, then place), the source coordinate.  Neighbouring edges of a
-document whose source coordinates neighbour as well form one nonbranching path, and a path
-compacts to (start, stop, source document, source start).  A path's own hash is then computed
-at both coordinates and must agree.  What a verified path covers is removed, at each place of
-the document where one of its edges starts.
+Nodes are runs of 12 words, edges runs of 13.  Equal texts are one text, held by its least
+doc_id; later copies go as a whole.  Every edge contains one smallest 5-word hash, its gram:
+edges whose gram stays in one text are left out before any edge is made.
+
+Edges that follow each other with one gram make a piece.  Pieces meet under their gram; what
+equals an earlier piece repeats it edge by edge.  Only the first holders of different pieces
+under one gram are taken apart into edges, and each edge is joined to its first occurrence
+(least doc_id, then place), the source coordinate.  Neighbouring stretches of a document whose
+source coordinates neighbour as well form one nonbranching path, and the path compacts to
+(start, stop, source document, source start).  A hash of the words is then computed at both
+coordinates and must agree.  What a verified path covers is removed, at each place of the
+document where one of its edges starts.
 
 Defined results: null and empty texts have no words; the hash of no words is that of the empty
 string; rows with the same doc_id don't repeat each other, as none has the smaller id; a null
@@ -27,7 +31,7 @@ from pyspark.sql import functions as F
 from thetaweave.llm.decontaminate import sliding_min
 from thetaweave.llm.jaccard_join import FILTER_BITS, shared, slots_filter
 from thetaweave.llm.store import materialize
-from thetaweave.llm.textkernel import BLANK_WORDS, Words, chunks, cover, hash_words, ngrams, signed, split_words, within
+from thetaweave.llm.textkernel import BLANK_WORDS, Words, chunks, cover, hash_words, keys, mix, ngrams, signed, split_words, within
 
 SPAN = 13
 GRAM = 5
@@ -43,8 +47,8 @@ def minima(words: Words, hashes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return ok, sliding_min(grams, SPAN - GRAM + 1)
 
 
-def seeds(docs: DataFrame) -> DataFrame:
-    """(key, vid): a smallest gram of some span, and the document that holds it."""
+def seeds(texts_: DataFrame) -> DataFrame:
+    """(key, vid): the gram of some edge, and the text that holds it."""
 
     def run(batches):
         for batch, texts in chunks(batches):
@@ -56,12 +60,11 @@ def seeds(docs: DataFrame) -> DataFrame:
             ids = batch.column(0).to_numpy(zero_copy_only=False)
             yield pa.RecordBatch.from_arrays([pa.array(signed(low[new])), pa.array(ids[doc[new]])], ["key", "vid"])
 
-    return docs.select("d", "text").mapInArrow(run, "key long, vid long")
+    return texts_.select("t", "text").mapInArrow(run, "key long, vid long")
 
 
-def edges(docs: DataFrame, repeated: DataFrame) -> DataFrame:
-    """(k1, k2, d, t, pos): the first place of each distinct edge of each text whose smallest gram is repeated."""
-    lists = repeated.groupBy("vid").agg(F.collect_set("key").alias("keys"))
+def pieces(plain: DataFrame, lists: DataFrame) -> DataFrame:
+    """(key, ph, d, t, pos, edges): runs of edges with one repeated gram, in texts of lists(v, t0, keys)."""
 
     def run(batches):
         for batch, texts in chunks(batches):
@@ -73,31 +76,74 @@ def edges(docs: DataFrame, repeated: DataFrame) -> DataFrame:
             value = signed(low[at])
             near = np.minimum(np.searchsorted(known, value), len(known) - 1)
             at = at[known[near] == value]
-            k1, k2 = signed(ngrams(hashes, SPAN, 1)[at]) if len(at) else np.zeros(0, np.int64), (ngrams(hashes, SPAN, 2)[at] >> np.uint64(33)).astype(np.int32) if len(at) else np.zeros(0, np.int32)
-            doc = words.doc[at]
-            order = np.lexsort((at, k2, k1, doc))
-            new = np.ones(len(order), bool)
-            o = order
-            new[1:] = (doc[o][1:] != doc[o][:-1]) | (k1[o][1:] != k1[o][:-1]) | (k2[o][1:] != k2[o][:-1])
-            keep = np.sort(o[new])
-            d, t = (batch.column(c).to_numpy(zero_copy_only=False)[doc[keep]] for c in (0, 1))
-            yield pa.RecordBatch.from_arrays([pa.array(k1[keep]), pa.array(k2[keep]), pa.array(d), pa.array(t), pa.array((at - words.first[doc])[keep].astype(np.int32))], ["k1", "k2", "d", "t", "pos"])
+            if not len(at):
+                continue
+            doc, gram = words.doc[at], signed(low[at])
+            edge = ngrams(hashes, SPAN, 1)[at]
+            new = np.ones(len(at), bool)
+            new[1:] = (at[1:] != at[:-1] + 1) | (doc[1:] != doc[:-1]) | (gram[1:] != gram[:-1])
+            head = np.flatnonzero(new)
+            turn = keys(SPAN, 55)[np.minimum(np.arange(len(at)) - np.repeat(head, np.diff(np.r_[head, len(at)])), SPAN - 1)]
+            ph = mix(np.add.reduceat(edge * turn, head) + np.diff(np.r_[head, len(at)]).astype(np.uint64))
+            lists = pa.ListArray.from_arrays(pa.array(np.r_[head, len(at)].astype(np.int32)), pa.array(signed(edge)))
+            d, t = (batch.column(c).to_numpy(zero_copy_only=False)[doc[head]] for c in (0, 1))
+            cols = [pa.array(gram[head]), pa.array(signed(ph)), pa.array(d), pa.array(t), pa.array((at - words.first[doc])[head].astype(np.int32)), lists]
+            yield pa.RecordBatch.from_arrays(cols, ["key", "ph", "d", "t", "pos", "edges"])
+
+    joined = plain.join(lists, (F.col("d") == F.col("v")) & (F.col("t") == F.col("t0"))).select("d", "t", "text", "keys")
+    return joined.mapInArrow(run, "key long, ph long, d long, t long, pos int, edges array<long>")
+
+
+def met(found: DataFrame) -> DataFrame:
+    """(edge, d, t, pos, n, src): repeated pieces with their first holder as src, and single edges still without one.
+
+    Rows come dealt by gram and sorted by piece, then document; one row is held at a time.
+    """
+    dealt = found.repartition("key").sortWithinPartitions("key", "ph", "d", "t", "pos")
+    source = pa.struct([("d", pa.int64()), ("t", pa.int64()), ("pos", pa.int32())])
+    kinds = [pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), source]
+    names = ["edge", "d", "t", "pos", "n", "src"]
 
-    joined = docs.join(lists, F.col("d") == F.col("vid")).select("d", "t", "text", "keys")
-    return joined.mapInArrow(run, "k1 long, k2 int, d long, t long, pos int")
+    def run(batches):
+        key = ph = first = None
+        alone = None  # the only piece of this gram so far, as edges
+        out = []
 
+        def apart(r):
+            return [(e, r["d"], r["t"], r["pos"] + j, 1, None) for j, e in enumerate(r["edges"])]
 
-def paths(found: DataFrame) -> DataFrame:
+        for batch in batches:
+            for r in batch.to_pylist():
+                if r["key"] != key:
+                    key, ph, first, alone = r["key"], r["ph"], r, r
+                elif r["ph"] != ph:
+                    if alone is not None:
+                        out += apart(alone)
+                        alone = None
+                    ph, first = r["ph"], r
+                    out += apart(r)
+                elif r["d"] != first["d"]:
+                    out.append((None, r["d"], r["t"], r["pos"], len(r["edges"]), {k: first[k] for k in ("d", "t", "pos")}))
+                else:  # the same document again: judged edge by edge like its first holder
+                    if alone is None:
+                        out += apart(r)
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(list(zip(*out)) or [[]] * 6, kinds)], names)
+            out = []
+
+    return dealt.mapInArrow(run, "edge long, d long, t long, pos int, n int, src struct<d: long, t: long, pos: int>")
+
+
+def paths(stretches: DataFrame) -> DataFrame:
     """(d, t, start, stop, src_d, src_t, src_start): nonbranching paths that repeat an earlier document."""
-    dealt = found.repartition("k1")
-    source = dealt.groupBy("k1", "k2").agg(F.min(F.struct("d", "t", "pos")).alias("src")).withColumnRenamed("k1", "s1").withColumnRenamed("k2", "s2")
-    # The second half of the key is a residual condition, so both sides keep the partitioning by the first.
-    met = dealt.join(source, (F.col("k1") == F.col("s1")) & (F.col("k2") - F.col("s2") == 0)).where("src.d < d")
+    single = stretches.where("edge is not null").select("edge", "d", "t", "pos", "n")
+    source = single.groupBy("edge").agg(F.min(F.struct("d", "t", "pos")).alias("src")).withColumnRenamed("edge", "e")
+    joined = single.join(source, F.col("edge") == F.col("e")).where("src.d < d").select("d", "t", "pos", "n", "src")
+    known = stretches.where("edge is null").select("d", "t", "pos", "n", "src").unionByName(joined)
     row = W.partitionBy("d", "t").orderBy("pos")
-    goes_on = (F.lag("pos").over(row) == F.col("pos") - 1) & (F.lag("src.d").over(row) == F.col("src.d")) & (F.lag("src.t").over(row) == F.col("src.t")) & (F.lag("src.pos").over(row) == F.col("src.pos") - 1)
-    flagged = met.select("d", "t", "pos", "src", F.when(goes_on, 0).otherwise(1).alias("head"))
-    numbered = flagged.withColumn("path", F.sum("head").over(row))
-    return numbered.groupBy("d", "t", "path").agg(F.min("pos").alias("start"), (F.max("pos") + 1).alias("stop"), F.min("src.d").alias("src_d"), F.min("src.t").alias("src_t"), F.min("src.pos").alias("src_start")).drop("path")
+    last = lambda c: F.lag(c).over(row)
+    goes_on = (last("pos") + last("n") == F.col("pos")) & (last("src.d") == F.col("src.d")) & (last("src.t") == F.col("src.t")) & (last("src.pos") + last("n") == F.col("src.pos"))
+    numbered = known.withColumn("head", F.when(goes_on, 0).otherwise(1)).withColumn("path", F.sum("head").over(row.rowsBetween(W.unboundedPreceding, 0)))
+    return numbered.groupBy("d", "t", "path").agg(F.min("pos").alias("start"), F.max(F.col("pos") + F.col("n")).alias("stop"), F.min("src.d").alias("src_d"), F.min("src.t").alias("src_t"), F.min("src.pos").alias("src_start")).drop("path")
 
 
 def checksums(docs: DataFrame, asked: DataFrame) -> DataFrame:
@@ -141,10 +187,18 @@ def among(docs: DataFrame, ids: DataFrame):
 
 def deduplicate(docs: DataFrame, with_text: bool = False) -> DataFrame:
     """doc_id, n_words, n_removed, kept_sha256 (and kept_text) of every row of docs."""
-    source = docs.select("doc_id", F.coalesce("doc_id", F.lit(LAST_ID)).alias("d"), F.xxhash64(F.coalesce("text", F.lit(""))).alias("t"), "text")
+    text = F.coalesce("text", F.lit(""))
+    source = docs.select("doc_id", F.coalesce("doc_id", F.lit(LAST_ID)).alias("d"), F.xxhash64(text).alias("t"), "text")
     plain = source.select("d", "t", "text")
+    # Equal texts: hash, checksum and length agree.
+    classes = docs.select(F.coalesce("doc_id", F.lit(LAST_ID)).alias("d"), F.xxhash64(text).alias("t"), F.crc32(text.cast("binary")).alias("c"), F.octet_length(text).alias("o"))
+    firsts = materialize(classes.groupBy("t", "c", "o").agg(F.min("d").alias("first"), F.max("d").alias("last")), "texts")
     repeated = materialize(shared(seeds(plain)), "grams")
-    found = materialize(paths(edges(plain, repeated)), "paths")
+    holders = firsts.select(F.col("t").alias("t0"), F.col("first").alias("v"))
+    lists = materialize(repeated.groupBy("vid").agg(F.collect_set("key").alias("keys")).join(holders, F.col("vid") == F.col("t0")).select("v", "t0", "keys"), "lists")
+    some, _ = among(plain, lists.select(F.col("v").alias("d")))
+    stretches = materialize(met(pieces(some, lists)), "stretches")
+    found = materialize(paths(stretches), "paths")
     involved = found.select("d").unionByName(found.select(F.col("src_d").alias("d"))).distinct()
     some, _ = among(plain, involved)
     length = F.col("stop") - F.col("start")
@@ -153,7 +207,8 @@ def deduplicate(docs: DataFrame, with_text: bool = False) -> DataFrame:
     sums = materialize(checksums(some, own.unionByName(theirs)), "sums")
     right = sums.select(F.col("d").alias("src_d"), F.col("t").alias("src_t"), F.col("start").alias("src_start"), F.col("stop").alias("src_stop"), F.col("sum").alias("src_sum"))
     true = found.withColumn("src_stop", F.col("src_start") + length).join(sums, ["d", "t", "start", "stop"]).join(right, ["src_d", "src_t", "src_start", "src_stop"]).where("sum = src_sum")
-    cuts = materialize(true.select("d", "t", "start", "stop"), "cuts")
+    copied = classes.join(firsts.where("first < last"), ["t", "c", "o"]).where("d > first").select("d", "t", F.lit(-1).alias("start"), F.lit(-1).alias("stop")).distinct()
+    cuts = materialize(true.select("d", "t", "start", "stop").unionByName(copied), "cuts")
     held = docs.sparkSession.sparkContext.broadcast(slots_filter(cuts.select("d"), "d"))
     slot = F.pmod(F.xxhash64("d"), F.lit(1 << FILTER_BITS)).cast("int")
     schema = f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, n_words long, n_removed long, kept_sha256 string" + (", kept_text string" if with_text else "")
@@ -193,7 +248,9 @@ def deduplicate(docs: DataFrame, with_text: bool = False) -> DataFrame:
             starts = []
             for i, own in enumerate(lists):
                 cuts = [c for c in own or () if c["t"] == t[i]]
-                if cuts:
+                if any(c["start"] < 0 for c in cuts):  # a later copy of a whole text
+                    starts.append(np.arange(words.first[i], max(words.first[i], words.first[i + 1] - SPAN + 1)))
+                elif cuts:
                     lo, hi = int(words.first[i]), int(words.first[i + 1]) - SPAN + 1
                     seen = np.unique(np.concatenate([k1[lo + c["start"] : lo + c["stop"]] for c in cuts]))
                     mine = k1[lo:hi]
