@@ -11,8 +11,8 @@ partitions add up expected counts, and only these (states x classes numbers) rea
 For training, long texts are cut into stretches, with a start distribution of their own.  Scoring
 uses the scaled forward recursion over the whole token sequence.
 
-Frequent words (at most MOST_WORDS) are scored from a broadcast table; the others join the
-counts by their hash.
+Words with LEAST occurrences or more are scored from a broadcast table (of MOST_WORDS words at
+most: LEAST doubles until they fit); the others join the counts by their hash.
 
 Defined results: null and empty texts hold the end mark alone; rows without an id are training rows;
 an empty table gives no rows.  Words are told apart by 64-bit hashes.
@@ -34,7 +34,7 @@ STATES = 8
 TOP = 128
 FOLDS = 4
 STRETCH = 64
-MOST_WORDS = 1_500_000
+LEAST, MOST_WORDS = 8, 2_000_000
 LOT_TOKENS = 1_000_000
 END = -(2**62) + 1
 GROUPS = 32 * 4
@@ -249,14 +249,10 @@ def train(docs: DataFrame, counts: DataFrame) -> Model:
         own = own.when(F.col("h") == h, F.lit(i))
     mass = {r.k: r.m for r in counts.groupBy(own.otherwise(F.col("g") + TOP).alias("k")).agg(F.sum(F.col("c") + 1).alias("m")).collect()}
     share = np.array([(mass.get(k, 0) + 1) / (total + kinds + 1) for k in range(CLASSES)])
-    steps = {r.b: r.n for r in counts.groupBy(F.floor(F.log2("c")).alias("b")).agg(F.count("*").alias("n")).collect()}
-    least, many = 0, 0
-    for b in sorted(steps, reverse=True):
-        many += steps[b]
-        if many > MOST_WORDS:
-            least = b + 1
-            break
-    frequent = counts.where(F.col("c") >= F.lit(2**least)).select("h", "c").toArrow()
+    least = LEAST
+    while (frequent := counts.where(F.col("c") >= least).select("h", "c")).count() > MOST_WORDS:
+        least *= 2
+    frequent = frequent.toArrow()
     h, c = frequent["h"].to_numpy(), frequent["c"].to_numpy()
     order = np.argsort(h)
     return Model(baum_welch(docs, top, top_class), top, top_class, np.log10(share), h[order], c[order], int(total), int(kinds))
