@@ -319,9 +319,11 @@ class PackedTree:
 
     def __init__(self, values: np.ndarray, fan: int = 32):
         self.values, self.fan, self.levels = values, fan, []
-        level = values[fan - 1 :: fan] if len(values) else values
-        while len(level) > 1:
+        level = values[fan - 1 :: fan]
+        while len(level):
             self.levels.append(level)
+            if len(level) <= fan:
+                break
             level = level[fan - 1 :: fan]
         self.levels.reverse()
 
