@@ -129,8 +129,10 @@ def contamination(docs: DataFrame, benchmark: DataFrame, keep: list[str] | None
     spark = docs.sparkSession
     indexes = blocks(benchmark, block_bytes)
     first = next(indexes)
-    frame = docs.select(*[F.col(f"`{c}`") for c in keep], F.col("text").alias(fresh(keep, "_text")))
-    text_col = frame.columns[-1]
+    extra = [] if "text" in keep else [F.col("text").alias(fresh(keep, "_text"))]
+    frame = docs.select(*[F.col(f"`{c}`") for c in keep], *extra)
+    text_col = frame.columns[-1] if extra else "text"
+    n_kept = len(keep)
     kept_schema = ", ".join(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in keep)
 
     def found(batches, index):
@@ -163,7 +165,7 @@ def contamination(docs: DataFrame, benchmark: DataFrame, keep: list[str] | None
         def one_pass(batches):
             for batch, counts, by_doc in found(batches, held.value):
                 rows = [summary(int(n), by_doc.get(i, [])) for i, n in enumerate(counts)]
-                yield pa.RecordBatch.from_arrays([*batch.columns[:-1], *finish(counts, rows)], names)
+                yield pa.RecordBatch.from_arrays([*batch.columns[:n_kept], *finish(counts, rows)], names)
 
         return frame.mapInArrow(one_pass, f"{kept_schema}, {ADDED}")
 
@@ -187,13 +189,13 @@ def contamination(docs: DataFrame, benchmark: DataFrame, keep: list[str] | None
     for p in passes[1:]:
         hits = hits.unionByName(p)
     per_doc = hits.groupBy("at").agg(F.collect_set(F.struct("s", "k", "ids")).alias("hits"))
-    joined = numbered.join(per_doc, F.col(row) == F.col("at"), "left").select(*[f"`{c}`" for c in keep], "hits", text_col)
+    joined = numbered.join(per_doc, F.col(row) == F.col("at"), "left").select(*[f"`{c}`" for c in frame.columns], "hits")
 
     def close(batches):
         for batch, texts in chunks(batches, text_col):
             counts = split_words(texts, ALNUM_WORDS, lower=True).counts
-            hits = batch.column(batch.num_columns - 2).to_pylist()
+            hits = batch.column(batch.num_columns - 1).to_pylist()
             rows = [summary(int(n), [(h["s"], h["k"], set(h["ids"])) for h in hs or []]) for n, hs in zip(counts, hits)]
-            yield pa.RecordBatch.from_arrays([*batch.columns[:-2], *finish(counts, rows)], names)
+            yield pa.RecordBatch.from_arrays([*batch.columns[:n_kept], *finish(counts, rows)], names)
 
     return joined.mapInArrow(close, f"{kept_schema}, {ADDED}")

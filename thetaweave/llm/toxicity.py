@@ -27,7 +27,7 @@ from pyspark.sql import functions as F
 from thetaweave.llm.store import fresh
 from thetaweave.llm.textkernel import ALNUM_WORDS, Texts, Words, chunks, hash_words, split_words, texts_of
 
-SAMPLE = 2500
+SAMPLE = {1: 1200, 0: 3600}  # rows of each label at most
 CUT = 0.7
 PREFIXES = (4, 6)
 WIDTHS = (1, 2, 3)
@@ -153,11 +153,18 @@ class Adam:
 
 def fit_network(texts: list[bytes], toxic: np.ndarray, seed: int = 3) -> Model:
     rng = np.random.default_rng(seed)
-    offs = np.concatenate([[0], np.cumsum([len(t) for t in texts])])
-    words = split_words(Texts(np.frombuffer(b"".join(texts), np.uint8), offs), ALNUM_WORDS, lower=True)
-    h = feature_hashes(words)
-    vocabulary, odds = pick_features(h, words.doc, toxic)
+    hashes, counts = [], []
+    for lo in range(0, len(texts), 128):
+        lot = texts[lo : lo + 128]
+        words = split_words(Texts(np.frombuffer(b"".join(lot), np.uint8), np.concatenate([[0], np.cumsum([len(t) for t in lot])])), ALNUM_WORDS, lower=True)
+        hashes.append(feature_hashes(words))
+        counts.append(words.counts)
+    h, counts = np.concatenate(hashes), np.concatenate(counts)
+    del hashes, words
+    vocabulary, odds = pick_features(h, np.repeat(np.arange(len(texts), dtype=np.int32), counts), toxic)
     rows = np.stack([vocabulary.rows(h[:, c]) for c in range(h.shape[1])], axis=1) if len(h) else np.zeros((0, 3), np.int32)
+    first = np.concatenate([[0], np.cumsum(counts)])
+    del h
     embed = rng.normal(0, 0.05, (len(odds), DIM)).astype(np.float32)
     embed[:, 0] = np.clip(odds, -3, 3) / 3  # the fit starts from what each feature tells alone
     embed[0] = 0
@@ -168,7 +175,7 @@ def fit_network(texts: list[bytes], toxic: np.ndarray, seed: int = 3) -> Model:
     model = Model(vocabulary, embed, filters, np.full(total, -0.2, np.float32), rng.normal(0.3, 0.1, total).astype(np.float32), -1.0)
     slots = [(k, f) for k in range(len(WIDTHS)) for f in range(FILTERS)]
     adams = {"e": Adam(embed.shape, 0.01), "b": Adam(total, 0.01), "o": Adam(total, 0.02), "c": Adam(1, 0.02)} | {k: Adam(w.shape, 0.01) for k, w in enumerate(filters)}
-    first, wide = words.first, max(WIDTHS)
+    wide = max(WIDTHS)
     for _ in range(EPOCHS):
         for part in np.array_split(rng.permutation(len(texts)), max(1, len(texts) // BATCH)):
             ge, gw = np.zeros_like(embed), [np.zeros_like(w) for w in filters]
@@ -204,23 +211,23 @@ def fit_network(texts: list[bytes], toxic: np.ndarray, seed: int = 3) -> Model:
     return model
 
 
-def calibrate(model: Model, texts: Texts, toxic: np.ndarray, langs: list[str]) -> None:
-    """Logistic scale of the raw score with its best cut at CUT, and for each language the threshold with the best F1."""
+def calibrate(model: Model, texts: Texts, toxic: np.ndarray, langs: list[str], weight: np.ndarray) -> None:
+    """weight: how many labelled rows each of these rows stands for.  Logistic scale of the raw score with its best cut at CUT, and for each language the threshold with the best F1."""
     raw = model.score(texts)
     x = np.log(np.clip(raw, 1e-9, 1 - 1e-9) / np.clip(1 - raw, 1e-9, 1))
     a, b = 1.0, 0.0
-    n1, n0 = toxic.sum(), (~toxic).sum()
+    n1, n0 = weight[toxic].sum(), weight[~toxic].sum()
     goal = np.where(toxic, (n1 + 1) / (n1 + 2), 1 / (n0 + 2))
     prior = 1.0
 
     def loss(a, b):
         t = np.clip(a * x + b, -30, 30)
-        return np.logaddexp(0, t).sum() - (goal * t).sum() + prior * ((a - 1) ** 2 + 0.1 * b * b)
+        return (weight * (np.logaddexp(0, t) - goal * t)).sum() + prior * ((a - 1) ** 2 + 0.1 * b * b)
 
     for _ in range(30):
         p = 1 / (1 + np.exp(-np.clip(a * x + b, -30, 30)))
-        w = p * (1 - p) + 1e-6
-        g = np.array([((p - goal) * x).sum() + 2 * prior * (a - 1), (p - goal).sum() + 0.2 * prior * b])
+        w = weight * (p * (1 - p) + 1e-6)
+        g = np.array([(weight * (p - goal) * x).sum() + 2 * prior * (a - 1), (weight * (p - goal)).sum() + 0.2 * prior * b])
         h = np.array([[(w * x * x).sum() + 2 * prior, (w * x).sum()], [(w * x).sum(), w.sum() + 0.2 * prior]])
         step = np.linalg.solve(h, g)
         while np.abs(step).max() > 1e-6 and loss(max(a - step[0], 0.05), b - step[1]) > loss(a, b):
@@ -229,7 +236,7 @@ def calibrate(model: Model, texts: Texts, toxic: np.ndarray, langs: list[str]) -
     # The cut with the best F1 on these rows is moved to CUT; the slope stays.
     tries = np.unique(x)
     tries = np.concatenate([[tries[0] - 1], (tries[1:] + tries[:-1]) / 2])
-    f1 = np.array([2 * (toxic & (x >= t)).sum() / (n1 + (x >= t).sum() + 1e-9) for t in tries[:: max(1, len(tries) // 2000)]])
+    f1 = np.array([2 * weight[toxic & (x >= t)].sum() / (n1 + weight[x >= t].sum() + 1e-9) for t in tries[:: max(1, len(tries) // 2000)]])
     best = tries[:: max(1, len(tries) // 2000)][f1 >= f1.max() - 1e-9]
     if n1 >= 5:
         b = float(np.log(CUT / (1 - CUT)) - a * np.median(best))
@@ -237,21 +244,23 @@ def calibrate(model: Model, texts: Texts, toxic: np.ndarray, langs: list[str]) -
     score = model.score(texts)
     for lang in {x for x in langs if x is not None}:
         own = np.array([x == lang for x in langs])
-        s, y = score[own], toxic[own]
+        s, y, u = score[own], toxic[own], weight[own]
         if y.sum() < 20:
             continue
         tries = np.round(np.arange(0.3, 0.951, 0.05), 2)
-        f1 = [2 * (y & (s >= t)).sum() / max(1, y.sum() + (s >= t).sum()) for t in tries]
+        f1 = [2 * u[y & (s >= t)].sum() / max(1e-9, u[y].sum() + u[s >= t].sum()) for t in tries]
         best = np.flatnonzero(np.array(f1) >= max(f1) - 1e-9)
         model.thresholds[lang] = float(tries[best[len(best) // 2]])
 
 
-def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> Model:
-    """Fit on at most `sample` rows of each label, picked by a hash of the id among those that learning may use."""
+def train(docs: DataFrame, labels: DataFrame, sample: dict[int, int] | None = None) -> Model:
+    """Fit on at most sample[label] rows of each label, picked by a hash of the id among those that learning may use."""
     usable = labels.where("doc_id is not null and toxic is not null").where(F.crc32(F.col("doc_id").cast("string")) % 3 != 1)
     one = usable.groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
     mixed = F.xxhash64("doc_id", F.lit(5))
-    ids = one.where("toxic = 1").orderBy(mixed).limit(sample).unionByName(one.where("toxic = 0").orderBy(mixed).limit(sample))
+    sample = sample or SAMPLE
+    many = {bool(r.toxic): r.n for r in one.groupBy("toxic").agg(F.count("*").alias("n")).collect()}
+    ids = one.where("toxic = 1").orderBy(mixed).limit(sample[1]).unionByName(one.where("toxic = 0").orderBy(mixed).limit(sample[0]))
     frame = docs.select("doc_id", "text", *([F.col("lang").cast("string").alias("lang")] if "lang" in docs.columns else [F.lit(None).cast("string").alias("lang")]))
     got = frame.join(F.broadcast(ids), "doc_id").orderBy("doc_id").select("text", "lang", "toxic", (F.pmod(F.xxhash64("doc_id", F.lit(6)), F.lit(4)) == 0).alias("aside")).toArrow()
     texts = texts_of(got["text"])
@@ -267,7 +276,7 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> Model:
     held = np.flatnonzero(~fit if (~fit).any() else fit)
     parts = [raws[i] for i in held]
     offs = np.concatenate([[0], np.cumsum([len(p) for p in parts])])
-    calibrate(model, Texts(np.frombuffer(b"".join(parts), np.uint8), offs), toxic[held], [got["lang"][int(i)].as_py() for i in held])
+    calibrate(model, Texts(np.frombuffer(b"".join(parts), np.uint8), offs), toxic[held], [got["lang"][int(i)].as_py() for i in held], np.where(toxic[held], many.get(True, 1) / toxic.sum(), many.get(False, 1) / (~toxic).sum()))
     return model
 
 
