@@ -430,6 +430,10 @@ def by_btree(block, probes, tests, lo, hi, work):
             for t, k in zip(trees, key):
                 del t[bisect_left(t, k[gone])]
             gone += 1
+        while gone > lo[i]:  # a probe that still sees what a later one no longer did
+            gone -= 1
+            for t, k in zip(trees, key):
+                insort(t, k[gone])
         found = None
         for t, p, test in zip(trees, probes, tests):
             v, x = p[i], np.array([e[0] for e in t])
