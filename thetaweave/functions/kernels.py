@@ -64,6 +64,8 @@ def bracketed(own_sorted: np.ndarray, own_offsets: np.ndarray, other_sorted: np.
 
     The neighbour's offset alone would miss values that lie between it and p.
     """
+    if not len(own_sorted) or not len(other_sorted):
+        return np.searchsorted(other_sorted, p, "left")
     at = np.searchsorted(own_sorted, p, "left")
     lo = np.where(at > 0, own_offsets[np.maximum(at - 1, 0)], 0)
     hi = np.where(at < len(own_sorted), own_offsets[np.minimum(at, len(own_offsets) - 1)], len(other_sorted))

@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from thetaweave.functions.kernels import permutation
+from thetaweave.functions.kernels import bracketed, offsets, permutation
 
 PARTS = ("perm_left", "perm_right", "offset_a", "offset_b")
 
@@ -96,3 +96,23 @@ def lanes_of(df: DataFrame, window_length: int, slide: int, delta: int, lanes: i
     else:
         lane = F.col("block_id") % lanes
     return blocks.select("block_id", lane.cast("long").alias("lane"))
+
+
+def offset_search(left: DataFrame, right: DataFrame, delta: int, field: str, place: str = "seq") -> DataFrame:
+    """(probe_id, below): for every left tuple, how many right values of the interval before its own are smaller.
+
+    The search in the right block starts from the offsets of the tuple's neighbours among the left
+    tuples of that interval, and is refined between them.
+    """
+    block = F.floor(F.col(place) / delta).cast("long")
+    x = F.col(field).cast("double").alias("x")
+    probes = left.select((block - 1).alias("b"), F.col(place).alias("g"), x, F.lit(2).alias("role"))
+    stored = left.select(block.alias("b"), F.col(place).alias("g"), x, F.lit(0).alias("role")).unionByName(right.select(block.alias("b"), F.col(place).alias("g"), x, F.lit(1).alias("role")))
+
+    def search(t: pa.Table) -> pa.Table:
+        role, v, g = (t.column(c).to_numpy() for c in ("role", "x", "g"))
+        own, other = np.sort(v[role == 0]), np.sort(v[role == 1])
+        at = role == 2
+        return pa.table({"probe_id": g[at], "below": bracketed(own, offsets(own, other), other, v[at]).astype(np.int64)})
+
+    return probes.unionByName(stored).where("x is not null").groupBy("b").applyInArrow(search, "probe_id long, below long")

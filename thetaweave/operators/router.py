@@ -45,7 +45,7 @@ def two_streams(df: DataFrame, side, g: str = "seq") -> DataFrame:
 
     df has a dense global arrival number g; the counts come from totals of blocks of it.
     """
-    block = 1 << 12
+    block = 1 << 18
     sided = df.withColumn("side", side.cast("int")).where("side is not null").withColumn("_blk", F.floor(F.col(g) / block))
     totals = sided.groupBy("_blk").agg(*[F.sum((F.col("side") == s).cast("long")).alias(f"_t{s}") for s in (0, 1)])
     ahead = W.orderBy("_blk").rowsBetween(W.unboundedPreceding, -1)
@@ -114,3 +114,14 @@ def direct(df: DataFrame, place: str, lanes: int) -> DataFrame:
 def broadcast_to(df: DataFrame, lanes: int) -> DataFrame:
     """A copy of each tuple for every lane."""
     return df.withColumn("lane", F.explode(F.sequence(F.lit(0), F.lit(lanes - 1))))
+
+
+def split_at_merge(df: DataFrame, delta: int, batch: str, place: str = "seq") -> DataFrame:
+    """Adds piece and queued: a batch is cut where merge intervals end.
+
+    Tuples behind the first cut of their batch wait until the interval before them is frozen, and
+    then probe the new block: they are the queue of that merge.
+    """
+    piece = F.floor(F.col(place) / delta).cast("long")
+    first = F.min("piece").over(W.partitionBy(batch))
+    return df.withColumn("piece", piece).withColumn("queued", F.col("piece") > first)

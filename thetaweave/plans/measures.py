@@ -105,6 +105,28 @@ def insertion_cost(values: np.ndarray, window: int, inserts: int, kind: str, del
     return {"kind": kind, "window": window, "inserts": len(new), "comparisons": int(steps), "seconds": time.perf_counter() - began}
 
 
+def insertion_model(windows: DataFrame, depth: int = 3) -> DataFrame:
+    """(w, delta, btree, two_tier, merge_tree): levels that one insertion descends, for a window of w tuples and an interval of delta."""
+    levels = lambda c: F.ceil(F.log2(F.col(c).cast("double"))).cast("long")
+    return windows.select("w", "delta", levels("w").alias("btree"), levels("delta").alias("two_tier"), (F.ceil(F.log2(F.col("w") / (1 << depth))) + depth).cast("long").alias("merge_tree"))
+
+
+def merge_cost(values: np.ndarray, other: np.ndarray, deltas: list[int]) -> list[dict]:
+    """Seconds to freeze one interval of each size: two sorts, the permutation and both offset arrays."""
+    from thetaweave.functions.kernels import offsets, permutation
+
+    out = []
+    for d in deltas:
+        a, b = values[:d], other[:d]
+        began = time.perf_counter()
+        oa, ob = np.argsort(a, kind="stable"), np.argsort(b, kind="stable")
+        permutation(oa, ob)
+        offsets(a[oa], b[ob])
+        offsets(b[ob], a[oa], "right")
+        out.append({"delta": d, "seconds": time.perf_counter() - began})
+    return out
+
+
 def compare_exact(a: DataFrame, b: DataFrame) -> dict:
     """Recall and precision of answer a against b, both of distinct rows."""
     common = a.intersect(b).count()

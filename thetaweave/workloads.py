@@ -9,9 +9,9 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from thetaweave.functions.helpers import slide_of
+from thetaweave.functions.helpers import in_band, pair_table, range_count, slide_of
 from thetaweave.operators import baselines, bitmaps, blocks, relational
-from thetaweave.operators.router import assign_arrival, live_range
+from thetaweave.operators.router import assign_arrival, fan_out, live_range, split_at_merge
 from thetaweave.operators.two_tier import grid_block_join, per_window, two_tier_join
 from thetaweave.plans import measures, planner, state
 from thetaweave.sources.tables import drain, events, items, orders, replay, scan, synthetic
@@ -285,6 +285,33 @@ register("dedupe", lambda ev: relational.dedupe(ev.unionByName(ev).select("seq",
 register("slide_numbers", lambda ev: ev.groupBy(slide_of("ts", DAY).alias("slide")).agg(F.count("*").alias("n")), f"WITH {EV} SELECT CAST(epoch_us(ts) // 86400000000 AS BIGINT) AS slide, count(*) AS n FROM ev GROUP BY 1")
 
 
+register("offset_search", lambda ev: blocks.offset_search(ev.where(PARITY == 0), ev.where(PARITY == 1), DELTA, "k"), f"WITH {EV} SELECT r.seq AS probe_id, (SELECT count(*) FROM ev s WHERE s.u % 2 = 1 AND s.seq // {DELTA} = r.seq // {DELTA} - 1 AND s.k < r.k) AS below FROM ev r WHERE r.u % 2 = 0")
+register("fan_out_roles", lambda ev: fan_out(ev, 4, delta=DELTA).groupBy("lane", "role").agg(F.count("*").alias("n")), f"WITH {EV} SELECT CAST(lane AS INTEGER) AS lane, 'probe' AS role, count(*) AS n FROM ev, unnest(generate_series(0, 3)) AS g(lane) GROUP BY 1 UNION ALL SELECT CAST(seq // {DELTA} % 4 AS INTEGER), 'insert', count(*) FROM ev GROUP BY 1")
+register("merge_queue", lambda ev: split_at_merge(ev.withColumn("batch", F.floor(F.col("seq") / 250).cast("long")), DELTA, "batch").groupBy("batch", "piece", "queued").agg(F.count("*").alias("n")), f"WITH {EV}, p AS (SELECT seq // 250 AS batch, seq // {DELTA} AS piece FROM ev), q AS (SELECT *, piece > min(piece) OVER (PARTITION BY batch) AS queued FROM p) SELECT batch, piece, queued, count(*) AS n FROM q GROUP BY 1, 2, 3")
+register("in_band_udf", lambda ev: ev.where(in_band(10.0)("v", "k")).select("seq"), f"WITH {EV} SELECT seq FROM ev WHERE abs(v - k) < 10")
+register("range_count_udaf", lambda ev: ev.withColumn("bound", F.lit(50.0)).groupBy("et").agg(range_count("<")("v", "bound").alias("above")), f"WITH {EV} SELECT et, count(*) FILTER (v > 50) AS above FROM ev GROUP BY et")
+register("lateral_top_k", lambda ev: _lateral(ev), f"WITH {EV}, d AS (SELECT p.seq AS probe_id, b.seq AS match_id, row_number() OVER (PARTITION BY p.seq ORDER BY b.seq DESC) AS r FROM ev p JOIN ev b ON p.et = 'purchase' AND b.u = p.u AND b.seq < p.seq AND b.v > p.v) SELECT probe_id, match_id FROM d WHERE r <= 2")
+
+
+def _lateral(ev: DataFrame) -> DataFrame:
+    """The two latest earlier events of the same user with a greater value, for each purchase."""
+    p, b = ev.where("et = 'purchase'").alias("p"), ev.alias("b")
+    near = b.where((F.col("b.u") == F.col("p.u").outer()) & (F.col("b.seq") < F.col("p.seq").outer()) & (F.col("b.v") > F.col("p.v").outer())).orderBy(F.desc("b.seq")).limit(2).select(F.col("b.seq").alias("match_id"))
+    return p.lateralJoin(near).select(F.col("p.seq").alias("probe_id"), "match_id")
+
+
+@query("pair_table_udtf", f"WITH {EV} SELECT seq // {DELTA} AS block_id, count(*) FILTER (v > 50) AS n FROM ev GROUP BY 1 HAVING count(*) FILTER (v > 50) > 0")
+def pair_table_udtf(spark, sf_dir):
+    spark.udtf.register("sorted_places", pair_table())
+    blocks.build_blocks(events(spark, sf_dir), DELTA, "v", "k", 4).select("block_id", "v1").createOrReplaceTempView("frozen_blocks")
+    return spark.sql("SELECT block_id, count(*) AS n FROM frozen_blocks, LATERAL sorted_places(v1, 50.0D, '<') GROUP BY block_id")
+
+
+@query("insertion_cost_model", "SELECT CAST(x * 1000000 AS BIGINT) AS w, CAST(x * 100000 AS BIGINT) AS delta, CAST(ceil(log2(x * 1000000)) AS BIGINT) AS btree, CAST(ceil(log2(x * 100000)) AS BIGINT) AS two_tier, CAST(ceil(log2(x * 1000000 / 8.0)) + 3 AS BIGINT) AS merge_tree FROM unnest([10, 20, 30, 40, 50]) AS t(x)")
+def insertion_cost_model(spark, sf_dir):
+    return measures.insertion_model(spark.createDataFrame([(x * 1_000_000, x * 100_000) for x in (10, 20, 30, 40, 50)], "w long, delta long"))
+
+
 @query("band_grid_join", "WITH e AS (SELECT vec_id, CAST(embedding[1] AS DOUBLE) AS x, CAST(embedding[2] AS DOUBLE) AS y FROM embeddings) SELECT a.vec_id AS left_id, b.vec_id AS right_id FROM e a JOIN e b ON a.vec_id < b.vec_id AND abs(a.x - b.x) < 0.03 AND abs(a.y - b.y) < 0.03")
 def band_grid_join(spark, sf_dir):
     e = scan(spark, sf_dir, "embeddings").select("vec_id", F.element_at("embedding", 1).cast("double").alias("x"), F.element_at("embedding", 2).cast("double").alias("y"))
