@@ -40,13 +40,18 @@ def assign_arrival(df: DataFrame, order: list[str], by: list[str] | None = None,
     return joined.withColumn(name, (F.col("_base") + F.col("_i") - 1).cast("long")).drop("_part", "_p", "_i", "_base", *[f"_b_{b}" for b in by])
 
 
+def side_column(side):
+    """A side given as a column or as a SQL expression."""
+    return (F.expr(side) if isinstance(side, str) else side).cast("int")
+
+
 def two_streams(df: DataFrame, side, g: str = "seq") -> DataFrame:
     """Adds side (0 or 1), own (arrival number inside the side) and n (opposing tuples that came before).
 
     df has a dense global arrival number g; the counts come from totals of blocks of it.
     """
     block = 1 << 18
-    sided = df.withColumn("side", side.cast("int")).where("side is not null").withColumn("_blk", F.floor(F.col(g) / block))
+    sided = df.withColumn("side", side_column(side)).where("side is not null").withColumn("_blk", F.floor(F.col(g) / block))
     totals = sided.groupBy("_blk").agg(*[F.sum((F.col("side") == s).cast("long")).alias(f"_t{s}") for s in (0, 1)])
     ahead = W.orderBy("_blk").rowsBetween(W.unboundedPreceding, -1)
     base = totals.select(F.col("_blk").alias("_b"), *[F.coalesce(F.sum(f"_t{s}").over(ahead), F.lit(0)).alias(f"_base{s}") for s in (0, 1)])

@@ -14,7 +14,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from thetaweave.functions.kernels import COUNTERS, METHODS, Block, pairs_of
-from thetaweave.operators.router import block_of, live_range, two_streams
+from thetaweave.operators.router import block_of, live_range, side_column, two_streams
 from thetaweave.spec import Band, Cmp, JoinSpec, TierConfig, TimeWindow
 
 PROBE_CHUNK = 1 << 17
@@ -122,7 +122,7 @@ def two_tier_join(df: DataFrame, spec: JoinSpec, window, tiers: TierConfig | Non
     """Matches of every tuple with the live tuples of the opposing stream (or of its own, if side is None).
 
     counts: probe_id, n_matches, match_sum, one row for each tuple; tiers: the same by tier;
-    pairs: probe_id, match_id, tier; work: counters.  `side` is a column that is 0 or 1 (NULL: in
+    pairs: probe_id, match_id, tier; work: counters.  `side` is a column or SQL expression that is 0 or 1 (NULL: in
     neither stream).  Columns: seq (dense, by arrival), ts for time windows, and the fields.
     """
     tiers = tiers or TierConfig()
@@ -140,7 +140,7 @@ def two_tier_join(df: DataFrame, spec: JoinSpec, window, tiers: TierConfig | Non
 def per_window(df: DataFrame, spec: JoinSpec, window: TimeWindow, side, left: str = "R", right: str = "S") -> DataFrame:
     """Every window instance reports all its pairs: hopping windows, an equality on the instance and the conjuncts."""
     hop = F.window("ts", f"{window.length} seconds", f"{window.slide} seconds").start.alias("w")
-    sided = df.withColumn("side", side.cast("int"))
+    sided = df.withColumn("side", side_column(side))
     a, b = sided.where("side = 0").select(hop, F.struct("*").alias("l")), sided.where("side = 1").select(hop, F.struct("*").alias("r"))
     return a.join(b, "w").where(spec.holds("l", "r")).select(F.col("w").alias("window_start"), F.col("l.seq").alias("left_id"), F.col("r.seq").alias("right_id"))
 

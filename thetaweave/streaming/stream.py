@@ -19,6 +19,7 @@ from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 from pyspark.sql.types import BinaryType, LongType, StructField, StructType
 
 from thetaweave.functions.kernels import COUNTERS, Block, by_permutation
+from thetaweave.operators.router import side_column
 from thetaweave.operators.two_tier import tests_of, two_tier_join
 from thetaweave.sources.tables import shared_folder
 from thetaweave.spec import CountWindow, JoinSpec, TierConfig
@@ -133,7 +134,7 @@ def native_lane_join(stream: DataFrame, spec: JoinSpec, side, seconds: int, lane
     """(left_id, right_id): Spark's own stream-stream join, which needs an equality; tuples of the right
     side live on one lane, those of the left go to all.  Live: within `seconds` of event time."""
     fields = sorted({c.left for c in spec.conjuncts} | {c.right for c in spec.conjuncts})
-    sided = stream.withColumn("side", side.cast("int"))
+    sided = stream.withColumn("side", side_column(side))
     a = sided.where("side = 0").withColumn("lane", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(lanes - 1).cast("long")))).select("lane", F.col("ts").alias("ts_l"), F.col("seq").alias("seq_l"), *[F.col(f).alias(f"{f}_l") for f in fields])
     b = sided.where("side = 1").select((F.col("seq") % lanes).alias("lane"), F.col("ts").alias("ts_r"), F.col("seq").alias("seq_r"), *[F.col(f).alias(f"{f}_r") for f in fields])
     a, b = a.withWatermark("ts_l", delay), b.withWatermark("ts_r", delay)
@@ -147,7 +148,7 @@ def native_lane_join(stream: DataFrame, spec: JoinSpec, side, seconds: int, lane
 
 def hash_equi_stream(stream: DataFrame, left_key: str, right_key: str, side, seconds: int, delay: str = "0 seconds") -> DataFrame:
     """(left_id, right_id): the native equi-join of two sides within `seconds` of event time."""
-    sided = stream.withColumn("side", side.cast("int"))
+    sided = stream.withColumn("side", side_column(side))
     a = sided.where("side = 0").select(F.col(left_key).alias("kl"), F.col("ts").alias("ts_l"), F.col("seq").alias("seq_l")).withWatermark("ts_l", delay)
     b = sided.where("side = 1").select(F.col(right_key).alias("kr"), F.col("ts").alias("ts_r"), F.col("seq").alias("seq_r")).withWatermark("ts_r", delay)
     near = (F.col("ts_r") >= F.col("ts_l") - F.expr(f"interval {seconds} seconds")) & (F.col("ts_r") <= F.col("ts_l") + F.expr(f"interval {seconds} seconds"))

@@ -26,8 +26,8 @@ W = CountWindow(1000, 100)
 HOURLY = TimeWindow(HOUR, 10 * MINUTE)
 WEEKLY = TimeWindow(7 * DAY, DAY)
 DELTA = 100
-PARITY = F.col("u") % 2
-VIEWS = F.when(F.col("et") == "view", 0).when(F.col("et") == "click", 1)
+PARITY = "u % 2"  # sides as SQL expressions: columns can't be made before a session is
+VIEWS = "CASE WHEN et = 'view' THEN 0 WHEN et = 'click' THEN 1 END"
 
 # ---- SQL pieces --------------------------------------------------------------------------
 
@@ -132,7 +132,7 @@ def two_tier_per_window(spark, sf_dir):
 
 @query("two_tier_cross_product", cross_sql("p.net < b.net AND p.qty > b.qty", "p.net > b.net AND p.qty < b.qty", COUNTED.format(s=200, l=2000), "side", LI, "li"))
 def two_tier_cross_product(spark, sf_dir):
-    return two_tier_join(items(spark, sf_dir), JoinSpec.parse("net < net AND qty > qty"), CountWindow(2000, 200), side=F.col("side"))
+    return two_tier_join(items(spark, sf_dir), JoinSpec.parse("net < net AND qty > qty"), CountWindow(2000, 200), side="side")
 
 
 def _union(frames):
@@ -216,7 +216,7 @@ def order_arrival(spark, sf_dir):
 register("permutation_array", lambda ev: blocks.permutation_array(ev, DELTA, "v", "k"), f"WITH {EV} SELECT seq // {DELTA} AS block_id, row_number() OVER (PARTITION BY seq // {DELTA} ORDER BY k, seq) AS pos_b, row_number() OVER (PARTITION BY seq // {DELTA} ORDER BY v, seq) AS pos_a FROM ev")
 for _upper in (False, True):
     _cmp = "<=" if _upper else "<"
-    register(f"offset_array_{'upper' if _upper else 'lower'}", lambda ev, up=_upper: blocks.offset_array(ev.where(PARITY == 0), ev.where(PARITY == 1), DELTA, "k", up),
+    register(f"offset_array_{'upper' if _upper else 'lower'}", lambda ev, up=_upper: blocks.offset_array(ev.where(f"{PARITY} = 0"), ev.where(f"{PARITY} = 1"), DELTA, "k", up),
              f"WITH {EV} SELECT r.seq // {DELTA} AS block_id, row_number() OVER (PARTITION BY r.seq // {DELTA} ORDER BY r.k, r.seq) AS pos, 1 + (SELECT count(*) FROM ev s WHERE s.u % 2 = 1 AND s.seq // {DELTA} = r.seq // {DELTA} AND s.k {_cmp} r.k) AS off FROM ev r WHERE r.u % 2 = 0")
 register("predicate_bitmap_counts", lambda ev: bitmaps.predicate_bitmaps(ev, Q3, DELTA).groupBy("probe_id", F.col("pred_no").cast("long").alias("pred_no")).agg(F.sum(F.bitmap_count("bits")).alias("n_bits")),
          f"WITH {EV}, m AS (SELECT p.seq AS g, p.v > b.v AS t0, p.k < b.k AS t1 FROM ev p JOIN ev b ON p.seq // {DELTA} = b.seq // {DELTA} AND b.seq < p.seq) SELECT g AS probe_id, CAST(0 AS BIGINT) AS pred_no, count(*) AS n_bits FROM m WHERE t0 GROUP BY g UNION ALL SELECT g, CAST(1 AS BIGINT), count(*) FROM m WHERE t1 GROUP BY g")
@@ -279,13 +279,13 @@ register("hopping_counts", lambda ev: relational.hopping(ev, HOUR, 600).groupBy(
 register("tumbling_counts", lambda ev: relational.tumbling(ev, HOUR).groupBy(F.unix_micros("window_start").alias("window_start")).agg(F.count("*").alias("n")), f"WITH {EV} SELECT CAST(epoch_us(ts) // 3600000000 * 3600000000 AS BIGINT) AS window_start, count(*) AS n FROM ev GROUP BY 1")
 register("sessions", lambda ev: relational.sessions(ev, 6 * HOUR, "u").select("u", F.unix_micros("start").alias("start"), F.unix_micros("stop").alias("stop"), "n"),
          f"WITH {EV}, g AS (SELECT u, ts, CASE WHEN ts <= lag(ts) OVER (PARTITION BY u ORDER BY ts) + INTERVAL 6 HOUR THEN 0 ELSE 1 END AS new FROM ev), s AS (SELECT u, ts, sum(new) OVER (PARTITION BY u ORDER BY ts) AS i FROM g) SELECT u, epoch_us(min(ts)) AS start, epoch_us(max(ts)) + 21600000000 AS stop, count(*) AS n FROM s GROUP BY u, i")
-_ARRIVE = (F.col("seq") + F.col("seq") * 7919 % 1000) * 1_000_000 + F.col("seq")
-register("late_split", lambda ev: relational.late_split(ev.withColumn("arr", _ARRIVE), DAY, "et", "arr").groupBy("et", "late").agg(F.count("*").alias("n")), f"WITH {EV}, a AS (SELECT *, (seq + seq * 7919 % 1000) * 1000000 + seq AS arr FROM ev), l AS (SELECT et, coalesce(max(ts) OVER (PARTITION BY et ORDER BY arr ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) - ts > INTERVAL 1 DAY, false) AS late FROM a) SELECT et, late, count(*) AS n FROM l GROUP BY 1, 2")
+_ARRIVE = "(seq + seq * 7919 % 1000) * 1000000 + seq"
+register("late_split", lambda ev: relational.late_split(ev.withColumn("arr", F.expr(_ARRIVE)), DAY, "et", "arr").groupBy("et", "late").agg(F.count("*").alias("n")), f"WITH {EV}, a AS (SELECT *, (seq + seq * 7919 % 1000) * 1000000 + seq AS arr FROM ev), l AS (SELECT et, coalesce(max(ts) OVER (PARTITION BY et ORDER BY arr ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) - ts > INTERVAL 1 DAY, false) AS late FROM a) SELECT et, late, count(*) AS n FROM l GROUP BY 1, 2")
 register("dedupe", lambda ev: relational.dedupe(ev.unionByName(ev).select("seq", "u"), ["seq"]), f"WITH {EV} SELECT seq, u FROM ev")
 register("slide_numbers", lambda ev: ev.groupBy(slide_of("ts", DAY).alias("slide")).agg(F.count("*").alias("n")), f"WITH {EV} SELECT CAST(epoch_us(ts) // 86400000000 AS BIGINT) AS slide, count(*) AS n FROM ev GROUP BY 1")
 
 
-register("offset_search", lambda ev: blocks.offset_search(ev.where(PARITY == 0), ev.where(PARITY == 1), DELTA, "k"), f"WITH {EV} SELECT r.seq AS probe_id, (SELECT count(*) FROM ev s WHERE s.u % 2 = 1 AND s.seq // {DELTA} = r.seq // {DELTA} - 1 AND s.k < r.k) AS below FROM ev r WHERE r.u % 2 = 0")
+register("offset_search", lambda ev: blocks.offset_search(ev.where(f"{PARITY} = 0"), ev.where(f"{PARITY} = 1"), DELTA, "k"), f"WITH {EV} SELECT r.seq AS probe_id, (SELECT count(*) FROM ev s WHERE s.u % 2 = 1 AND s.seq // {DELTA} = r.seq // {DELTA} - 1 AND s.k < r.k) AS below FROM ev r WHERE r.u % 2 = 0")
 register("fan_out_roles", lambda ev: fan_out(ev, 4, delta=DELTA).groupBy("lane", "role").agg(F.count("*").alias("n")), f"WITH {EV} SELECT CAST(lane AS INTEGER) AS lane, 'probe' AS role, count(*) AS n FROM ev, unnest(generate_series(0, 3)) AS g(lane) GROUP BY 1 UNION ALL SELECT CAST(seq // {DELTA} % 4 AS INTEGER), 'insert', count(*) FROM ev GROUP BY 1")
 register("merge_queue", lambda ev: split_at_merge(ev.withColumn("batch", F.floor(F.col("seq") / 250).cast("long")), DELTA, "batch").groupBy("batch", "piece", "queued").agg(F.count("*").alias("n")), f"WITH {EV}, p AS (SELECT seq // 250 AS batch, seq // {DELTA} AS piece FROM ev), q AS (SELECT *, piece > min(piece) OVER (PARTITION BY batch) AS queued FROM p) SELECT batch, piece, queued, count(*) AS n FROM q GROUP BY 1, 2, 3")
 register("in_band_udf", lambda ev: ev.where(in_band(10.0)("v", "k")).select("seq"), f"WITH {EV} SELECT seq FROM ev WHERE abs(v - k) < 10")
@@ -332,7 +332,7 @@ OVERLAPS = (100, 75, 50, 25)
 
 @query("synthetic_match_rate", " UNION ALL ".join(f"SELECT * FROM ({SYN.format(shift=int((1 - p / 100) * 2147483648), live=COUNTED.format(s=100, l=1000), pct=p)}) t{p}" for p in OVERLAPS))
 def synthetic_match_rate(spark, sf_dir):
-    frames = [_total(two_tier_join(synthetic(spark, 20_000, p / 100), JoinSpec.parse("x < x AND y > y"), W, side=F.col("side")), overlap_pct=p) for p in OVERLAPS]
+    frames = [_total(two_tier_join(synthetic(spark, 20_000, p / 100), JoinSpec.parse("x < x AND y > y"), W, side="side"), overlap_pct=p) for p in OVERLAPS]
     return _union(frames)
 
 
