@@ -24,9 +24,8 @@ MOST = 2.0
 
 
 def word_count(text: str):
-    """Number of maximal runs of non-blank bytes, inside generated code."""
-    squeezed = F.trim(F.regexp_replace(F.col(text), r"[\x20\x09-\x0D]+", " "))
-    return F.coalesce(F.when(F.length(squeezed) == 0, F.lit(0)).otherwise(F.length(squeezed) - F.length(F.replace(squeezed, F.lit(" "))) + 1), F.lit(0)).cast("long")
+    """Number of maximal runs of non-blank bytes; runs are possessive, so a text is read once."""
+    return F.coalesce(F.regexp_count(text, F.lit(r"[^\x20\x09-\x0D]++")), F.lit(0)).cast("long")
 
 
 def water_fill(sizes: list[int], weights: list[float], share: float = SHARE, most: float = MOST) -> list[float]:
