@@ -223,8 +223,8 @@ def tiles(members: DataFrame, seed: int, every: bool) -> DataFrame:
             heads = np.flatnonzero(np.diff(rows.key, prepend=rows.key[0] - 1 if len(rows.key) else 0))
             size = np.diff(np.r_[heads, len(rows.key)])
             left = np.repeat(heads + size, size) - np.arange(len(rows.key)) - 1  # partners to the right
-            for lo in range(0, len(left), 4096):
-                some = left[lo : lo + 4096]
+            for lo in range(0, len(left), 1024):
+                some = left[lo : lo + 1024]
                 i = np.repeat(np.arange(lo, lo + len(some)), some)
                 j = i + 1 + np.arange(len(i)) - np.repeat(np.cumsum(some) - some, some)
                 yield told(rows, *(p := passing(rows, i, rows, j))[:1], rows, p[1])
@@ -313,15 +313,25 @@ def arrays_of(docs: DataFrame, wanted: DataFrame) -> DataFrame:
     return found.join(wanted, (F.col("v") == F.col("vid")) & F.col("doc_id").eqNullSafe(F.col("rep"))).select("vid", "shingles")
 
 
+def arrays_in(column):
+    """The 64-bit arrays of a binary column without NULLs, as views of its buffer."""
+    if not len(column):
+        return
+    _, offs, data = column.buffers()
+    offs = np.frombuffer(offs, np.int32)[column.offset : column.offset + len(column) + 1].tolist()
+    data = np.frombuffer(data, np.uint8) if data is not None else np.zeros(0, np.uint8)
+    for lo, hi in zip(offs, offs[1:]):
+        yield data[lo:hi].view(np.uint64)
+
+
 def verified(pairs: DataFrame, arrays: DataFrame) -> DataFrame:
     """The pairs whose sets are similar enough, by merging their sorted arrays."""
 
     def run(batches):
         for batch in batches:
-            a, b, x, y = (batch.column(c) for c in range(4))
+            a, b = batch.column(0), batch.column(1)
             keep = []
-            for p, q in zip(x.to_pylist(), y.to_pylist()):
-                u, v = np.frombuffer(p, np.uint64), np.frombuffer(q, np.uint64)
+            for u, v in zip(arrays_in(batch.column(2)), arrays_in(batch.column(3))):
                 both = np.concatenate([u, v])
                 both.sort(kind="stable")
                 common = int((both[1:] == both[:-1]).sum())
