@@ -53,7 +53,7 @@ def got(df):
 def test_self_and_cross_against_a_double_loop(spark, holes):
     data, df = stream(spark, 130, 5, holes)
     want = brute(data, lambda p, b: less(b[1], p[1]) and less(p[2], b[2]), 40, 10)
-    for tiers in (TierConfig(), TierConfig(delta=5), TierConfig(delta="divided", lanes=2), TierConfig(method="bits")):
+    for tiers in (TierConfig(), TierConfig(delta=5), TierConfig(delta="divided", lanes=2), TierConfig(method="bits"), TierConfig(split=3)):
         assert got(two_tier_join(df, Q3, CountWindow(40, 10), tiers)) == want
     assert got(grid_block_join(df, Q3, CountWindow(40, 10), TierConfig())) == want
     want = brute(data, lambda p, b: less(p[1], b[1]) and less(b[2], p[2]), 40, 10, lambda p: p[3] % 2)
@@ -96,6 +96,9 @@ def test_partition_count_changes_nothing(spark, small_dir):
     w = TimeWindow(86400, 3600)
     first = got(two_tier_join(ev, Q3, w))
     assert got(two_tier_join(ev.repartition(7), Q3, w, TierConfig(delta=1800))) == first
+    assert got(two_tier_join(ev, Q3, w, TierConfig(split=4))) == first
+    by_tier = lambda s: sorted(map(tuple, two_tier_join(ev, Q3, w, TierConfig(split=s), output="tiers").where("n_matches > 0").collect()))
+    assert by_tier(1) == by_tier(3)
 
 
 def test_plans_have_no_nested_loop_and_prune_columns(spark, small_dir):

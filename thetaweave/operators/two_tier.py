@@ -34,9 +34,10 @@ def _numbers(table: pa.Table, name: str) -> tuple[np.ndarray, np.ndarray]:
     return np.asarray(col.fill_null(0.0).to_numpy(zero_copy_only=False), float), np.asarray(col.is_valid().to_numpy(zero_copy_only=False), bool)
 
 
-def visit(probes: DataFrame, builds: DataFrame, spec: JoinSpec, method: str, output: str) -> DataFrame:
+def visit(probes: DataFrame, builds: DataFrame, spec: JoinSpec, method: str, output: str, split: int = 1) -> DataFrame:
     """Matches of probes(id, b_lo, b_cur, lo, hi, p0..) in builds(block, place, id, v0..).
 
+    split: parts of each block, numbered block * split + part; all parts of the last block are open.
     hi: places of the opposing stream that the probe may see (its arrival); lo: first live place.
     output: 'counts' gives (probe_id, tier, n, s), 'pairs' (probe_id, match_id, tier), and
     'work' the counters of each block.
@@ -67,7 +68,7 @@ def visit(probes: DataFrame, builds: DataFrame, spec: JoinSpec, method: str, out
             part = left.slice(start, PROBE_CHUNK)
             ps = [_numbers(part, f"p{i}") for i in range(k)]
             known = np.logical_and.reduce([x[1] for x in ps]) if k else np.ones(part.num_rows, bool)
-            pid, tier = _column(part, "pid"), np.where(_column(part, "b_cur") == at, "mutable", "immutable")
+            pid, tier = _column(part, "pid"), np.where(at > _column(part, "b_cur") - split, "mutable", "immutable")
             lo = block.head(np.searchsorted(place, _column(part, "lo")))
             seen = _column(part, "hi") if "hi" in part.column_names else pid
             hi = np.where(known, block.head(np.searchsorted(place, seen)), 0)
@@ -92,8 +93,11 @@ def _pieces(df: DataFrame, spec: JoinSpec, window, tiers: TierConfig, place: str
     """Probe and stored frames of one direction: left fields probe, right fields are stored."""
     timed = isinstance(window, TimeWindow)
     ranged = live_range(df, window, tiers, n)
-    probes = ranged.select("id", "b_lo", "b_cur", F.col("lo").alias("lo"), F.col("seq" if timed else n).alias("hi"), *[F.col(c.left).cast("double").alias(f"p{i}") for i, c in enumerate(spec.conjuncts)])
-    builds = df.select(block_of(window, tiers, place).alias("block"), F.col("seq" if timed else place).alias("place"), "id", *[F.col(c.right).cast("double").alias(f"v{i}") for i, c in enumerate(spec.conjuncts)])
+    parts = tiers.split
+    first, last = F.col("b_lo") * parts, F.col("b_cur") * parts + (parts - 1)
+    probes = ranged.select("id", first.alias("b_lo"), last.alias("b_cur"), F.col("lo").alias("lo"), F.col("seq" if timed else n).alias("hi"), *[F.col(c.left).cast("double").alias(f"p{i}") for i, c in enumerate(spec.conjuncts)])
+    block = block_of(window, tiers, place) * parts + F.pmod(F.col(place), F.lit(parts))
+    builds = df.select(block.alias("block"), F.col("seq" if timed else place).alias("place"), "id", *[F.col(c.right).cast("double").alias(f"v{i}") for i, c in enumerate(spec.conjuncts)])
     return probes, builds
 
 
@@ -129,7 +133,7 @@ def two_tier_join(df: DataFrame, spec: JoinSpec, window, tiers: TierConfig | Non
     raw = "counts" if output in ("counts", "tiers") else output
     found = None
     for probes, builds, s in directions(df, spec, window, tiers, side, orientation):
-        part = visit(probes, builds, s, tiers.method, raw)
+        part = visit(probes, builds, s, tiers.method, raw, tiers.split)
         found = part if found is None else found.unionByName(part)
     if raw != "counts":
         return found

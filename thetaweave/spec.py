@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import re
-from dataclasses import dataclass, field, replace
+from dataclasses import dataclass, replace
 
 from pyspark.sql import Column
 from pyspark.sql import functions as F
@@ -115,14 +115,16 @@ class StatePolicy:
 
 @dataclass(frozen=True)
 class TierConfig:
-    """delta: 'slide', 'divided' (slide / lanes) or a number of tuples (seconds for time windows)."""
+    """delta: 'slide', 'divided' (slide / lanes) or a number of tuples (seconds for time windows).
+
+    split: parts that each block is dealt to in turn; time slices that are crowded need it.
+    """
 
     delta: int | str = "slide"
     lanes: int = 4
     method: str = "permutation"
-    search: str = "offset"
     evict: str = "slide"  # 'slide', 'delta' or 'exact'
-    state: StatePolicy = field(default_factory=StatePolicy)
+    split: int = 1
 
     def width(self, window) -> int:
         """The merge interval; it must divide the slide."""
