@@ -27,7 +27,7 @@ from thetaweave.llm.store import fresh, materialize
 from thetaweave.llm.textkernel import ALNUM_WORDS, Texts, chunks, cover, hash_words, ngrams, runs, split_words, within
 
 GRAM, GUARANTEE = 5, 10
-BLOCK_BYTES = 16 << 20
+BLOCK_BYTES = 4 << 20
 SLOTS = 1 << 20
 
 
