@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from thetaweave.operators.router import live_range, two_streams
+from thetaweave.operators.router import block_of, live_range, two_streams
 from thetaweave.operators.two_tier import two_tier_join, visit
 from thetaweave.spec import JoinSpec, TierConfig
 
@@ -110,9 +110,10 @@ def hash_window_join(df: DataFrame, spec: JoinSpec, window, side=None) -> DataFr
     for frame, probe_side, s in ways:
         ranged = live_range(frame, window, tiers, "n")
         mine, theirs = (ranged, frame) if probe_side is None else (ranged.where(F.col("side") == probe_side), frame.where(F.col("side") == 1 - probe_side))
-        left = mine.select(*[F.col(c.left).alias(f"k{i}") for i, c in enumerate(s.equalities)], F.struct("seq", "n", "lo", *fields).alias("l"))
-        right = theirs.select(*[F.col(c.right).alias(f"k{i}") for i, c in enumerate(s.equalities)], F.struct("seq", "own", *fields).alias("r"))
-        pairs = left.join(right, [f"k{i}" for i in range(len(keys))]).where("r.own < l.n and r.own >= l.lo").where(s.holds("l", "r"))
+        # The live slides are part of the key, so that a hot value meets its window and not the stream.
+        left = mine.select(*[F.col(c.left).alias(f"k{i}") for i, c in enumerate(s.equalities)], F.explode(F.sequence("b_lo", "b_cur")).alias("block"), F.struct("seq", "n", "lo", *fields).alias("l"))
+        right = theirs.select(*[F.col(c.right).alias(f"k{i}") for i, c in enumerate(s.equalities)], block_of(window, tiers, "own").alias("block"), F.struct("seq", "own", *fields).alias("r"))
+        pairs = left.join(right, [*[f"k{i}" for i in range(len(keys))], "block"]).where("r.own < l.n and r.own >= l.lo").where(s.holds("l", "r"))
         part = pairs.select(F.col("l.seq").alias("probe_id"), F.col("r.seq").alias("match_id"))
         out = part if out is None else out.unionByName(part)
     return _counts(out, df if side is None else two_streams(df, side))
