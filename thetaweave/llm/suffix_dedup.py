@@ -265,7 +265,8 @@ def tied(pieces: DataFrame) -> DataFrame:
 
 def repeats(plain: DataFrame) -> DataFrame:
     """(d, t, lo, hi): byte spans of repeated windows, for texts given as d, t (their hash), text."""
-    often = seeds(plain).groupBy("key").agg(F.count("*").alias("n")).where("n >= 2").select(F.col("key").alias("k"))
+    # Written down, so that both sides of the join are plain exchanges, whose crowded keys Spark splits.
+    often = materialize(seeds(plain).groupBy("key").agg(F.count("*").alias("n")).where("n >= 2").select(F.col("key").alias("k")), "often")
     met = materialize(seeds(plain).join(often, F.col("key") == F.col("k"), "left_semi"), "met")
     kinds = met.groupBy("key", "ph").agg(F.count("*").alias("cnt"), F.min(F.struct("d", "t", "s", "w", "a")).alias("rep"))
     mixed = kinds.groupBy("key").agg(F.count("*").alias("kinds")).where("kinds >= 2").select("key")
