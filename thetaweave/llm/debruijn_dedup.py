@@ -136,7 +136,9 @@ def met(found: DataFrame) -> DataFrame:
 def paths(stretches: DataFrame) -> DataFrame:
     """(d, t, start, stop, src_d, src_t, src_start): nonbranching paths that repeat an earlier document."""
     single = stretches.where("edge is not null").select("edge", "d", "t", "pos", "n")
-    source = single.groupBy("edge").agg(F.min(F.struct("d", "t", "pos")).alias("src")).withColumnRenamed("edge", "e")
+    # Written down, so that both sides of the join are plain exchanges, whose crowded edges Spark splits.
+    held = single.groupBy("edge").agg(F.min(F.struct("d", "t", "pos")).alias("src"), F.max("d").alias("last")).where("src.d < last")
+    source = materialize(held.select(F.col("edge").alias("e"), "src"), "sources")
     joined = single.join(source, F.col("edge") == F.col("e")).where("src.d < d").select("d", "t", "pos", "n", "src")
     known = stretches.where("edge is null").select("d", "t", "pos", "n", "src").unionByName(joined)
     row = W.partitionBy("d", "t").orderBy("pos")
