@@ -127,7 +127,8 @@ def two_tier_batches(stream: DataFrame, spec: JoinSpec, window: CountWindow, tie
 
     query = stream.writeStream.foreachBatch(put).option("checkpointLocation", f"{root}/state").trigger(availableNow=True).start()
     query.awaitTermination()
-    return spark.read.parquet(f"{root}/results").select("probe_id", "n_matches", "match_sum")
+    # A tuple that is delivered again is answered again, in the same way.
+    return spark.read.parquet(f"{root}/results").select("probe_id", "n_matches", "match_sum").dropDuplicates(["probe_id"])
 
 
 def native_lane_join(stream: DataFrame, spec: JoinSpec, side, seconds: int, lanes: int = 4, delay: str = "0 seconds") -> DataFrame:
