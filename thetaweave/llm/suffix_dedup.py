@@ -268,7 +268,7 @@ def repeats(plain: DataFrame) -> DataFrame:
     # Written down, so that both sides of the join are plain exchanges, whose crowded keys Spark splits.
     often = materialize(seeds(plain).groupBy("key").agg(F.count("*").alias("n")).where("n >= 2").select(F.col("key").alias("k")), "often")
     met = materialize(seeds(plain).join(often, F.col("key") == F.col("k"), "left_semi"), "met")
-    kinds = met.groupBy("key", "ph").agg(F.count("*").alias("cnt"), F.min(F.struct("d", "t", "s", "w", "a")).alias("rep"))
+    kinds = materialize(met.groupBy("key", "ph").agg(F.count("*").alias("cnt"), F.min(F.struct("d", "t", "s", "w", "a")).alias("rep")), "kinds")
     mixed = kinds.groupBy("key").agg(F.count("*").alias("kinds")).where("kinds >= 2").select("key")
     same = kinds.where("cnt >= 2").select(F.col("key").alias("k"), F.col("ph").alias("p"))
     whole = met.join(same, (F.col("key") == F.col("k")) & (F.col("ph") == F.col("p")), "left_semi").select("d", "t", F.col("s").alias("lo"), (F.col("s") + F.col("w") + WINDOW - 1).alias("hi"))
