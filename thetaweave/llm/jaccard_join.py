@@ -30,7 +30,7 @@ from pyspark.sql import functions as F
 from thetaweave.llm.components import components
 from thetaweave.llm.shingles import SHINGLE, set_ids, shingle_sets
 from thetaweave.llm.store import fresh, materialize
-from thetaweave.llm.textkernel import chunks, mix, signed
+from thetaweave.llm.textkernel import chunks, mix, released, signed
 
 PERCENT = 80
 HOT = 64
@@ -162,7 +162,7 @@ def shared(rows: DataFrame) -> DataFrame:
         if held is not None and open_:
             yield pa.RecordBatch.from_arrays([pa.array(c) for c in held], names)
 
-    return dealt.mapInArrow(run, ", ".join(f"{c} {'int' if c == 'n' else 'long'}" for c in names))
+    return dealt.mapInArrow(released(run), ", ".join(f"{c} {'int' if c == 'n' else 'long'}" for c in names))
 
 
 def tiles(members: DataFrame, seed: int, every: bool) -> DataFrame:
@@ -279,7 +279,7 @@ def tiles(members: DataFrame, seed: int, every: bool) -> DataFrame:
             held = rows.part(lot, len(rows.key))
         yield from close(held)
 
-    return dealt.mapInArrow(run, "a long, b long").distinct()
+    return dealt.mapInArrow(released(run), "a long, b long").distinct()
 
 
 def slots_filter(ids: DataFrame, col: str):
@@ -341,7 +341,7 @@ def verified(pairs: DataFrame, arrays: DataFrame) -> DataFrame:
 
     left = arrays.select(F.col("vid").alias("a"), F.col("shingles").alias("x"))
     right = arrays.select(F.col("vid").alias("b"), F.col("shingles").alias("y"))
-    return pairs.where("a != b").join(left, "a").join(right, "b").select("a", "b", "x", "y").mapInArrow(run, "a long, b long").distinct()
+    return pairs.where("a != b").join(left, "a").join(right, "b").select("a", "b", "x", "y").mapInArrow(released(run), "a long, b long").distinct()
 
 
 def join(docs: DataFrame) -> DataFrame:
@@ -395,7 +395,7 @@ def one_of_each(docs: DataFrame) -> DataFrame:
                 s = batch.column(batch.num_columns - 1).to_numpy(zero_copy_only=False)
                 yield batch.filter(pa.array((held.value[s >> 3] >> (s & 7) & 1).astype(bool) == inside)).select(range(batch.num_columns - 1))
 
-        return marked.mapInArrow(run, schema)
+        return marked.mapInArrow(released(run), schema)
 
     rest = part(True).join(gone.withColumnRenamed("doc_id", gone_id), F.col("doc_id") == F.col(gone_id), "left_anti")
     return part(False).unionByName(rest.dropDuplicates(["doc_id", "text"]))

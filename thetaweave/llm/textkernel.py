@@ -7,6 +7,7 @@ Null texts count as empty.  All delimiters are ASCII, so bytes from 0x80 on are
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -77,9 +78,32 @@ def texts_of(column: pa.Array) -> Texts:
     return Texts(data[offs[0] : offs[-1]], offs - offs[0])
 
 
+def release() -> None:
+    """Give freed memory back to the system: workers live on between tasks, and what they keep adds up."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):  # another C library
+        pass
+
+
+def released(run):
+    """A kernel that gives memory back when its task ends."""
+
+    def whole(batches):
+        try:
+            yield from run(batches)
+        finally:
+            release()
+
+    return whole
+
+
 def chunks(batches: Iterator[pa.RecordBatch], text: str = "text", limit: int = CHUNK_BYTES) -> Iterator[tuple[pa.RecordBatch, Texts]]:
     """Slices of the batches with at most `limit` text bytes each, or one row."""
-    for batch in batches:
+    for n, batch in enumerate(batches):
+        if n % 4 == 3:
+            release()
         if not batch.num_rows:
             continue
         whole = texts_of(batch.column(batch.schema.get_field_index(text)))
@@ -90,6 +114,8 @@ def chunks(batches: Iterator[pa.RecordBatch], text: str = "text", limit: int = C
             offs = whole.offs[at : to + 1]
             yield batch.slice(at, to - at), Texts(whole.data[offs[0] : offs[-1]], offs - offs[0])
             at = to
+        del whole, batch
+    release()
 
 
 @dataclass
