@@ -308,6 +308,18 @@ def test_toxicity_learns_without_held_out_rows(spark):
     assert (a.embed == b.embed).all() and a.scale == b.scale
 
 
+def test_toxicity_thresholds_see_all_labelled_rows_that_the_fit_did_not(spark):
+    sf = "/root/testdata/sf0.1"
+    docs, labels = spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text", "lang"), spark.read.parquet(f"{sf}/labels.parquet")
+    model = toxicity.train(docs, labels, sample={1: 80, 0: 240})
+    assert {"en", "fr", "de"} <= set(model.thresholds)
+    usable = labels.where("toxic is not null").where(toxicity.may_learn()).groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
+    fitted = usable.orderBy("doc_id").limit(300).select("doc_id")
+    counts = toxicity.counted(docs, usable, fitted, model).groupBy("toxic").agg(F.sum("n").alias("n")).collect()
+    rest = usable.join(fitted, "doc_id", "left_anti").join(docs, "doc_id").groupBy("toxic").agg(F.count("*").alias("n")).collect()
+    assert sorted(map(tuple, counts)) == sorted(map(tuple, rest))
+
+
 EMPTY = {
     "op1": lambda s, d, b, x: decontaminate.contamination(d, b), "op2": lambda s, d, b, x: toxicity.scored(d, toxicity.train(d, x)), "op3": lambda s, d, b, x: pii.detect(d), "op4": lambda s, d, b, x: jaccard_join.join(d),
     "op5": lambda s, d, b, x: suffix_dedup.deduplicate(d), "op6": lambda s, d, b, x: debruijn_dedup.deduplicate(d), "op7": lambda s, d, b, x: hmm_lm.score(d), "op8": lambda s, d, b, x: media.text_to_media(d),

@@ -3,11 +3,14 @@
 A word's vector is the sum of the hashed embeddings of the word and of its two byte prefixes
 (so that inflected forms share evidence).  Filters of width 1, 2 and 3 slide over the words,
 each keeps its largest response in the whole text, and a logistic layer reads those.  The
-fitted score is recalibrated on labelled rows that the fit did not see, and a rejecting
-threshold is calibrated for every language.
-
-Training uses a bounded sample of labelled rows (SAMPLE of each label, whole texts), brought to
-the driver; scoring runs over every whole text in place.  Labels, language, source and id are
+fitted score is recalibrated on all labelled rows that the fit did not see, and a rejecting
+threshold is calibrated on them for every language with LEAST_TOXIC toxic ones; CUT, the best cut
+over all languages, holds for the others.
+
+Only the fit uses a bounded sample of labelled rows (SAMPLE of each label, whole texts, without a
+quarter that is set aside), brought to the driver; calibration scores the other labelled rows in
+place and reads one count for each language, label and bin of the score.  Scoring runs over every
+whole text in place.  Labels, language, source and id are
 no inputs of a score; the language only picks the threshold of `flagged`.
 
 Defined results: null and empty texts get the score of a text without known words; a label
@@ -29,6 +32,8 @@ from thetaweave.llm.textkernel import ALNUM_WORDS, Texts, Words, chunks, hash_wo
 
 SAMPLE = {1: 1200, 0: 3600}  # rows of each label at most
 CUT = 0.7
+LEAST_TOXIC = 20  # toxic rows from which a language has a threshold of its own
+BINS = 128  # bins of the calibration in one unit of the raw score's log odds
 PREFIXES = (4, 6)
 WIDTHS = (1, 2, 3)
 DIM, FILTERS, EPOCHS, BATCH = 8, 6, 14, 32
@@ -107,13 +112,19 @@ class Model:
         high[owners] = np.maximum(high[owners], best)
         return high
 
-    def score(self, texts: Texts) -> np.ndarray:
+    def logits(self, texts: Texts) -> np.ndarray:
+        """Raw log odds, before the scale."""
         words = split_words(texts, ALNUM_WORDS, lower=True)
         h = feature_hashes(words)
         rows = np.stack([self.vocabulary.rows(h[:, c]) for c in range(h.shape[1])], axis=1) if len(h) else np.zeros((0, 3), np.int32)
-        logit = np.maximum(self.responses(rows, words.doc, texts.n), 0) @ self.out + self.out_bias
+        return np.maximum(self.responses(rows, words.doc, texts.n), 0) @ self.out + self.out_bias
+
+    def scaled(self, logit: np.ndarray) -> np.ndarray:
         return 1 / (1 + np.exp(-np.clip(logit * self.scale[0] + self.scale[1], -40, 40)))
 
+    def score(self, texts: Texts) -> np.ndarray:
+        return self.scaled(self.logits(texts))
+
 
 def pick_features(h: np.ndarray, doc: np.ndarray, toxic: np.ndarray) -> tuple[Vocabulary, np.ndarray]:
     """Features that tell the labels apart, most telling first, and their shrunk log odds."""
@@ -211,10 +222,12 @@ def fit_network(texts: list[bytes], toxic: np.ndarray, seed: int = 3) -> Model:
     return model
 
 
-def calibrate(model: Model, texts: Texts, toxic: np.ndarray, langs: list[str], weight: np.ndarray) -> None:
-    """weight: how many labelled rows each of these rows stands for.  Logistic scale of the raw score with its best cut at CUT, and for each language the threshold with the best F1."""
-    raw = model.score(texts)
-    x = np.log(np.clip(raw, 1e-9, 1 - 1e-9) / np.clip(1 - raw, 1e-9, 1))
+def binned(logit: np.ndarray) -> np.ndarray:
+    return np.rint(np.clip(logit, -20, 20) * BINS).astype(np.int64)
+
+
+def calibrate(model: Model, x: np.ndarray, toxic: np.ndarray, langs: list[str], count: np.ndarray, weight: np.ndarray) -> None:
+    """x: raw log odds of a group of labelled rows; count: its rows; weight: how many labelled rows they stand for.  Logistic scale of the raw score with its best cut at CUT, and for each language the threshold with the best F1."""
     a, b = 1.0, 0.0
     n1, n0 = weight[toxic].sum(), weight[~toxic].sum()
     goal = np.where(toxic, (n1 + 1) / (n1 + 2), 1 / (n0 + 2))
@@ -241,11 +254,11 @@ def calibrate(model: Model, texts: Texts, toxic: np.ndarray, langs: list[str], w
     if n1 >= 5:
         b = float(np.log(CUT / (1 - CUT)) - a * np.median(best))
     model.scale = (float(a), float(b))
-    score = model.score(texts)
+    score = model.scaled(x)
     for lang in {x for x in langs if x is not None}:
         own = np.array([x == lang for x in langs])
         s, y, u = score[own], toxic[own], weight[own]
-        if y.sum() < 20:
+        if count[own][y].sum() < LEAST_TOXIC:
             continue
         tries = np.round(np.arange(0.3, 0.951, 0.05), 2)
         f1 = [2 * u[y & (s >= t)].sum() / max(1e-9, u[y].sum() + u[s >= t].sum()) for t in tries]
@@ -253,30 +266,54 @@ def calibrate(model: Model, texts: Texts, toxic: np.ndarray, langs: list[str], w
         model.thresholds[lang] = float(tries[best[len(best) // 2]])
 
 
+def may_learn():
+    return F.crc32(F.col("doc_id").cast("string")) % 3 != 1
+
+
+def counted(frame: DataFrame, one: DataFrame, fitted: DataFrame, model: Model) -> DataFrame:
+    """lang, toxic, bin, n: all rows of frame that one(doc_id, toxic) labels and the fit did not use, by bin of their raw log odds.
+
+    Texts are scored where they lie; only ids and bins meet the labels.
+    """
+    held = frame.sparkSession.sparkContext.broadcast(model)
+    kind = frame.schema["doc_id"].dataType.simpleString()
+
+    def run(batches):
+        for batch, texts in chunks(batches):
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(binned(held.value.logits(texts)))], ["doc_id", "lang", "bin"])
+
+    open_rows = frame.where("doc_id is not null").where(may_learn()).select("doc_id", "text", "lang").mapInArrow(run, f"doc_id {kind}, lang string, bin long")
+    return open_rows.join(F.broadcast(fitted), "doc_id", "left_anti").join(one, "doc_id").groupBy("lang", "toxic", "bin").agg(F.count("*").alias("n"))
+
+
 def train(docs: DataFrame, labels: DataFrame, sample: dict[int, int] | None = None) -> Model:
-    """Fit on at most sample[label] rows of each label, picked by a hash of the id among those that learning may use."""
-    usable = labels.where("doc_id is not null and toxic is not null").where(F.crc32(F.col("doc_id").cast("string")) % 3 != 1)
+    """Fit on at most sample[label] rows of each label, picked by a hash of the id among those that learning may use; calibrated on all others of these."""
+    usable = labels.where("doc_id is not null and toxic is not null").where(may_learn())
     one = usable.groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
     mixed = F.xxhash64("doc_id", F.lit(5))
     sample = sample or SAMPLE
-    many = {bool(r.toxic): r.n for r in one.groupBy("toxic").agg(F.count("*").alias("n")).collect()}
     ids = one.where("toxic = 1").orderBy(mixed).limit(sample[1]).unionByName(one.where("toxic = 0").orderBy(mixed).limit(sample[0]))
     frame = docs.select("doc_id", "text", *([F.col("lang").cast("string").alias("lang")] if "lang" in docs.columns else [F.lit(None).cast("string").alias("lang")]))
-    got = frame.join(F.broadcast(ids), "doc_id").orderBy("doc_id").select("text", "lang", "toxic", (F.pmod(F.xxhash64("doc_id", F.lit(6)), F.lit(4)) == 0).alias("aside")).toArrow()
-    texts = texts_of(got["text"])
+    got = frame.join(F.broadcast(ids), "doc_id").orderBy("doc_id").select("doc_id", "text", "lang", "toxic", (F.pmod(F.xxhash64("doc_id", F.lit(6)), F.lit(4)) == 0).alias("aside")).toArrow()
     toxic = np.array(got["toxic"].to_pylist(), bool)
-    raws = [texts.raw(i) for i in range(texts.n)]
     aside = np.array(got["aside"].to_pylist(), bool)
     if not toxic.any() or toxic.all():
         share = min(max(float(toxic.mean()) if len(toxic) else 0.0, 0.01), 0.99)
         none = np.zeros((1, DIM), np.float32)
         return Model(Vocabulary(np.zeros(1, np.uint64)), none, [np.zeros((w, DIM, 1), np.float32) for w in WIDTHS], np.zeros(len(WIDTHS), np.float32), np.zeros(len(WIDTHS), np.float32), float(np.log(share / (1 - share))))
-    fit = ~aside if toxic[~aside].any() and not toxic[~aside].all() else np.ones(len(toxic), bool)
-    model = fit_network([raws[i] for i in np.flatnonzero(fit)], toxic[fit])
-    held = np.flatnonzero(~fit if (~fit).any() else fit)
-    parts = [raws[i] for i in held]
-    offs = np.concatenate([[0], np.cumsum([len(p) for p in parts])])
-    calibrate(model, Texts(np.frombuffer(b"".join(parts), np.uint8), offs), toxic[held], [got["lang"][int(i)].as_py() for i in held], np.where(toxic[held], many.get(True, 1) / toxic.sum(), many.get(False, 1) / (~toxic).sum()))
+    if toxic[~aside].any() and not toxic[~aside].all():
+        got, toxic = got.filter(pa.array(~aside)), toxic[~aside]
+    texts = texts_of(got["text"])
+    model = fit_network([texts.raw(i) for i in range(texts.n)], toxic)
+    fitted = docs.sparkSession.createDataFrame(got.select(["doc_id"]), frame.select("doc_id").schema).distinct()
+    rest = counted(frame, one, fitted, model).toArrow().sort_by([("lang", "ascending"), ("toxic", "ascending"), ("bin", "ascending")])
+    if not rest.num_rows:  # all that is labelled was fitted
+        calibrate(model, binned(model.logits(texts)) / BINS, toxic, got["lang"].to_pylist(), np.ones(len(toxic)), np.ones(len(toxic)))
+        return model
+    bad, n = np.array(rest["toxic"].to_pylist(), bool), rest["n"].to_numpy().astype(float)
+    # The rows of a label that were fitted are stood for by its other rows.
+    full = {y: 1 + (toxic == y).sum() / max(1.0, n[bad == y].sum()) for y in (True, False)}
+    calibrate(model, rest["bin"].to_numpy() / BINS, bad, rest["lang"].to_pylist(), n, n * np.where(bad, full[True], full[False]))
     return model
 
 
