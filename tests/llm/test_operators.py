@@ -294,6 +294,20 @@ def test_personal_data(spark):
     assert post[0] > 0.9 > 0.1 > post[1]
 
 
+def test_personal_data_beyond_the_base(spark):
+    mixed = "aB3dE5gH7jK9mN1pQ3sT5vW7xY9z+Ab/4"
+    said = ['token = "9233A8ECF7C5B09FE5949719B6B82BC439E9329B" end', f"api_key: {mixed} end", "secret=" + "0a9B" * 40, "call me, tel. (030) 5557 7133 today", 'password: "tr0ub4dor&3" end']
+    plain = ["see en/articles/2021/some-long-title-about-nothing end", "a" * 20000, "order 12 and 1234", "the token is here; the password: please"]
+    base = ["a@b.com 4111 1111 1111 1111 +1 (701) 555-7713 10.20.30.40"] * 20
+    data = [t for t in said for _ in range(8)] + plain + base
+    spans = {r.doc_id: r.spans for r in pii.detect(spark.createDataFrame(list(enumerate(data)), "doc_id long, text string")).collect()}
+    for i, value in enumerate(["9233A8ECF7C5B09FE5949719B6B82BC439E9329B", mixed, "0a9B" * 40, "(030) 5557 7133", "tr0ub4dor&3"]):
+        at = said[i].index(value)
+        assert spans[8 * i] == f"{'phone' if i == 3 else 'secret'}:{at}:{at + len(value)}", said[i][:60]
+    assert all(spans[40 + i] == "" for i in range(4)), [spans[40 + i] for i in range(4)]
+    assert spans[44].count(",") == 3
+
+
 def test_toxicity_learns_without_held_out_rows(spark):
     sf = "/root/testdata/sf0.01"
     docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")

@@ -1,11 +1,14 @@
 """Personal data by weak supervision, with DataFrame functions only.
 
-Base spans are found by fixed patterns and tests and always stay.  Further candidates (long
-hexadecimal credentials, and base-shaped strings that fail their test) are judged: labelers of
-three sorts vote on every candidate of the corpus (pattern tests; gazetteers of domains, issuer
+Base spans are found by fixed patterns and tests and always stay.  Further candidates are judged:
+base-shaped strings that fail their test, telephone numbers without a country prefix, values
+assigned to a credential's name, hexadecimal runs of 32 characters or more in either case, and runs
+of 20 or more letters, digits and base64 marks that mix letters and digits.  Labelers of three sorts vote on every candidate of the corpus (pattern tests; gazetteers of domains, issuer
 and country prefixes; words in the context), expectation-maximisation estimates how reliable each
 labeler is for each kind, and a logistic span classifier is fitted to the resulting posteriors over
-votes and shape.  A candidate that it accepts is added.
+votes and shape.  A candidate that it accepts is added, except where its test settles the matter: a
+digit string with a wrong check digit is no card and a part over 255 makes no address, so that these
+teach the labelers' reliabilities only.
 
 Labelers see each candidate once; what reaches the driver is one count for each kind and
 pattern of votes and shape, a bounded table over the whole corpus.
@@ -34,9 +37,22 @@ PATTERNS = {
     "ip": r"(?<![0-9])[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++",
     "card": r"(?<![0-9])(?<![0-9][\x20-])[0-9](?:[\x20-]?[0-9]){13,18}+(?![\x20-]?[0-9])",
     "phone": r"\+[0-9][\x20().0-9-]+[0-9]",
-    "secret": r"(?<![0-9A-Za-z_])[0-9a-f]{32,128}+(?![0-9A-Za-z_])",
+    "secret": "|".join(
+        (
+            r"(?<![0-9A-Za-z])(?i:password|passwd|pwd|passphrase|token|secret|credentials?|api[_-]?key|access[_-]?key|secret[_-]?key|private[_-]?key)[\"']?\s{0,3}+[:=]\s{0,3}+(?:[\"']|(?=[^\s\"',;<>(){}\[\]0-9]*+[0-9]))[^\s\"',;<>(){}\[\]]{6,}+",
+            r"(?<![0-9A-Za-z_])[0-9A-Fa-f]{32,}+(?![0-9A-Za-z_])",
+            # Runs that hold a hexadecimal one, such as paths, are left to the line above.
+            r"(?<![0-9A-Za-z_+/=-])(?=[A-Za-z_+/=-]*+[0-9])(?=[0-9_+/=-]*+[A-Za-z])(?![0-9A-Za-z_+/=-]*?(?<![0-9A-Za-z_])[0-9A-Fa-f]{32,}+(?![0-9A-Za-z_]))[0-9A-Za-z_+/=-]{20,}+",
+        )
+    ),
+    "national": r"(?<![0-9A-Za-z+.])(?:\([0-9]{2,5}\)|0[0-9]{1,4}|[0-9]{3})[\x20/.-]{0,2}[0-9]{3,4}[\x20.-]?[0-9]{3,5}(?![0-9A-Za-z])(?!\.[0-9])",
 }
+# What leads to the value in a match, and kinds of patterns that aren't named by their kind.
+LEADS = {"secret": r"^(?i:[a-z]+(?:[_-]?key)?)[\"']?\s{0,3}+[:=]\s{0,3}+[\"']?(?=.)"}
+KIND_OF = {"national": "phone"}
+SETTLED = tuple(map(KINDS.index, ("ip", "card")))  # a failed test is proof
 GATES = {"email": "@", "phone": "+", "ip": "."}
+MARKS = r"^(sk|pk|rk|gh[opsu]|glpat|xox[abp]|AKIA|ASIA|AIza|eyJ)"
 DOMAIN_ENDS = ("com", "org", "net", "edu", "gov", "info", "io", "de", "fr", "es", "uk", "eu", "it", "nl", "at", "ch", "be")
 COUNTRIES = ("+1", "+33", "+34", "+39", "+41", "+43", "+44", "+49", "+52", "+54", "+55", "+61", "+81", "+86", "+91")
 CUES = {
@@ -90,6 +106,13 @@ def vote(yes: Column, no: Column | None = None) -> Column:
 
 def votes(kind: str, x: Column, before: Column, after: Column) -> dict[str, Column]:
     d = digits(x)
+    common = {
+        "test": None,
+        "gazetteer": None,
+        "cue": vote(before.rlike(CUES[KIND_OF.get(kind, kind)])),
+        "against": vote(F.lit(False), before.rlike(AGAINST)),
+        "alone": vote(~before.rlike(r"[A-Za-z0-9_/=]$") & ~after.rlike(r"^[A-Za-z0-9_/=@]"), F.lit(True)),
+    }
     if kind == "email":
         test, no_test = x.rlike(r"\.[A-Za-z]{2,12}$"), x.rlike(r"(\.\.|^[.-])")
         names = F.element_at(F.split(F.lower(x), r"\."), -1).isin(*DOMAIN_ENDS)
@@ -99,23 +122,23 @@ def votes(kind: str, x: Column, before: Column, after: Column) -> dict[str, Colu
     elif kind == "card":
         test, no_test = luhn(d), ~luhn(d)
         names = d.rlike(r"^(4|5[1-5]|2[2-7]|3[47]|6)")
+    elif kind == "national":
+        test, no_test = F.length(d).between(9, 12), ~F.length(d).between(9, 12)
+        names = x.rlike(r"^(\(|0[1-9])")
     elif kind == "phone":
         test, no_test = F.length(d).between(10, 15), ~F.length(d).between(10, 15)
         names = F.exists(F.array(*map(F.lit, COUNTRIES)), lambda c: x.startswith(c))
     else:
-        test, no_test = x.rlike("[a-f]") & x.rlike("[0-9]"), x.rlike(r"^(.)\1+$") | ~x.rlike("[a-f]")
-        names = F.length(x).isin(32, 40, 64, 128)
-    return {
-        "test": vote(test, no_test),
-        "gazetteer": vote(names, ~names),
-        "cue": vote(before.rlike(CUES[kind])),
-        "against": vote(F.lit(False), before.rlike(AGAINST)),
-        "alone": vote(~before.rlike(r"[A-Za-z0-9_/=]$") & ~after.rlike(r"^[A-Za-z0-9_/=@]"), F.lit(True)),
-    }
+        mixes, hexes = x.rlike("[A-Za-z]") & x.rlike("[0-9]"), ~x.rlike("[^0-9A-Fa-f]")
+        test = mixes & (hexes | x.rlike("[A-Z]") & x.rlike("[a-z]"))
+        no_test = ~mixes | ~test & x.rlike("[/_-]")
+        names = x.rlike(MARKS) | hexes & F.length(x).isin(32, 40, 64, 128)
+        return common | {"test": vote(test, no_test), "gazetteer": vote(names)}
+    return common | {"test": vote(test, no_test), "gazetteer": vote(names, ~names)}
 
 
 def located(text: Column, kind: str, hits: Column) -> Column:
-    """Array of candidates of one kind: place, base test, votes and shape.
+    """Array of candidates of one pattern: place, base test, votes and shape.
 
     The text between the hits gives their places by running sums, and their contexts.
     """
@@ -125,12 +148,14 @@ def located(text: Column, kind: str, hits: Column) -> Column:
     zero = F.struct(F.lit(0).alias("at"), F.array().cast(f"array<{row}>").alias("found"))
 
     def add(state, x):
-        hit, before, after = x["hit"], x["before"], x["after"]
-        lo = state["at"] + F.length(before)
-        hi = lo + F.length(hit)
-        near, beyond = F.right(before, F.lit(40)), F.left(after, F.lit(8))
+        whole, before, after = x["hit"], x["before"], x["after"]
+        hit = F.regexp_replace(whole, LEADS[kind], "") if kind in LEADS else whole
+        hi = state["at"] + F.length(before) + F.length(whole)
+        lo = hi - F.length(hit)
+        near = F.right(F.concat(F.right(before, F.lit(40)), F.left(whole, F.length(whole) - F.length(hit))), F.lit(40)) if kind in LEADS else F.right(before, F.lit(40))
+        beyond = F.left(after, F.lit(8))
         made = F.struct(
-            F.lit(KINDS.index(kind)).alias("kind"), lo.alias("lo"), hi.alias("hi"), passes(kind, hit).alias("base"),
+            F.lit(KINDS.index(KIND_OF.get(kind, kind))).alias("kind"), lo.alias("lo"), hi.alias("hi"), passes(kind, hit).alias("base"),
             *[v.alias(k) for k, v in votes(kind, hit, near, beyond).items()],
             F.least(F.floor(F.length(hit) / 8), F.lit(8)).cast("int").alias("size"),
         )
@@ -147,7 +172,10 @@ def candidates(docs: DataFrame) -> DataFrame:
     hits = {k: F.regexp_extract_all(F.col("x"), F.lit(p), F.lit(0)) for k, p in PATTERNS.items()}
     gated = {k: F.when(F.contains(F.col("x"), F.lit(GATES[k])), h).otherwise(none) if k in GATES else h for k, h in hits.items()}
     frame = docs.select("doc_id", text.alias("x")).select("doc_id", "x", *[h.alias(k) for k, h in gated.items()])
-    return frame.select("doc_id", F.concat(*[located(F.col("x"), k, F.col(k)) for k in KINDS]).alias("found"))
+    found = frame.select("doc_id", F.concat(*[located(F.col("x"), k, F.col(k)) for k in KINDS]).alias("found"), located(F.col("x"), "national", F.col("national")).alias("more"))
+    # A number without prefix is no candidate where it is part of one of the others.
+    apart = F.filter("more", lambda m: ~F.exists("found", lambda c: (c["lo"] < m["hi"]) & (m["lo"] < c["hi"])))
+    return found.select("doc_id", F.when(F.size("more") > 0, F.concat("found", apart)).otherwise(F.col("found")).alias("found"))
 
 
 def reliabilities(rows: list[tuple[tuple[int, ...], float]], turns: int = 40) -> tuple[float, list[tuple[dict, dict]], list[float]]:
@@ -232,7 +260,7 @@ def detect(docs: DataFrame) -> DataFrame:
     found = materialize(candidates(docs), "candidates")
     weight = fit(found)
     base = F.filter("found", lambda c: c["base"])
-    extra = F.filter("found", lambda c: ~c["base"] & (c["kind"] == KINDS.index("secret")) & accepted(c, weight))
+    extra = F.filter("found", lambda c: ~c["base"] & ~c["kind"].isin(*SETTLED) & accepted(c, weight))
     split = found.select("doc_id", base.alias("base"), extra.alias("extra"))
     count = lambda k: F.size(F.filter("base", lambda c: c["kind"] == KINDS.index(k))).cast("long").alias(f"n_{k}")
     return split.select("doc_id", *[count(k) for k in BASE_KINDS], F.sha2(joined(F.col("base")).cast("binary"), 256).alias("base_sha256"), joined(F.concat("base", "extra")).alias("spans"))
