@@ -215,6 +215,25 @@ def test_language_model_base_and_likelihood(docs):
     assert hmm_lm.forward(better, np.tile(seq, 4), np.arange(0, 25, 6)).sum() >= like - 1e-9
 
 
+def test_language_model_states_see_words_and_passes_go_on(spark, monkeypatch):
+    import numpy as np
+
+    # Two topics in words of one surface group, each more frequent than LEAST but none among the first 128.
+    rnd = random.Random(9)
+    word = lambda topic: f"{'qz'[topic]}{rnd.randrange(100, 300)}x"
+    data = [(i, " ".join(word(i % 2) for _ in range(60))) for i in range(400)]
+    docs = spark.createDataFrame(data, "doc_id long, text string")
+    passes = []
+    done = hmm_lm.one_pass
+    monkeypatch.setattr(hmm_lm, "one_pass", lambda *a: passes.append(done(*a)) or passes[-1])
+    out = hmm_lm.score(docs).where("held_out").collect()
+    like = [p[1] for p in passes]
+    assert len(like) >= hmm_lm.LEAST_PASSES and all(b >= a - 1e-4 * abs(a) for a, b in zip(like, like[1:])) and like[-1] - like[-2] <= hmm_lm.SETTLED * abs(like[-1])
+    # Knowing the topic halves the choice of words: about log10(2) for each.
+    assert np.mean([(r.score - r.base_score) / r.n_tokens for r in out]) > 0.25
+    assert passes[0][0].shape[1] > 400
+
+
 def test_media_round_trip(clashing):
     for r in media.text_to_media(clashing, with_file=True).collect():
         text = (dict((x[0], x[1]) for x in hard_cases())[r.doc_id] or "").encode()

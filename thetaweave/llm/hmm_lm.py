@@ -3,11 +3,12 @@
 Tokens are blank-separated words with A-Z lowered, and one end mark for each text.  Word counts
 cover all training texts; a word's probability is (c + 1) / (N + V + 1).
 
-The Markov model sees word classes: the most frequent words, the end mark, and groups of the
-other words by their last byte and length.  Inside a class, words keep their share of the word
-model, so the likelihood of a text is that of its classes times those shares.  Baum-Welch runs
-in steps, each over a different fold of the training texts, so that every training text counts;
-partitions add up expected counts, and only these (states x classes numbers) reach the driver.
+The Markov model sees word classes: every word with LEAST occurrences or more, the end mark, and
+groups of the other words by their last byte and length, so that its emissions grow with the corpus.
+Inside a group, words keep their share of the word model, so the likelihood of a text is that of
+its classes times those shares.  Baum-Welch passes over all training texts again and again, until
+a pass gains less than the share SETTLED of the likelihood's logarithm; expected counts are added
+up by class in a table, as the word counts are, and what reaches the driver is a row for each class.
 For training, long texts are cut into stretches, with a start distribution of their own.  Scoring
 uses the scaled forward recursion over the whole token sequence.
 
@@ -28,18 +29,16 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from thetaweave.llm.store import materialize
-from thetaweave.llm.textkernel import BLANK_WORDS, Texts, chunks, hash_words, signed, split_words
+from thetaweave.llm.textkernel import BLANK_WORDS, Texts, chunks, hash_words, released, signed, split_words
 
 STATES = 8
-TOP = 128
-FOLDS = 4
+SETTLED, LEAST_PASSES = 1e-3, 4
+PRIOR = 0.05  # added to the expected count of a class, on average
 STRETCH = 64
 LEAST, MOST_WORDS = 8, 2_000_000
-LOT_TOKENS = 1_000_000
+LOT_TOKENS, TRAIN_TOKENS = 1_000_000, 100_000
 END = -(2**62) + 1
 GROUPS = 32 * 4
-CLASSES = TOP + GROUPS + 1
-END_CLASS = CLASSES - 1
 
 
 def surface(words) -> np.ndarray:
@@ -64,20 +63,22 @@ class Chain:
     emit: np.ndarray
 
     @staticmethod
-    def first(states: int, classes: int, seed: int = 5) -> Chain:
+    def first(states: int, classes: int, seed: int = 5, share: np.ndarray | None = None) -> Chain:
         rng = np.random.default_rng(seed)
         norm = lambda x: x / x.sum(axis=-1, keepdims=True)
-        return Chain(norm(rng.random(states) + 1), norm(rng.random(states) + 1), norm(rng.random((states, states)) + 4 * np.eye(states)), norm(rng.random((states, classes)) + 0.5))
+        return Chain(norm(rng.random(states) + 1), norm(rng.random(states) + 1), norm(rng.random((states, states)) + 4 * np.eye(states)), norm((rng.random((states, classes)) + 0.5) * (1 if share is None else share)))
 
-    @staticmethod
-    def from_counts(flat: np.ndarray, states: int, classes: int) -> Chain:
-        norm = lambda x, a: (x + a) / (x + a).sum(axis=-1, keepdims=True)
-        at = 2 * states
-        return Chain(norm(flat[:states], 0.5), norm(flat[states:at], 0.5), norm(flat[at : at + states**2].reshape(states, states), 0.1), norm(flat[at + states**2 :].reshape(states, classes), 0.05))
+    def seen(self, classes: np.ndarray) -> tuple[Chain, np.ndarray, np.ndarray]:
+        """The chain of the classes that occur here, these classes, and the sequence in places among them."""
+        place = np.zeros(self.emit.shape[1], np.int32)
+        place[classes] = 1
+        own = np.flatnonzero(place)
+        place[own] = np.arange(len(own), dtype=np.int32)
+        return Chain(self.start, self.resume, self.step, self.emit[:, own].astype(float)), own, place[classes]
 
 
-def expected_counts(chain: Chain, classes: np.ndarray, first: np.ndarray) -> np.ndarray:
-    """Baum-Welch counts of token sequences classes[first[i]:first[i+1]], cut into stretches."""
+def expected_counts(chain: Chain, classes: np.ndarray, first: np.ndarray, like: list | None = None) -> np.ndarray:
+    """Baum-Welch counts of token sequences classes[first[i]:first[i+1]], cut into stretches; `like` gets their log10 likelihood."""
     states, kinds = chain.emit.shape
     lens = np.diff(first)
     cuts = -(-lens // STRETCH)
@@ -97,13 +98,17 @@ def expected_counts(chain: Chain, classes: np.ndarray, first: np.ndarray) -> np.
             break
         b = emit[classes[begin[:n] + t]]
         a = (np.where(fresh[:n, None], chain.start, chain.resume) if t == 0 else ahead[-1][:n] @ chain.step) * b
-        a /= a.sum(axis=1, keepdims=True)
+        s = a.sum(axis=1, keepdims=True)
+        a /= s
+        if like is not None:
+            like.append(float(np.log10(s).sum()))
         ahead.append(a)
         kept.append(b)
     out = np.zeros((states, kinds))
     moves = np.zeros((states, states))
     gamma = beta = None
     start, resume = np.zeros(states), np.zeros(states)
+    places, gammas = [], []
     for t in range(len(ahead) - 1, -1, -1):
         n = len(ahead[t])
         now = np.ones((n, states))
@@ -116,11 +121,13 @@ def expected_counts(chain: Chain, classes: np.ndarray, first: np.ndarray) -> np.
             now[:m] = raw / raw.sum(axis=1, keepdims=True)
         gamma = ahead[t] * now
         gamma /= gamma.sum(axis=1, keepdims=True)
-        c = classes[begin[:n] + t]
-        for k in range(states):
-            out[k] += np.bincount(c, weights=gamma[:, k], minlength=kinds)
+        places.append(classes[begin[:n] + t])
+        gammas.append(gamma)
         beta = now
     if gamma is not None:
+        places, gammas = np.concatenate(places), np.concatenate(gammas)
+        for k in range(states):
+            out[k] = np.bincount(places, weights=gammas[:, k], minlength=kinds)
         start, resume = gamma[fresh].sum(axis=0), gamma[~fresh].sum(axis=0)
     return np.concatenate([start, resume, moves.ravel(), out.ravel()])
 
@@ -149,10 +156,8 @@ def forward(chain: Chain, classes: np.ndarray, first: np.ndarray) -> np.ndarray:
 @dataclass
 class Model:
     chain: Chain
-    top: np.ndarray  # hashes of the words that are classes of their own, ascending
-    top_class: np.ndarray
     log_share: np.ndarray  # log10 of each class's share of the word model
-    known: np.ndarray  # hashes of frequent words, ascending
+    known: np.ndarray  # hashes of frequent words, ascending; each is a class of its own
     known_count: np.ndarray
     total: int
     kinds: int
@@ -169,9 +174,9 @@ def look(table: np.ndarray, h: np.ndarray) -> np.ndarray:
     return np.where(table[near] == h, near, -1)
 
 
-def class_of(top: np.ndarray, top_class: np.ndarray, h: np.ndarray, group: np.ndarray) -> np.ndarray:
-    at = look(top, h)
-    return np.where(at >= 0, top_class[np.maximum(at, 0)] if len(top) else 0, TOP + group)
+def class_of(at: np.ndarray, group: np.ndarray, known: int) -> np.ndarray:
+    """at: place among the `known` frequent words, or -1.  The end mark's class is the last, known + GROUPS."""
+    return np.where(at >= 0, at, known + group)
 
 
 def with_ends(values: np.ndarray, first: np.ndarray, mark: int) -> tuple[np.ndarray, np.ndarray]:
@@ -211,51 +216,89 @@ def word_counts(docs: DataFrame) -> DataFrame:
     return found.groupBy("h").agg(F.min("g").alias("g"), F.sum("c").alias("c"))
 
 
-def baum_welch(docs: DataFrame, top: np.ndarray, top_class: np.ndarray) -> Chain:
-    """One step of stepwise EM for each fold of the training texts."""
-    spark = docs.sparkSession
-    size = 2 * STATES + STATES**2 + STATES * CLASSES
-    chain, counts = Chain.first(STATES, CLASSES), None
-    fold = F.pmod(F.xxhash64(F.coalesce("doc_id", F.lit(0)), F.lit(3)), F.lit(FOLDS))
-    for i in range(FOLDS):
-        held = spark.sparkContext.broadcast(chain)
-
-        def run(batches, held=held):
-            total = np.zeros(size)
-            for _, texts in chunks(batches):
-                h, g, first = tokens(texts)
-                c, first = with_ends(class_of(top, top_class, h, g), first, END_CLASS)
-                total += expected_counts(held.value, c, first)
-            yield pa.RecordBatch.from_arrays([pa.array(np.arange(size)), pa.array(total)], ["i", "x"])
-
-        rows = docs.where(~held_out()).where(fold == i).select("text").mapInArrow(run, "i long, x double").groupBy("i").agg(F.sum("x").alias("x")).toArrow()
-        new = np.zeros(size)
-        new[rows["i"].to_numpy()] = rows["x"].to_numpy()
-        rate = 1.0 if counts is None else (i + 2) ** -0.6
-        counts = new if counts is None else (1 - rate) * counts + rate * new * (counts[2 * STATES + STATES**2 :].sum() / max(new[2 * STATES + STATES**2 :].sum(), 1e-9))
-        chain = Chain.from_counts(counts, STATES, CLASSES)
-        held.destroy()
-    return chain
+def class_lists(docs: DataFrame, known: np.ndarray) -> DataFrame:
+    """The classes of each training text, end mark included."""
+    held = docs.sparkSession.sparkContext.broadcast(known)
+
+    def run(batches):
+        for _, texts in chunks(batches):
+            h, g, first = tokens(texts)
+            c, first = with_ends(class_of(look(held.value, h), g, len(held.value)), first, len(held.value) + GROUPS)
+            yield pa.RecordBatch.from_arrays([pa.ListArray.from_arrays(pa.array(first.astype(np.int32)), pa.array(c.astype(np.int32)))], ["classes"])
+
+    return docs.where(~held_out()).select("text").mapInArrow(run, "classes array<int>")
+
+
+def one_pass(lists: DataFrame, chain: Chain) -> tuple[np.ndarray, float]:
+    """Expected counts of one pass over all lists (states x (classes + 2 + states): emissions, start, resume, steps) and the log10 likelihood."""
+    held = lists.sparkSession.sparkContext.broadcast(chain)
+    states, kinds = chain.emit.shape
+    width = kinds + 2 + states
+
+    def run(batches):
+        total, like = np.zeros((width, states)), []
+        for batch in batches:
+            column = batch.column(0)
+            flat, offs = column.flatten().to_numpy(), column.offsets.to_numpy().astype(np.int64)
+            offs = offs - offs[0]
+            at = 0
+            while at < len(column):
+                to = min(max(int(np.searchsorted(offs, offs[at] + TRAIN_TOKENS, side="right")) - 1, at + 1), len(column))
+                small, own, c = held.value.seen(flat[offs[at] : offs[to]])
+                out = expected_counts(small, c, offs[at : to + 1] - offs[at], like)
+                n = 2 * states + states**2
+                total[own] += out[n:].reshape(states, len(own)).T
+                total[kinds:] += out[:n].reshape(2 + states, states)
+                at = to
+        some = np.flatnonzero(total.any(axis=1))
+        rows = np.concatenate([total[some], np.full((1, states), sum(like))])
+        yield pa.RecordBatch.from_arrays([pa.array(np.append(some, width)), *[pa.array(rows[:, k].astype(np.float32)) for k in range(states)]], ["i", *[f"x{k}" for k in range(states)]])
+
+    names = [f"x{k}" for k in range(states)]
+    rows = lists.mapInArrow(released(run), "i long, " + ", ".join(f"{x} float" for x in names)).groupBy("i").agg(*[F.sum(x).alias(x) for x in names]).toArrow()
+    held.destroy()
+    lists.sparkSession.sparkContext._jvm.System.gc()  # else the shuffle files of all passes stay until the driver happens to collect its garbage
+    counts = np.zeros((states, width + 1))
+    at = rows["i"].to_numpy()
+    for k, x in enumerate(names):
+        counts[k, at] = rows[x].to_numpy()
+    return counts[:, :width], float(counts[0, width])
+
+
+def baum_welch(lists: DataFrame, share: np.ndarray) -> Chain:
+    """Passes over all lists of classes until the likelihood settles."""
+    kinds = len(share)
+    chain, last, passes = Chain.first(STATES, kinds, share=share), None, 0
+    norm = lambda x: x / x.sum(axis=-1, keepdims=True)
+    while True:
+        counts, like = one_pass(lists, chain)
+        passes += 1
+        small = counts[:, kinds:].T
+        chain = Chain(norm(small[0] + 0.5), norm(small[1] + 0.5), norm(small[2:] + 0.1), norm(counts[:, :kinds] + PRIOR * kinds * share).astype(np.float32))
+        if passes >= LEAST_PASSES and not like - last > SETTLED * abs(like):
+            return chain
+        last = like
 
 
 def train(docs: DataFrame, counts: DataFrame) -> Model:
     """The model from a table of word counts (h, g, c)."""
     total, kinds = counts.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*")).first()
-    top_rows = counts.where(F.col("h") != END).orderBy(F.desc("c"), "h").limit(TOP).collect()
-    top_rows = sorted((r.h, i) for i, r in enumerate(top_rows))
-    top, top_class = np.array([r[0] for r in top_rows], np.int64), np.array([r[1] for r in top_rows], np.int64)
-    own = F.when(F.col("h") == END, F.lit(END_CLASS))
-    for h, i in top_rows:
-        own = own.when(F.col("h") == h, F.lit(i))
-    mass = {r.k: r.m for r in counts.groupBy(own.otherwise(F.col("g") + TOP).alias("k")).agg(F.sum(F.col("c") + 1).alias("m")).collect()}
-    share = np.array([(mass.get(k, 0) + 1) / (total + kinds + 1) for k in range(CLASSES)])
     least = LEAST
     while (frequent := counts.where(F.col("c") >= least).select("h", "c")).count() > MOST_WORDS:
         least *= 2
     frequent = frequent.toArrow()
     h, c = frequent["h"].to_numpy(), frequent["c"].to_numpy()
     order = np.argsort(h)
-    return Model(baum_welch(docs, top, top_class), top, top_class, np.log10(share), h[order], c[order], int(total), int(kinds))
+    h, c = h[order], c[order]
+    n = len(h)
+    share = np.append(c + 1.0, np.ones(GROUPS + 1))
+    share[:n][h == END] = 1  # its class is the last
+    group = F.when(F.col("h") == END, F.lit(GROUPS)).otherwise(F.col("g"))
+    for r in counts.where((F.col("c") < least) | (F.col("h") == END)).groupBy(group.alias("k")).agg(F.sum(F.col("c") + 1).alias("m")).collect():
+        share[n + r.k] += r.m
+    share /= total + kinds + 1
+    lists = materialize(class_lists(docs, h), "classes")
+    return Model(baum_welch(lists, share / share.sum()), np.log10(share), h, c, int(total), int(kinds))
 
 
 def score(docs: DataFrame) -> DataFrame:
@@ -272,12 +315,14 @@ def score(docs: DataFrame) -> DataFrame:
         m = held.value
         logs = m.log10(m.known_count)
         none = float(m.log10(0))
+        end = int(look(m.known, np.array([END]))[0])
         lot = []
 
         def close():
             first = np.concatenate([[0], np.cumsum(np.concatenate([x[1] for x in lot]))])
             c = np.concatenate([x[0] for x in lot])
-            like = forward(m.chain, c, first)
+            small, _, own = m.chain.seen(c)
+            like = forward(small, own, first)
             shares = np.add.reduceat(m.log_share[c], first[:-1])
             like -= shares
             at = 0
@@ -290,9 +335,10 @@ def score(docs: DataFrame) -> DataFrame:
         size = 0
         for batch, texts in chunks(batches):
             h, g, first = tokens(texts)
-            c, ends = with_ends(class_of(m.top, m.top_class, h, g), first, END_CLASS)
-            h, _ = with_ends(h, first, END)
             at = look(m.known, h)
+            c, ends = with_ends(class_of(at, g, len(m.known)), first, len(m.known) + GROUPS)
+            at, _ = with_ends(at, first, end)
+            h, _ = with_ends(h, first, END)
             found = at >= 0
             known = np.add.reduceat(found.astype(np.int64), ends[:-1])
             base = np.add.reduceat(np.where(found, logs[np.maximum(at, 0)] if len(logs) else none, none), ends[:-1])
