@@ -61,3 +61,22 @@ def test_native_join_needs_an_equality(ev):
     with pytest.raises(Exception, match="(?i)equality"):
         drain(theta.select("a.seq"))
     assert stream.native_lane_join(s, Q3, "CASE WHEN et = 'view' THEN 0 WHEN et = 'click' THEN 1 END", 3600).isStreaming
+
+
+def test_blocks_before_the_window_leave_the_state():
+    import numpy as np
+    import pandas as pd
+
+    class Held(dict):
+        getMapState = lambda self, *_: self
+        containsKey, getValue, removeKey = dict.__contains__, dict.__getitem__, dict.__delitem__
+        updateValue, keys = dict.__setitem__, lambda self: list(dict.keys(self))
+
+    held = Held()
+    lane = stream.lane_processor(JoinSpec.parse("v > v"), CountWindow(100, 10), 10, 1, [0], [0])
+    lane.init(held)
+    for lo in range(0, 1000, 50):
+        seq = np.arange(lo, lo + 50)
+        out = pd.concat(lane.handleInputRows((0,), [pd.DataFrame({"lane": 0, "seq": seq, "f0": seq.astype(float)})], None))
+        assert (out.n == seq - np.maximum((seq // 10 - 9) * 10, 0)).all()
+    assert min(b for (b,) in held) == (950 - 90) // 10

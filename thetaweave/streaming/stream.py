@@ -71,7 +71,7 @@ def lane_processor(spec: JoinSpec, window: CountWindow, delta: int, lanes: int,
             work = dict.fromkeys(COUNTERS, 0)
             for (b,) in [tuple(k) for k in self.blocks.keys()]:
                 see = np.flatnonzero((lo < (b + 1) * delta) & (seq > b * delta))
-                if (b + 1) * delta <= lo.min(initial=0):
+                if (b + 1) * delta <= lo.min():
                     self.blocks.removeKey((b,))
                     continue
                 if not len(see):
