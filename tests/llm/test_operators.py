@@ -138,6 +138,12 @@ def test_one_document_of_each_group_stays(clashing):
     assert sorted(r.doc_id for r in kept.collect()) == sorted({c[2] for c in comps})
 
 
+def test_another_text_under_an_id_that_goes_stays(spark):
+    near, other = " ".join(f"w{i}" for i in range(60)), " ".join(f"x{i}" for i in range(60))
+    kept = jaccard_join.one_of_each(spark.createDataFrame([(3, near), (7, near + " y"), (7, other), (8, None)], "doc_id long, text string"))
+    assert sorted(map(tuple, kept.collect())) == [(3, near), (7, other), (8, None)]
+
+
 def expected_bytes(data):
     raw = [(d, (t or "").encode()) for d, t in data]
     seen = Counter(r[i : i + 400] for _, r in raw for i in range(len(r) - 399))

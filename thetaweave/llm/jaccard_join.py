@@ -70,16 +70,20 @@ def may_link(na, nb, differ, percent: int = PERCENT):
     return (2 * most - (most + differ)) * 100 >= percent * (most + differ)
 
 
+def text_hash():
+    return F.xxhash64(F.coalesce("text", F.lit("")))
+
+
 def sets_of(docs: DataFrame) -> DataFrame:
-    """doc_id, n_shingles, vid (content address of the set) and its bitmap."""
+    """doc_id, hash of the text, n_shingles, vid (content address of the set) and its bitmap."""
 
     def run(batches):
         for batch, texts in chunks(batches):
             values, first = shingle_sets(texts)
-            cols = [batch.column(0), pa.array(np.diff(first)), pa.array(signed(set_ids(values, first))), pa.array(parity_bits(values, first), pa.binary())]
-            yield pa.RecordBatch.from_arrays(cols, ["doc_id", "n_shingles", "vid", "bits"])
+            cols = [batch.column(0), batch.column(2), pa.array(np.diff(first)), pa.array(signed(set_ids(values, first))), pa.array(parity_bits(values, first), pa.binary())]
+            yield pa.RecordBatch.from_arrays(cols, ["doc_id", "t", "n_shingles", "vid", "bits"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n_shingles long, vid long, bits binary")
+    return docs.select("doc_id", "text", text_hash().alias("t")).mapInArrow(run, "doc_id long, t long, n_shingles long, vid long, bits binary")
 
 
 def prefixes(docs: DataFrame, hot, slots_only: bool) -> DataFrame:
@@ -344,8 +348,8 @@ def verified(pairs: DataFrame, arrays: DataFrame) -> DataFrame:
     return pairs.where("a != b").join(left, "a").join(right, "b").select("a", "b", "x", "y").mapInArrow(released(run), "a long, b long").distinct()
 
 
-def join(docs: DataFrame) -> DataFrame:
-    """doc_id, n_shingles, component_id for every row of docs."""
+def join(docs: DataFrame, with_hash: bool = False) -> DataFrame:
+    """doc_id, n_shingles, component_id (and t, the hash of the text) for every row of docs."""
     sets = materialize(sets_of(docs), "sets")
     least = F.min("doc_id").alias("rep")
     vertices = materialize(sets.where("n_shingles > 0").groupBy("vid").agg(least, F.first("n_shingles").alias("n"), F.first("bits").alias("bits")), "vertices")
@@ -368,8 +372,8 @@ def join(docs: DataFrame) -> DataFrame:
     root = vertices.select("vid", "rep").join(found.withColumnRenamed("vertex", "vid"), "vid", "left").withColumn("comp", F.coalesce("comp", "vid"))
     smallest = root.groupBy("comp").agg(F.min("rep").alias("component_id"))
     named = root.join(smallest, "comp").select(F.col("vid").alias("_v"), "component_id")
-    done = sets.select("doc_id", "n_shingles", "vid").join(named, F.col("vid") == F.col("_v"), "left")
-    return done.select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
+    done = sets.select("doc_id", "t", "n_shingles", "vid").join(named, F.col("vid") == F.col("_v"), "left")
+    return done.select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"), *["t"] * with_hash)
 
 
 def one_of_each(docs: DataFrame) -> DataFrame:
@@ -377,15 +381,16 @@ def one_of_each(docs: DataFrame) -> DataFrame:
 
     Most rows are in no doubt: a fixed-size bitmap of the ids that go, and of ids that occur more
     than once, passes them in place.  Only the rest, a few of which the bitmap takes by chance,
-    are dealt by id.  Equal rows of one id are one document; null ids stay.
+    are dealt by id.  Equal rows of one id are one document; null ids stay.  Rows of one id with
+different texts are judged apart.
     """
     spark = docs.sparkSession
-    found = materialize(join(docs), "groups")
-    gone = found.where("doc_id != component_id").select("doc_id").distinct()
+    found = materialize(join(docs, with_hash=True), "groups")
+    gone = found.where("doc_id != component_id").select("doc_id", "t").distinct()
     often = found.groupBy("doc_id").count().where("count > 1 and doc_id is not null").select("doc_id")
-    unsure = materialize(gone.unionByName(often).distinct(), "unsure")
+    unsure = materialize(gone.select("doc_id").unionByName(often).distinct(), "unsure")
     held = spark.sparkContext.broadcast(slots_filter(unsure, "doc_id"))
-    slot, gone_id = fresh(docs.columns, "_slot"), fresh(docs.columns, "_gone")
+    slot, gone_id, gone_text = fresh(docs.columns, "_slot"), fresh(docs.columns, "_gone"), fresh(docs.columns, "_gone_text")
     marked = docs.withColumn(slot, F.pmod(F.xxhash64("doc_id"), F.lit(1 << FILTER_BITS)).cast("int"))
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema)
 
@@ -397,5 +402,5 @@ def one_of_each(docs: DataFrame) -> DataFrame:
 
         return marked.mapInArrow(released(run), schema)
 
-    rest = part(True).join(gone.withColumnRenamed("doc_id", gone_id), F.col("doc_id") == F.col(gone_id), "left_anti")
+    rest = part(True).join(gone.select(F.col("doc_id").alias(gone_id), F.col("t").alias(gone_text)), (F.col("doc_id") == F.col(gone_id)) & (text_hash() == F.col(gone_text)), "left_anti")
     return part(False).unionByName(rest.dropDuplicates(["doc_id", "text"]))
