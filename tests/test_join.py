@@ -147,3 +147,13 @@ def test_planner_and_specs():
     with pytest.raises(ValueError):
         CountWindow(1050, 100)
     assert rows is not None
+
+
+def test_large_probes_are_broadcast_in_blocks(spark, small_dir):
+    from thetaweave.operators.baselines import ROW_BYTES, broadcast_loop_join
+
+    ev = spark.range(3000).selectExpr("id as seq", "cast(id * 37 % 23 as double) v")
+    spec, window = JoinSpec.parse("v > v"), CountWindow(20, 5)
+    out = broadcast_loop_join(ev, spec, window, limit=1024 * ROW_BYTES)
+    assert out._jdf.queryExecution().optimizedPlan().toString().count("strategy=broadcast") == 3
+    assert sorted(map(tuple, out.collect())) == sorted(map(tuple, broadcast_loop_join(ev, spec, window).collect()))

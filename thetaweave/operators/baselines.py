@@ -11,6 +11,7 @@ from thetaweave.spec import JoinSpec, TierConfig
 
 BROADCAST_BYTES = 64 << 20
 ROW_BYTES = 64
+LEAST_ROWS = 1024  # of a block of broadcast probes
 
 # Index designs differ in the kernel alone; the plan around it is that of the two-tier join.
 INDEX_METHODS = {"btree_window": "btree", "hash_intersect": "hash", "packed_tree_bits": "packed_bits", "packed_tree_hash": "packed_hash", "chain_index": "chain", "partitioned_merge_tree": "merge_tree", "bit_array": "bits"}
@@ -82,15 +83,17 @@ def split_join(df: DataFrame, spec: JoinSpec, window, lanes: int = 4) -> DataFra
 def broadcast_loop_join(df: DataFrame, spec: JoinSpec, window, lanes: int = 4, limit: int = BROADCAST_BYTES) -> DataFrame:
     """Probes are broadcast to all lanes and each runs nested loops over the tuples hashed to it.
 
-    Probes above the size limit are not broadcast; they are copied to lanes as in split_join.
+    Probes above the size limit are broadcast in blocks of at most that size, dealt by number.
     """
-    if df.count() * ROW_BYTES > limit:
-        return split_join(df, spec, window, lanes)
+    blocks = max(1, -(-df.count() // max(limit // ROW_BYTES, LEAST_ROWS)))
     fields = sorted({c.left for c in spec.conjuncts} | {c.right for c in spec.conjuncts})
     probes = live_range(df, window, TierConfig(), "seq").select(F.struct("seq", "lo", *fields).alias("l"))
     stored = df.repartition(lanes, "seq").select(F.struct("seq", *fields).alias("r"))
     live = (F.col("r.seq") < F.col("l.seq")) & (F.col("r.seq") >= F.col("l.lo"))
-    pairs = stored.join(F.broadcast(probes), live & spec.holds("l", "r"))
+    pairs = None
+    for b in range(blocks):
+        part = stored.join(F.broadcast(probes.where(F.col("l.seq") % blocks == b)), live & spec.holds("l", "r"))
+        pairs = part if pairs is None else pairs.unionByName(part)
     return _counts(pairs.select(F.col("l.seq").alias("probe_id"), F.col("r.seq").alias("match_id")), df)
 
 
