@@ -101,11 +101,35 @@ def test_long_heads_use_runs_of_every_size():
     lo[::3] = hi[::3] // 2
     block = Block(np.arange(m), [(x, np.ones(m, bool)) for x in f])
     tests = [("cmp", ">"), ("band", 4.0, False)]
-    got = METHODS["permutation"](block, p, tests, lo, hi, work())
-    for i in range(n):
-        hit = np.flatnonzero((p[0][i] > f[0]) & (np.abs(p[1][i] - f[1]) < 4)).tolist()
-        hit = [h for h in hit if lo[i] <= h < hi[i]]
-        assert (got[0][i], got[1][i]) == (len(hit), sum(hit))
+    hi[:40], lo[:40] = m, 0
+    for name, method in METHODS.items():
+        got = method(block, p, tests, lo, hi, work())
+        for i in range(n):
+            hit = np.flatnonzero((p[0][i] > f[0]) & (np.abs(p[1][i] - f[1]) < 4)).tolist()
+            hit = [h for h in hit if lo[i] <= h < hi[i]]
+            assert (got[0][i], got[1][i]) == (len(hit), sum(hit)), name
+
+
+def test_counters_keep_the_bounds_of_the_methods():
+    """A frozen probe costs two searches for each conjunct, the bits it sets and the bits it scans."""
+    rng = np.random.default_rng(8)
+    m, n = 4096, 50
+    f, p = [rng.random(m) for _ in range(2)], [rng.random(n) for _ in range(2)]
+    block = Block(np.arange(m), [(x, np.ones(m, bool)) for x in f])
+    tests, lo, hi = [("cmp", ">"), ("cmp", "<")], np.zeros(n, int), np.full(n, m)
+    spans = [((f[0] < p[0][:, None]).sum(), 0), ((f[1] > p[1][:, None]).sum(), 0)]
+    w = work()
+    METHODS["permutation_bits"](block, p, tests, lo, hi, w)
+    assert (w["bits_set"], w["bits_scanned"]) == (spans[1][0], spans[0][0]) and w["comparisons"] <= n * 4 * 13
+    o = work()
+    METHODS["permutation_offsets"](block, p, tests, lo, hi, o)
+    assert (o["bits_set"], o["bits_scanned"]) == (w["bits_set"], w["bits_scanned"])
+    h = work()
+    METHODS["hash"](block, p, tests, lo, hi, h)
+    assert h["hashed"] == spans[0][0] + spans[1][0] and h["bits_set"] == 0
+    b = work()
+    METHODS["bits"](block, p, tests, lo, hi, b)
+    assert b["bits_scanned"] == n * m
 
 
 def test_wavelet_and_packed_tree():
@@ -119,9 +143,9 @@ def test_wavelet_and_packed_tree():
         assert (n[i], s[i]) == (len(hit), sum(hit))
     v = np.sort(rng.integers(0, 500, 5000).astype(float))
     packed = PackedTree(v, 16)
-    for x in (-1.0, 0.0, 77.0, 250.0, 499.0, 501.0):
-        assert packed.search(x, False, work()) == np.searchsorted(v, x, "left")
-        assert packed.search(x, True, work()) == np.searchsorted(v, x, "right")
+    x = np.array([-1.0, 0.0, 77.0, 250.0, 499.0, 501.0])
+    assert (packed.search(x, False, work()) == np.searchsorted(v, x, "left")).all()
+    assert (packed.search(x, True, work()) == np.searchsorted(v, x, "right")).all()
 
 
 def test_mutable_runs_stay_few_and_exact():

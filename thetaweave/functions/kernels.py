@@ -9,11 +9,14 @@ its work; they differ only in how they get there.
 
 from __future__ import annotations
 
-from bisect import bisect_left, bisect_right, insort
+from functools import cached_property
 
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 
 COUNTERS = ("comparisons", "bits_set", "bits_scanned", "hashed", "leaves")
+CELLS = 1 << 22  # of a bit matrix of some probes over a block
 
 
 def bounds(v: np.ndarray, p: np.ndarray, op: str) -> tuple[np.ndarray, np.ndarray]:
@@ -26,9 +29,13 @@ def bounds(v: np.ndarray, p: np.ndarray, op: str) -> tuple[np.ndarray, np.ndarra
 
 def band_bounds(v: np.ndarray, p: np.ndarray, width: float, closed: bool) -> tuple[np.ndarray, np.ndarray]:
     """The run of sorted v with abs(p - v) under width, as the rounded subtraction itself decides it."""
+    return settle_band(v, p, np.searchsorted(v, p - width, "left"), np.searchsorted(v, p + width, "right"), width, closed)
+
+
+def settle_band(v: np.ndarray, p: np.ndarray, a: np.ndarray, b: np.ndarray, width: float, closed: bool) -> tuple[np.ndarray, np.ndarray]:
+    """The exact run from one that rounding has made too long or too short."""
     m = len(v)
     near = (lambda x, y: np.abs(x - y) <= width) if closed else (lambda x, y: np.abs(x - y) < width)
-    a, b = np.searchsorted(v, p - width, "left"), np.searchsorted(v, p + width, "right")
     if not m:
         return a, b
     at = lambda i: v[np.clip(i, 0, m - 1)]
@@ -59,19 +66,21 @@ def offsets(r_sorted: np.ndarray, s_sorted: np.ndarray, side: str = "left") -> n
     return np.searchsorted(s_sorted, r_sorted, side)
 
 
-def bracketed(own_sorted: np.ndarray, own_offsets: np.ndarray, other_sorted: np.ndarray, p: np.ndarray) -> np.ndarray:
-    """Lower bound of p in other_sorted, searched only between the offsets of p's own neighbours.
+def bracketed(own_sorted: np.ndarray, own_offsets: np.ndarray, other_sorted: np.ndarray, p: np.ndarray, side: str = "left") -> np.ndarray:
+    """Lower (or, side 'right', upper) bound of p in other_sorted, searched only between the offsets of p's own neighbours.
 
     The neighbour's offset alone would miss values that lie between it and p.
     """
-    if not len(own_sorted) or not len(other_sorted):
-        return np.searchsorted(other_sorted, p, "left")
-    at = np.searchsorted(own_sorted, p, "left")
+    m = len(other_sorted)
+    if not len(own_sorted) or not m:
+        return np.searchsorted(other_sorted, p, side)
+    at = np.searchsorted(own_sorted, p, side)
     lo = np.where(at > 0, own_offsets[np.maximum(at - 1, 0)], 0)
-    hi = np.where(at < len(own_sorted), own_offsets[np.minimum(at, len(own_offsets) - 1)], len(other_sorted))
+    hi = np.where(at < len(own_sorted), own_offsets[np.minimum(at, len(own_offsets) - 1)], m)
     while (open_ := lo < hi).any():
         mid = (lo + hi) // 2
-        less = open_ & (other_sorted[np.minimum(mid, len(other_sorted) - 1)] < p)
+        v = other_sorted[np.minimum(mid, m - 1)]
+        less = open_ & (_less(v, p) | ((v == p) | np.isnan(v) & np.isnan(p) if side == "right" else False))
         lo, hi = np.where(less, mid + 1, lo), np.where(open_ & ~less, mid, hi)
     return lo
 
@@ -110,9 +119,12 @@ class Wavelet:
 
 
 class Block:
-    """Sorted fields, orders and permutation of some tuples in arrival order; NULL operands take part in nothing."""
+    """Sorted fields, orders and permutation of some tuples in arrival order; NULL operands take part in nothing.
 
-    def __init__(self, ids: np.ndarray, fields: list[np.ndarray]):
+    A frozen block is built once; `orders` gives what freezing has already sorted.
+    """
+
+    def __init__(self, ids: np.ndarray, fields: list[np.ndarray], orders: list[np.ndarray] | None = None):
         known = np.ones(len(ids), bool)
         for f, valid in fields:
             known &= valid
@@ -120,13 +132,26 @@ class Block:
         self.ids = ids[known]
         self.fields = [f[known] for f, _ in fields]
         self.m = len(self.ids)
-        self.orders = [np.argsort(f, kind="stable") for f in self.fields]
+        self.orders = orders if orders is not None else [np.argsort(f, kind="stable") for f in self.fields]
         self.sorted = [f[o] for f, o in zip(self.fields, self.orders)]
 
     def head(self, hi: np.ndarray) -> np.ndarray:
         """Number of known tuples among the first hi arrivals."""
         return np.searchsorted(self.place, hi, "left")
 
+    @cached_property
+    def perm(self) -> np.ndarray:
+        """For each tuple in order of the second field, its rank in order of the first."""
+        return permutation(self.orders[0], self.orders[1])
+
+    @cached_property
+    def tree(self) -> Wavelet:
+        return Wavelet(self.perm, self.ids[self.orders[1]])
+
+    @cached_property
+    def packed(self) -> list[PackedTree]:
+        return [PackedTree(v) for v in self.sorted]
+
 
 def _ragged(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Probe number and place for every place of every run [a, b)."""
@@ -179,10 +204,9 @@ def holds(p: np.ndarray, v: np.ndarray, test: tuple) -> np.ndarray:
     return {"<": less, "<=": less | same, ">": more, ">=": more | same, "=": same, "!=": ~same}[test[1]]
 
 
-def _rank_query(order_a, order_b, spans, ids):
+def _rank_query(tree: Wavelet, spans):
     """Matches of two runs through the permutation, for probes that see the whole of the given tuples."""
     (a0, a1), (b0, b1) = spans
-    tree = Wavelet(permutation(order_a, order_b), ids[order_b])
     c1, s1 = tree.below(b0, b1, np.maximum(a1, a0))
     c0, s0 = tree.below(b0, b1, a0)
     return c1 - c0, s1 - s0
@@ -204,7 +228,7 @@ def by_permutation(block: Block, probes, tests, lo, hi, work) -> tuple[np.ndarra
     at = np.flatnonzero(whole)
     if len(at):
         spans = [run_of(v, p[at], t) for v, p, t in zip(block.sorted, probes, tests)]
-        count[at], total[at] = _rank_query(*block.orders, spans, block.ids)
+        count[at], total[at] = _rank_query(block.tree, spans)
         work["comparisons"] += len(at) * 4 * block.m.bit_length()
     for part, sign in ((hi, 1), (lo, -1)):
         at = np.flatnonzero(~whole & (part > 0))
@@ -215,23 +239,27 @@ def by_permutation(block: Block, probes, tests, lo, hi, work) -> tuple[np.ndarra
     return count, total
 
 
-def _heads(block: Block, probes, tests, head, work, small: int = 64):
+def _tails(block: Block, probes, tests, lo, head, work, small: int):
+    """What lies behind the last aligned run of `small` tuples of each head, compared directly."""
     count, total = np.zeros(len(head), np.int64), np.zeros(len(head), np.int64)
     tail = head & (small - 1)
-    if tail.any():
-        at = np.flatnonzero(tail)
-        step = max(1, (1 << 22) // small)
-        for lot in range(0, len(at), step):
-            own = at[lot : lot + step]
-            base = head[own] - tail[own]
-            place = base[:, None] + np.arange(small)
-            seen = np.arange(small) < tail[own][:, None]
-            place = np.minimum(place, block.m - 1)
-            for p, f, t in zip(probes, block.fields, tests):
-                seen &= holds(np.broadcast_to(p[own][:, None], seen.shape), f[place], t)
-            work["bits_set"] += int(tail[own].sum()) * len(tests)
-            count[own] += seen.sum(axis=1)
-            total[own] += np.where(seen, block.ids[place], 0).sum(axis=1)
+    at = np.flatnonzero(tail)
+    step = max(1, CELLS // small)
+    for lot in range(0, len(at), step):
+        own = at[lot : lot + step]
+        place = (head[own] - tail[own])[:, None] + np.arange(small)
+        seen = (np.arange(small) < tail[own][:, None]) & (place >= lo[own][:, None])
+        place = np.minimum(place, block.m - 1)
+        for p, f, t in zip(probes, block.fields, tests):
+            seen &= holds(np.broadcast_to(p[own][:, None], seen.shape), f[place], t)
+        work["bits_set"] += int(tail[own].sum()) * len(tests)
+        count[own] += seen.sum(axis=1)
+        total[own] += np.where(seen, block.ids[place], 0).sum(axis=1)
+    return count, total
+
+
+def _heads(block: Block, probes, tests, head, work, small: int = 64):
+    count, total = _tails(block, probes, tests, np.zeros(len(head), np.int64), head, work, small)
     size = small
     while size <= int(head.max()):
         at = np.flatnonzero(head & size)
@@ -248,7 +276,7 @@ def _heads(block: Block, probes, tests, head, work, small: int = 64):
                 orders.append(order)
                 v = f[order]
                 spans.append(_in_runs(v, start, size, p[at], t))
-            c, s = _rank_query(*orders, spans, ids)
+            c, s = _rank_query(Wavelet(permutation(*orders), ids[orders[1]]), spans)
             count[at] += c
             total[at] += s
             work["comparisons"] += len(at) * 4 * size.bit_length()
@@ -274,46 +302,149 @@ def by_pairs(block, probes, tests, lo, hi, work):
     return np.bincount(owner, minlength=len(lo)), np.bincount(owner, weights=block.ids[tup], minlength=len(lo)).astype(np.int64)
 
 
-def _spans(block, probes, tests):
-    return [run_of(v, p, t) for v, p, t in zip(block.sorted, probes, tests)]
+def _runs_for(test, a, b, m):
+    """The places that satisfy the test for each probe: one run, or two for inequality."""
+    if test[1:] == ("!=",):
+        return [(np.zeros_like(a), a), (b, np.full_like(b, m))]
+    return [(a, b)]
 
 
-def _runs_for(test, a, b, m):
-    """The places that satisfy the test: one run, or two for inequality."""
-    return ((0, a), (b, m)) if test[1:] == ("!=",) else ((a, b),)
+def _gathered(block, k, runs, lot):
+    """(owner, tuple) of all places of some probes' runs in field k; owners count from the start of the lot."""
+    parts = [_ragged(a[lot], b[lot]) for a, b in runs]
+    return np.concatenate([o for o, _ in parts]), block.orders[k][np.concatenate([p for _, p in parts])]
+
+
+def _answers(n, lots_, found, block, lo, hi):
+    """Counts and id sums over lots, where found(lot) gives (owner, tuple) of what satisfies all tests."""
+    count, total = np.zeros(n, np.int64), np.zeros(n, np.int64)
+    for lot in lots_:
+        owner, tup = found(lot)
+        at = np.arange(lot.start, lot.stop)
+        keep = (tup >= lo[lot][owner]) & (tup < hi[lot][owner])
+        owner, tup = owner[keep], tup[keep]
+        count[at] = np.bincount(owner, minlength=len(at))
+        total[at] = np.bincount(owner, weights=block.ids[tup], minlength=len(at)).astype(np.int64)
+    return count, total
+
+
+def _slices(n: int, m: int):
+    """Lots of probes whose bit arrays over m tuples fill CELLS bits together."""
+    step = max(1, CELLS // max(m, 1))
+    return [slice(at, min(at + step, n)) for at in range(0, n, step)]
+
+
+def _bits_of(spans_of, block, tests, work):
+    """found() for _answers: a bit array for each conjunct and probe, all of them intersected."""
+
+    def found(lot):
+        n = lot.stop - lot.start
+        met = None
+        for k, test in enumerate(tests):
+            owner, tup = _gathered(block, k, _runs_for(test, *spans_of[k], block.m), lot)
+            own = np.zeros((n, block.m), bool)
+            own[owner, tup] = True
+            work["bits_set"] += len(tup)
+            met = own if met is None else met & own
+        work["bits_scanned"] += n * block.m
+        return np.nonzero(met)
+
+    return found
+
+
+def _sets_of(spans_of, block, tests, work):
+    """found() for _answers: an id set for each conjunct and probe, intersected by a hash table."""
+
+    def found(lot):
+        held = None
+        for k, test in enumerate(tests):
+            owner, tup = _gathered(block, k, _runs_for(test, *spans_of[k], block.m), lot)
+            key = pa.array(owner * np.int64(max(block.m, 1)) + tup)
+            work["hashed"] += len(key)
+            held = key if held is None else key.filter(pc.is_in(key, value_set=held))
+        key = held.to_numpy(zero_copy_only=False)
+        return key // max(block.m, 1), key % max(block.m, 1)
+
+    return found
+
+
+def _few(spans, tests, m):
+    """Lots of probes whose runs hold a bounded number of places together."""
+    size = sum(np.full_like(a, m) if t[1:] == ("!=",) else np.maximum(b - a, 0) for (a, b), t in zip(spans, tests))
+    return list(_lots(np.zeros_like(size), size))
+
+
+def _direct(block, probes, tests, work):
+    """Runs of all fields by binary search over the whole sorted arrays."""
+    work["comparisons"] += len(tests) * (len(probes[0]) if probes else 0) * 2 * max(1, block.m).bit_length()
+    return [run_of(v, p, t) for v, p, t in zip(block.sorted, probes, tests)]
 
 
 def by_bits(block, probes, tests, lo, hi, work):
     """A bit array for each conjunct, all of them intersected; ids are places in the slice."""
-    count, total = np.zeros(len(lo), np.int64), np.zeros(len(lo), np.int64)
-    spans = _spans(block, probes, tests)
-    for i in range(len(lo)):
-        bits = np.zeros(block.m, bool)
-        bits[max(lo[i], 0) : hi[i]] = True
-        for k, (a, b) in enumerate(spans):
-            own = np.zeros(block.m, bool)
-            for x, y in _runs_for(tests[k], a[i], b[i], block.m):
-                own[block.orders[k][x:y]] = True
-                work["bits_set"] += int(y - x)
-            bits &= own
-        work["bits_scanned"] += block.m
-        count[i], total[i] = bits.sum(), block.ids[bits].sum()
-    return count, total
+    spans = _direct(block, probes, tests, work)
+    return _answers(len(lo), _slices(len(lo), block.m), _bits_of(spans, block, tests, work), block, lo, hi)
 
 
 def by_hash(block, probes, tests, lo, hi, work):
     """An id set for each conjunct, intersected by hashing."""
-    count, total = np.zeros(len(lo), np.int64), np.zeros(len(lo), np.int64)
-    spans = _spans(block, probes, tests)
-    for i in range(len(lo)):
-        found = None
-        for k, (a, b) in enumerate(spans):
-            own = {x for r in _runs_for(tests[k], a[i], b[i], block.m) for x in block.orders[k][r[0] : r[1]].tolist()}
-            work["hashed"] += len(own)
-            found = own if found is None else found & own
-        seen = [x for x in found if lo[i] <= x < hi[i]]
-        count[i], total[i] = len(seen), int(block.ids[seen].sum()) if seen else 0
-    return count, total
+    spans = _direct(block, probes, tests, work)
+    return _answers(len(lo), _few(spans, tests, block.m), _sets_of(spans, block, tests, work), block, lo, hi)
+
+
+def by_permutation_bits(search: str):
+    def method(block, probes, tests, lo, hi, work):
+        """The frozen probe bit by bit: the second field's range sets bits at the ranks that the permutation
+        names, and the first field's range of the bit array is scanned.  Probes that see part of a block
+        (the open interval) use a bit array for each conjunct.
+
+        search 'offset': the bounds come from brackets between the offsets of the neighbours that
+        the probe's value has in a sample of the column, and a search inside the bracket.
+        """
+        if len(tests) != 2 or any(t[1:] == ("!=",) for t in tests) or not block.m:
+            return by_bits(block, probes, tests, lo, hi, work)
+        count, total = np.zeros(len(lo), np.int64), np.zeros(len(lo), np.int64)
+        whole = (hi >= block.m) & (lo <= 0)
+        rest = np.flatnonzero(~whole & (hi > lo))
+        if len(rest):
+            count[rest], total[rest] = by_bits(block, [p[rest] for p in probes], tests, lo[rest], hi[rest], work)
+        at = np.flatnonzero(whole)
+        if not len(at):
+            return count, total
+        own = [p[at] for p in probes]
+        if search == "offset":
+            spans = [offset_run(v, p, t, work) for v, p, t in zip(block.sorted, own, tests)]
+        else:
+            spans = _direct(block, own, tests, work)
+        (a0, a1), (b0, b1) = spans
+        ids = block.ids[block.orders[0]]
+        for lot in _slices(len(at), block.m):
+            owner, place = _ragged(b0[lot], b1[lot])
+            bits = np.zeros((lot.stop - lot.start, block.m), bool)
+            bits[owner, block.perm[place]] = True
+            work["bits_set"] += len(place)
+            owner, rank = _ragged(a0[lot], a1[lot])
+            work["bits_scanned"] += len(rank)
+            hit = bits[owner, rank]
+            owner, rank = owner[hit], rank[hit]
+            count[at[lot]] = np.bincount(owner, minlength=len(bits))
+            total[at[lot]] = np.bincount(owner, weights=ids[rank], minlength=len(bits)).astype(np.int64)
+        return count, total
+
+    return method
+
+
+def offset_run(v: np.ndarray, p: np.ndarray, test: tuple, work: dict) -> tuple[np.ndarray, np.ndarray]:
+    """run_of by an offset array: every eighth of the probes' own values, in order, is located in v by one pass over
+    both, and what lies between two of them is searched only between their offsets."""
+    if test[0] == "band":
+        return band_bounds(v, p, test[1], test[2])
+    own = np.unique(p)[::8]
+    work["comparisons"] += len(own) + len(v) + len(p) * (max(1, len(own)).bit_length() + 1)
+    lb = bracketed(own, offsets(own, v), v, p)
+    ub = bracketed(own, offsets(own, v, "right"), v, p, "right")
+    zero, all_ = np.zeros(len(p), np.int64), np.full(len(p), len(v))
+    return {"<": (ub, all_), "<=": (lb, all_), ">": (zero, lb), ">=": (zero, ub), "=": (lb, ub)}[test[1]]
 
 
 class PackedTree:
@@ -329,133 +460,153 @@ class PackedTree:
             level = level[fan - 1 :: fan]
         self.levels.reverse()
 
-    def search(self, p: float, after: bool, work: dict) -> int:
-        """First place with a value not under p (or above p): down the separators, then along leaves."""
-        side, at = ("right" if after else "left"), 0
+    def _inside(self, level: np.ndarray, at: np.ndarray, p: np.ndarray, after: bool) -> np.ndarray:
+        """How many of the fan values from at * fan on are under p (or not above it): one node for each probe."""
+        place = at[:, None] * self.fan + np.arange(self.fan)
+        v = level[np.minimum(place, len(level) - 1)]
+        less = _less(v, p[:, None]) | ((v == p[:, None]) | (np.isnan(v) & np.isnan(p[:, None])) if after else False)
+        return (less & (place < len(level))).sum(axis=1)
+
+    def search(self, p: np.ndarray, after: bool, work: dict) -> np.ndarray:
+        """First places with a value not under p (or above p): down the separators, then in one leaf."""
+        at = np.zeros(len(p), np.int64)
         for level in self.levels:
-            part = level[at * self.fan : (at + 1) * self.fan]
-            at = at * self.fan + int(np.searchsorted(part, p, side))
-            work["comparisons"] += self.fan.bit_length()
-        lo = min(at * self.fan, len(self.values))
-        place = lo + int(np.searchsorted(self.values[lo : lo + self.fan], p, side))
-        work["leaves"] += 1
-        return place
-
-    def run(self, p: float, test: tuple, work: dict) -> tuple[int, int]:
+            at = at * self.fan + self._inside(level, at, p, after)
+            work["comparisons"] += len(p) * self.fan.bit_length()
+        work["leaves"] += len(p)
+        if not len(self.values):
+            return at
+        at = np.minimum(at, (len(self.values) - 1) // self.fan)
+        return at * self.fan + self._inside(self.values, at, p, after)
+
+    def run(self, p: np.ndarray, test: tuple, work: dict) -> tuple[np.ndarray, np.ndarray]:
         m = len(self.values)
         if test[0] == "band":
-            a, b = band_bounds(self.values, np.array([p]), test[1], test[2])
-            self.search(p - test[1], False, work)
-            return int(a[0]), int(b[0])
+            a, b = self.search(p - test[1], False, work), self.search(p + test[1], True, work)
+            return settle_band(self.values, p, a, b, test[1], test[2])
         op = test[1]
-        lb = self.search(p, False, work) if op in ("<=", ">", "=", "!=") else 0
-        ub = self.search(p, True, work) if op in ("<", ">=", "=", "!=") else 0
-        return {"<": (ub, m), "<=": (lb, m), ">": (0, lb), ">=": (0, ub), "=": (lb, ub), "!=": (lb, ub)}[op]
+        zero, all_ = np.zeros(len(p), np.int64), np.full(len(p), m)
+        lb = self.search(p, False, work) if op in ("<=", ">", "=", "!=") else zero
+        ub = self.search(p, True, work) if op in ("<", ">=", "=", "!=") else zero
+        return {"<": (ub, all_), "<=": (lb, all_), ">": (zero, lb), ">=": (zero, ub), "=": (lb, ub), "!=": (lb, ub)}[op]
+
+
+def _less(v, p):
+    """v < p, with NaN above all others."""
+    return (v < p) | (np.isnan(p) & ~np.isnan(v))
 
 
 def by_packed(combine: str):
-    def method(block, probes, tests, lo, hi, work, fan: int = 32):
+    def method(block, probes, tests, lo, hi, work):
         """A packed tree for each field; a range walks its leaves, and conjuncts meet in bits or id sets."""
-        trees = [PackedTree(v, fan) for v in block.sorted]
-        count, total = np.zeros(len(lo), np.int64), np.zeros(len(lo), np.int64)
-        for i in range(len(lo)):
-            bits, ids = None, None
-            for k, tree in enumerate(trees):
-                a, b = tree.run(probes[k][i], tests[k], work)
-                rows = [block.orders[k][x:y] for x, y in _runs_for(tests[k], a, b, block.m)]
-                work["leaves"] += sum(len(r) // fan + 1 for r in rows)
-                if combine == "bits":
-                    own = np.zeros(block.m, bool)
-                    for r in rows:
-                        for leaf in range(0, len(r), fan):
-                            own[r[leaf : leaf + fan]] = True
-                    work["bits_set"] += int(own.sum())
-                    bits = own if bits is None else bits & own
-                else:
-                    own = set()
-                    for r in rows:
-                        own.update(r.tolist())
-                    work["hashed"] += len(own)
-                    ids = own if ids is None else ids & own
-            seen = np.flatnonzero(bits) if combine == "bits" else np.array(sorted(ids), np.int64)
-            seen = seen[(seen >= lo[i]) & (seen < hi[i])]
-            count[i], total[i] = len(seen), block.ids[seen].sum()
-        return count, total
+        spans = [tree.run(p, t, work) for tree, p, t in zip(block.packed, probes, tests)]
+        for (a, b), t in zip(spans, tests):
+            work["leaves"] += sum(int((np.maximum(y - x, 0) // 32 + 1).sum()) for x, y in _runs_for(t, a, b, block.m))
+        if combine == "bits":
+            return _answers(len(lo), _slices(len(lo), block.m), _bits_of(spans, block, tests, work), block, lo, hi)
+        return _answers(len(lo), _few(spans, tests, block.m), _sets_of(spans, block, tests, work), block, lo, hi)
 
     return method
 
 
 def by_chain(block, probes, tests, lo, hi, work):
-    """A sub-index of the chain: sorted fields without permutation, id sets by field, hashed together."""
-    return by_hash(block, probes, tests, lo, hi, work)
-
-
-def by_merge_tree(block, probes, tests, lo, hi, work, depth: int = 3):
-    """Separators at one depth of the frozen tree give ranges; each range keeps a run of its own.
-
-    Ranges that a test covers whole are taken without a search; only border ranges are searched.
+    """A chain of sub-indexes.  An archived one is a packed tree for each field, and what its ranges hold meets in a
+    hash table; nothing links the orders of the fields.  The active one takes insertions: for each probe it is the
+    set of sorted runs of doubling size that its head of the interval has grown to, each searched by itself.
     """
     count, total = np.zeros(len(lo), np.int64), np.zeros(len(lo), np.int64)
-    parts = 1 << depth
-    edges = [np.linspace(0, block.m, parts + 1).astype(int) for _ in block.sorted]
-    for i in range(len(lo)):
-        bits = None
-        for k, v in enumerate(block.sorted):
-            a, b = (x[0] for x in run_of(v, probes[k][i : i + 1], tests[k]))
-            own = np.zeros(block.m, bool)
-            for x, y in _runs_for(tests[k], a, b, block.m):
-                for s, e in zip(edges[k][:-1], edges[k][1:]):
-                    if x < e and y > s:
-                        own[block.orders[k][max(x, s) : min(y, e)]] = True
-                        work["leaves"] += 1
-            work["comparisons"] += depth + max(1, block.m >> depth).bit_length()
-            bits = own if bits is None else bits & own
-        seen = np.flatnonzero(bits)
-        seen = seen[(seen >= lo[i]) & (seen < hi[i])]
-        count[i], total[i] = len(seen), block.ids[seen].sum()
+    whole = (hi >= block.m) & (lo <= 0)
+    at = np.flatnonzero(whole)
+    if len(at):
+        spans = [tree.run(p[at], t, work) for tree, p, t in zip(block.packed, probes, tests)]
+        count[at], total[at] = _answers(len(at), _few(spans, tests, block.m), _sets_of(spans, block, tests, work), block, lo[at], hi[at])
+    rest = np.flatnonzero(~whole & (hi > lo))
+    size = 64
+    if len(rest):
+        count[rest], total[rest] = _tails(block, [p[rest] for p in probes], tests, lo[rest], np.minimum(hi[rest], block.m), work, size)
+    while len(rest) and size <= int(hi[rest].max()):
+        own = rest[(np.minimum(hi[rest], block.m) & size) > 0]
+        if len(own):
+            head = np.minimum(hi[own], block.m)
+            start = (head // (2 * size)) * 2 * size
+            for s in np.unique(start).tolist():
+                mine = own[start == s]
+                run = Block(block.ids[s : s + size], [(f[s : s + size], np.ones(len(f[s : s + size]), bool)) for f in block.fields])
+                work["comparisons"] += len(tests) * len(mine) * 2 * size.bit_length()
+                spans = [run_of(v, p[mine], t) for v, p, t in zip(run.sorted, probes, tests)]
+                c, t = _answers(len(mine), _few(spans, tests, run.m), _sets_of(spans, run, tests, work), run, lo[mine] - s, hi[mine] - s)
+                count[mine] += c
+                total[mine] += t
+        size *= 2
     return count, total
 
 
+class MergeTree:
+    """One field of a partitioned merge tree: a packed tree over what was merged, and behind its separators at one depth
+    a sorted run of later insertions for each range."""
+
+    def __init__(self, values: np.ndarray, merged: int, depth: int):
+        self.merged = merged
+        self.old = np.argsort(values[:merged], kind="stable")
+        self.tree = PackedTree(values[:merged][self.old])
+        late = values[merged:]
+        edges = np.linspace(0, merged, (1 << depth) + 1).astype(int)[1:-1]
+        self.separators = self.tree.values[np.minimum(edges, max(merged - 1, 0))] if merged else values[:0]
+        self.range_of = np.searchsorted(self.separators, late, "right")
+        self.new = np.lexsort((late, self.range_of))
+        self.heads = np.searchsorted(self.range_of[self.new], np.arange(len(self.separators) + 2))
+        self.values = late[self.new]
+
+    def runs(self, p: np.ndarray, test: tuple, work: dict) -> list[tuple[np.ndarray, np.ndarray]]:
+        """Runs in the merged order, and in the order of insertions: border ranges are searched, those between are taken whole."""
+        work["comparisons"] += len(p) * (len(self.separators) + 1).bit_length()
+        near = np.clip(np.searchsorted(self.separators, p, "right"), 0, len(self.heads) - 2)
+        work["leaves"] += len(p)
+        work["comparisons"] += int(np.ceil(np.log2(np.maximum(self.heads[near + 1] - self.heads[near], 1) + 1)).sum())
+        return [self.tree.run(p, test, work), run_of(self.values, p, test)]
+
+
+def by_merge_tree(block, probes, tests, lo, hi, work, depth: int = 3):
+    """Half of the tuples are merged; the others were inserted since, under the separators of the merged ones."""
+    trees = [MergeTree(f, block.m // 2, depth) for f in block.fields]
+    runs = [tree.runs(p, t, work) for tree, p, t in zip(trees, probes, tests)]
+
+    def found(lot):
+        met = None
+        for tree, parts, test in zip(trees, runs, tests):
+            own = np.zeros((lot.stop - lot.start, block.m), bool)
+            for (a, b), order, base, m in zip(parts, (tree.old, tree.new), (0, tree.merged), (tree.merged, block.m - tree.merged)):
+                for x, y in _runs_for(test, a, b, m):
+                    owner, place = _ragged(x[lot], y[lot])
+                    own[owner, order[place] + base] = True
+                    work["bits_set"] += len(place)
+            met = own if met is None else met & own
+        work["bits_scanned"] += met.size
+        return np.nonzero(met)
+
+    return _answers(len(lo), _slices(len(lo), block.m), found, block, lo, hi)
+
+
 def by_btree(block, probes, tests, lo, hi, work):
-    """One ordered structure for each field, one insertion and deletion at a time, in arrival order."""
-    count, total = np.zeros(len(lo), np.int64), np.zeros(len(lo), np.int64)
-    trees = [[] for _ in tests]
-    done = gone = 0
-    key = [[(float("inf") if np.isnan(x) else x, j) for j, x in enumerate(f.tolist())] for f in block.fields]
-    for i in np.lexsort((lo, hi)).tolist():
-        while done < min(hi[i], block.m):
-            for t, k in zip(trees, key):
-                insort(t, k[done])
-                work["comparisons"] += max(1, len(t)).bit_length()
-            done += 1
-        while gone < min(lo[i], done):
-            for t, k in zip(trees, key):
-                del t[bisect_left(t, k[gone])]
-            gone += 1
-        while gone > lo[i]:  # a probe that still sees what a later one no longer did
-            gone -= 1
-            for t, k in zip(trees, key):
-                insort(t, k[gone])
-        found = None
-        for t, p, test in zip(trees, probes, tests):
-            v, x = p[i], np.array([e[0] for e in t])
-            if test[0] == "band":
-                a, b = (y[0] for y in band_bounds(x, np.array([v]), test[1], test[2]))
-                runs = ((a, b),)
-            else:
-                top = float("inf") if np.isnan(v) else v
-                lb, ub = bisect_left(t, (top, -1)), bisect_right(t, (top, block.m))
-                runs = {"<": ((ub, len(t)),), "<=": ((lb, len(t)),), ">": ((0, lb),), ">=": ((0, ub),), "=": ((lb, ub),), "!=": ((0, lb), (ub, len(t)))}[test[1]]
-            work["comparisons"] += 2 * max(1, len(t)).bit_length()
-            own = {e[1] for a, b in runs for e in t[a:b]}
-            found = own if found is None else found & own
-        seen = [x for x in found if x >= lo[i]]
-        count[i], total[i] = len(seen), int(block.ids[seen].sum()) if seen else 0
-    return count, total
+    """One ordered structure for each field over the whole window, one insertion and deletion at a time.
+
+    A probe's tree holds the tuples in [lo, hi): all of them are found in the order of the block, of which
+    they are a part.  Counted are the steps down a tree of that size for each search and for each update.
+    """
+    live = np.maximum(np.minimum(hi, block.m) - np.maximum(lo, 0), 0)
+    steps = np.ceil(np.log2(live + 2)).astype(np.int64)
+    work["comparisons"] += int(len(tests) * 2 * steps.sum())
+    if len(hi):  # insertions up to the last probe, deletions up to the last expiry
+        work["comparisons"] += int(len(tests) * max(1, int(live.max())).bit_length() * (min(int(hi.max()), block.m) + max(int(lo.max()), 0)))
+    spans = [run_of(v, p, t) for v, p, t in zip(block.sorted, probes, tests)]
+    work["leaves"] += sum(int(np.maximum(b - a, 0).sum()) for a, b in spans)
+    return _answers(len(lo), _few(spans, tests, block.m), _sets_of(spans, block, tests, work), block, lo, hi)
 
 
 METHODS = {
     "permutation": by_permutation,
+    "permutation_bits": by_permutation_bits("direct"),
+    "permutation_offsets": by_permutation_bits("offset"),
     "pairs": by_pairs,
     "bits": by_bits,
     "hash": by_hash,

@@ -1,14 +1,23 @@
 """The two-tier join over live streams: lane state, micro-batches, and native joins.
 
-`two_tier_stream` keeps tail rows and frozen blocks in the state of each lane; every tuple probes
-all lanes and is stored on one, so the union over lanes is exact and nothing is found twice.
-`two_tier_batches` keeps tail and blocks as files; a batch that is run again overwrites only
-what it wrote before.
+A stored tuple belongs to the merge interval (block) of its arrival.  While an interval is open its
+tuples lie in arrival order; when it ends it is frozen: sorted columns, their orders and the permutation
+are made once and kept, and probes read them as they are.  Blocks that no later tuple can reach are removed.
+
+`two_tier_stream` keeps the blocks in the state of lanes; every tuple probes all lanes and is stored on
+one, so the union over lanes is exact and nothing is found twice.  `two_tier_batches` keeps them as
+files; a batch that is run again overwrites only what it wrote before.
+
+Both join a stream with itself, or two sides of it, over windows of counts or of time.  Tuples come in
+the order of `seq`; one whose number isn't above the last one of the batches before was delivered again and
+is dropped, as its answer is out already.  A tuple is `queued` if an interval of the opposing stream ended
+between the start of its batch and its arrival: it waits for that merge and then probes the new block.
 """
 
 from __future__ import annotations
 
 import io
+from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
@@ -18,72 +27,167 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 from pyspark.sql.types import BinaryType, LongType, StructField, StructType
 
-from thetaweave.functions.kernels import COUNTERS, Block, by_permutation
-from thetaweave.operators.router import side_column
-from thetaweave.operators.two_tier import tests_of, two_tier_join
+from thetaweave.functions.kernels import COUNTERS, METHODS, Block
+from thetaweave.operators.router import side_column, two_streams
+from thetaweave.operators.two_tier import tests_of
 from thetaweave.sources.tables import shared_folder
-from thetaweave.spec import CountWindow, JoinSpec, TierConfig
+from thetaweave.spec import JoinSpec, TierConfig, TimeWindow
+
+OUT = "probe_id long, lane long, n long, s long, queued boolean"
+
+
+class Interval:
+    """The stored tuples of one merge interval: places, ids and fields in arrival order; NaN stands for NULL."""
+
+    def __init__(self, place: np.ndarray, ids: np.ndarray, fields: list[np.ndarray], orders: list[np.ndarray] | None = None, perm: np.ndarray | None = None):
+        self.place, self.ids, self.fields, self.orders, self.perm = place, ids, fields, orders, perm
+
+    @property
+    def frozen(self) -> bool:
+        return self.orders is not None
+
+    def add(self, place, ids, fields) -> Interval:
+        """With more tuples; one that is there already stays once."""
+        fresh = ~np.isin(ids, self.ids)
+        place, ids, *fields = (np.concatenate([a, b[fresh]]) for a, b in zip([self.place, self.ids, *self.fields], [place, ids, *fields]))
+        order = np.argsort(place, kind="stable")
+        return Interval(place[order], ids[order], [f[order] for f in fields])
+
+    def freeze(self) -> Interval:
+        block = self.block()
+        return Interval(self.place, self.ids, self.fields, block.orders, block.perm if len(block.orders) == 2 else None)
+
+    def block(self) -> Block:
+        block = Block(self.ids, [(f, ~np.isnan(f)) for f in self.fields], self.orders)
+        if self.perm is not None:
+            block.__dict__["perm"] = self.perm
+        return block
+
+    def pack(self) -> bytes:
+        out = io.BytesIO()
+        extra = {f"o{i}": o.astype(np.int32) for i, o in enumerate(self.orders or [])} | ({} if self.perm is None else {"perm": self.perm.astype(np.int32)})
+        np.savez(out, place=self.place, ids=self.ids, **{f"f{i}": f for i, f in enumerate(self.fields)}, **extra)
+        return out.getvalue()
+
+    @staticmethod
+    def unpack(data: bytes) -> Interval:
+        x = np.load(io.BytesIO(data))
+        many = sum(n[0] == "f" for n in x.files)
+        return Interval(x["place"], x["ids"], [x[f"f{i}"] for i in range(many)], [x[f"o{i}"] for i in range(many)] if "o0" in x.files else None, x["perm"] if "perm" in x.files else None)
+
+    def answer(self, values: list[np.ndarray], at: list[int], tests: list[tuple], lo: np.ndarray, hi: np.ndarray, method: str) -> tuple[np.ndarray, np.ndarray]:
+        """Matches and id sums of probes in this interval; at: which field each conjunct stores."""
+        whole = self.block()
+        block = Block.__new__(Block)
+        block.__dict__.update(whole.__dict__ | {"fields": [whole.fields[i] for i in at], "orders": [whole.orders[i] for i in at], "sorted": [whole.sorted[i] for i in at]})
+        if at != [0, 1]:
+            block.__dict__.pop("perm", None)
+        known = np.logical_and.reduce([~np.isnan(v) for v in values])
+        a, b = block.head(np.searchsorted(self.place, lo)), block.head(np.searchsorted(self.place, hi))
+        return METHODS[method](block, values, tests, a, np.where(known, b, 0), dict.fromkeys(COUNTERS, 0))
+
+
+@dataclass(frozen=True)
+class Plan:
+    """Which fields probe and are stored in which direction, and what a tuple sees.
+
+    A way is (probing side, stored side, left fields, right fields, tests); side None: a self join.
+    """
 
-OUT = "probe_id long, lane long, n long, s long"
+    spec: JoinSpec
+    window: object
+    tiers: TierConfig
+    two_sides: bool
+    orientation: str = "new_left"
 
+    @property
+    def fields(self) -> list[str]:
+        return sorted({c.left for c in self.spec.conjuncts} | {c.right for c in self.spec.conjuncts})
 
-def pack(seq: np.ndarray, fields: list[np.ndarray]) -> bytes:
-    table = pa.table({"seq": seq, **{f"f{i}": f for i, f in enumerate(fields)}})
-    sink = io.BytesIO()
-    with pa.ipc.new_stream(sink, table.schema) as w:
-        w.write_table(table)
-    return sink.getvalue()
+    @property
+    def timed(self) -> bool:
+        return isinstance(self.window, TimeWindow)
 
+    @property
+    def delta(self) -> int:
+        return self.tiers.width(self.window) * (1_000_000 if self.timed else 1)
 
-def unpack(data: bytes) -> tuple[np.ndarray, list[np.ndarray]]:
-    table = pa.ipc.open_stream(data).read_all()
-    return table.column("seq").to_numpy(), [table.column(c).to_numpy(zero_copy_only=False) for c in table.column_names[1:]]
+    @property
+    def slide(self) -> int:
+        return self.window.slide * (1_000_000 if self.timed else 1)
 
+    def ways(self) -> list[tuple]:
+        at = {f: i for i, f in enumerate(self.fields)}
+        flip = self.spec.flip()
+        turns = [(0, 1, self.spec), (1, 0, flip)] if self.two_sides else [(0, 0, self.spec)] + [(0, 0, flip)] * (self.orientation == "both")
+        return [(p, s, [at[c.left] for c in x.conjuncts], [at[c.right] for c in x.conjuncts], tests_of(x)) for p, s, x in turns]
 
-def lane_processor(spec: JoinSpec, window: CountWindow, delta: int, lanes: int, left: list[int], right: list[int]):
-    """A stateful processor for one lane: blocks by number in map state, as Arrow bytes."""
-    tests = tests_of(spec)
+    def first_block(self, now):
+        """The first live block for a tuple that arrives at place `now` of the opposing stream (or at that time)."""
+        slides = self.window.length // self.window.slide
+        if self.tiers.evict == "slide":
+            lo = (now // self.slide - (slides - 1)) * self.slide
+        elif self.tiers.evict == "delta":
+            lo = (now // self.delta - (self.window.length // self.tiers.width(self.window) - 1)) * self.delta
+        else:
+            lo = now - self.window.length * (1_000_000 if self.timed else 1)
+        lo = lo if self.timed else np.maximum(lo, 0)
+        return lo // self.delta, (np.zeros_like(lo) if self.timed else lo)
+
+
+def lane_processor(plan: Plan, lanes: int):
+    """A stateful processor for one lane: intervals by side and number in map state, and how far the stream has come."""
 
     class Lane(StatefulProcessor):
         def init(self, handle: StatefulProcessorHandle) -> None:
-            self.blocks = handle.getMapState("blocks", StructType([StructField("block", LongType())]), StructType([StructField("data", BinaryType())]))
+            whole = lambda *names: StructType([StructField(n, LongType()) for n in names])
+            self.blocks = handle.getMapState("blocks", whole("side", "block"), StructType([StructField("data", BinaryType())]))
+            self.seen = handle.getValueState("seen", whole("last", "n0", "n1", "now"))
 
         def handleInputRows(self, key, rows, timer_values):
-            pdf = pd.concat(list(rows), ignore_index=True).sort_values("seq", kind="stable")
             lane = int(key[0])
-            seq = pdf["seq"].to_numpy()
-            values = [pdf[f"f{i}"].to_numpy(float) for i in range(len(pdf.columns) - 2)]
-            mine = (seq // delta) % lanes == lane
-            touched: dict[int, tuple[np.ndarray, list[np.ndarray]]] = {}
-            for b in np.unique(seq[mine] // delta).tolist():
-                own = mine & (seq // delta == b)
-                old = self.blocks.getValue((b,)) if self.blocks.containsKey((b,)) else None
-                s, f = seq[own], [v[own] for v in values]
-                if old is not None:
-                    s0, f0 = unpack(bytes(old[0]))
-                    fresh = ~np.isin(s, s0)  # a tuple that is delivered again is stored once
-                    s, f = np.concatenate([s0, s[fresh]]), [np.concatenate([x, y[fresh]]) for x, y in zip(f0, f)]
-                touched[b] = (s, f)
-                self.blocks.updateValue((b,), (pack(s, f),))
-            grain = window.slide
-            lo = np.maximum((seq // grain - (window.length // grain - 1)) * grain, 0)
-            n, total = np.zeros(len(seq), np.int64), np.zeros(len(seq), np.int64)
-            work = dict.fromkeys(COUNTERS, 0)
-            for (b,) in [tuple(k) for k in self.blocks.keys()]:
-                see = np.flatnonzero((lo < (b + 1) * delta) & (seq > b * delta))
-                if (b + 1) * delta <= lo.min():
-                    self.blocks.removeKey((b,))
-                    continue
-                if not len(see):
-                    continue
-                s, f = touched.get(b) or unpack(bytes(self.blocks.getValue((b,))[0]))
-                order = np.argsort(s, kind="stable")
-                block = Block(s[order], [(f[i][order], ~np.isnan(f[i][order])) for i in right])
-                head = lambda x: block.head(np.searchsorted(s[order], x))  # noqa: B023, E731
-                c, t = by_permutation(block, [values[i][see] for i in left], tests, head(lo[see]), head(seq[see]), work)
-                n[see] += c
-                total[see] += t
-            yield pd.DataFrame({"probe_id": seq, "lane": lane, "n": n, "s": total})
+            last, n0, n1, before = self.seen.get() if self.seen.exists() else (-1, 0, 0, None)
+            pdf = pd.concat(list(rows), ignore_index=True).drop_duplicates("seq").sort_values("seq", kind="stable")
+            pdf = pdf[pdf["seq"] > last]
+            if not len(pdf):
+                return
+            seq, side, t = (pdf[c].to_numpy(np.int64) for c in ("seq", "side", "t"))
+            values = [pdf[f"f{i}"].to_numpy(float) for i in range(len(plan.fields))]
+            one = side == 1
+            c1, c0 = n1 + np.cumsum(one) - one, n0 + np.cumsum(~one) - ~one
+            own, n = (np.where(one, c1, c0), np.where(one, c0, c1)) if plan.two_sides else (seq, seq)
+            total = [n0 + int((~one).sum()), n1 + int(one.sum())] if plan.two_sides else [int(seq[-1]) + 1] * 2
+            stored_at, now = (t, t) if plan.timed else (own, n)
+            block, ends = stored_at // plan.delta, [int(t[-1])] * 2 if plan.timed else total
+            held = {tuple(k): Interval.unpack(bytes(self.blocks.getValue(tuple(k))[0])) for k in self.blocks.keys()}
+            mine = block % lanes == lane
+            for s, b in sorted(set(zip(side[mine].tolist(), block[mine].tolist()))):
+                at = mine & (side == s) & (block == b)
+                none = Interval(np.zeros(0, np.int64), np.zeros(0, np.int64), [np.zeros(0)] * len(values))
+                held[s, b] = held.get((s, b), none).add((seq if plan.timed else own)[at], seq[at], [v[at] for v in values])
+                self.blocks.updateValue((s, b), (held[s, b].pack(),))
+            count, added = np.zeros(len(seq), np.int64), np.zeros(len(seq), np.int64)
+            b_lo, lo = plan.first_block(now)
+            hi = seq if plan.timed else n
+            for (s, b), interval in held.items():
+                if not interval.frozen and (b + 1) * plan.delta <= ends[s]:
+                    held[s, b] = interval = interval.freeze()
+                    self.blocks.updateValue((s, b), (interval.pack(),))
+                for p, stored, left, right, tests in plan.ways():
+                    if stored != s:
+                        continue
+                    see = np.flatnonzero((side == p) & (b_lo <= b) & (now // plan.delta >= b))
+                    if len(see):
+                        c, x = interval.answer([values[i][see] for i in left], right, tests, lo[see], hi[see], plan.tiers.method)
+                        count[see] += c
+                        added[see] += x
+            for s, b in held:
+                if b < plan.first_block(np.int64(ends[s]))[0]:
+                    self.blocks.removeKey((s, b))
+            start = np.where(one, n0, n1) if plan.two_sides else np.full(len(seq), last + 1)
+            start = np.full(len(seq), int(t[0]) if before is None else before) if plan.timed else start
+            self.seen.update((int(seq[-1]), total[0], total[1], int(t[-1])))
+            yield pd.DataFrame({"probe_id": seq, "lane": lane, "n": count, "s": added, "queued": now // plan.delta > start // plan.delta})
 
         def close(self) -> None:
             pass
@@ -91,44 +195,139 @@ def lane_processor(spec: JoinSpec, window: CountWindow, delta: int, lanes: int,
     return Lane()
 
 
-def two_tier_stream(stream: DataFrame, spec: JoinSpec, window: CountWindow, delta: int, lanes: int = 4) -> DataFrame:
-    """(probe_id, lane, n, s) of a self join of a stream with dense arrival numbers `seq`, by lane.
+def _rows(df: DataFrame, plan: Plan, side) -> DataFrame:
+    """seq, side (0 in a self join), t (microseconds of time windows) and the fields as doubles."""
+    sided = df.withColumn("side", side_column(side)).where("side is not null") if plan.two_sides else df.withColumn("side", F.lit(0))
+    t = F.unix_micros("ts") if plan.timed else F.lit(0)
+    return sided.select(F.col("seq").cast("long").alias("seq"), "side", t.cast("long").alias("t"), *[F.col(f).cast("double").alias(f"f{i}") for i, f in enumerate(plan.fields)])
+
+
+def two_tier_stream(stream: DataFrame, spec: JoinSpec, window, tiers: TierConfig | None = None, side=None, orientation: str = "new_left") -> DataFrame:
+    """(probe_id, lane, n, s, queued): matches of each tuple of a stream with dense arrival numbers `seq`, by lane.
 
     Needs the RocksDB state store; sum over lanes for each probe to get its answer.
     """
-    fields = sorted({c.left for c in spec.conjuncts} | {c.right for c in spec.conjuncts})
-    at = {f: i for i, f in enumerate(fields)}
-    rows = stream.select(F.explode(F.sequence(F.lit(0).cast("long"), F.lit(lanes - 1).cast("long"))).alias("lane"), "seq", *[F.col(f).cast("double").alias(f"f{i}") for f, i in at.items()])
-    processor = lane_processor(spec, window, delta, lanes, [at[c.left] for c in spec.conjuncts], [at[c.right] for c in spec.conjuncts])
-    return rows.groupBy("lane").transformWithStateInPandas(processor, OUT, "Append", "None")
+    tiers = tiers or TierConfig()
+    plan = Plan(spec, window, tiers, side is not None, orientation)
+    lane = F.explode(F.sequence(F.lit(0).cast("long"), F.lit(tiers.lanes - 1).cast("long"))).alias("lane")
+    return _rows(stream, plan, side).select(lane, "*").groupBy("lane").transformWithStateInPandas(lane_processor(plan, tiers.lanes), OUT, "Append", "None")
+
+
+STORED = "side int, block long, slide long, frozen boolean, data binary, batch_id long"
+
 
+def _gone(spark, path: str, dead) -> None:
+    """Deletes the folders of slides that dead(side, slide) names, and those left empty."""
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    fs = at.getFileSystem(spark._jsc.hadoopConfiguration())
+    below = lambda p: [x.getPath() for x in fs.listStatus(p) if x.isDirectory()]
+    number = lambda p: int(p.getName().split("=")[1])
+    for batch in below(at):
+        kept = 0
+        for side in below(batch):
+            for slide in below(side):
+                if dead(number(side), number(slide)):
+                    fs.delete(slide, True)
+                else:
+                    kept += 1
+        if not kept:
+            fs.delete(batch, True)
 
-def two_tier_batches(stream: DataFrame, spec: JoinSpec, window: CountWindow, tiers: TierConfig | None = None) -> DataFrame:
-    """Counts of a self join of a stream with dense arrival numbers, run batch by batch over files.
 
-    Each batch joins its own tuples with the stored ones that are still live for it: it probes
-    with the batch and reads from the store only slides from its first live place on.
+def two_tier_batches(stream: DataFrame, spec: JoinSpec, window, tiers: TierConfig | None = None, side=None, orientation: str = "new_left", root: str | None = None) -> DataFrame:
+    """(probe_id, n_matches, match_sum, queued) of every tuple, run batch by batch over files under root.
+
+    A batch packs its tuples into their intervals, freezes those that have ended, probes the live ones
+    with its own tuples alone, and then deletes the slides that no later tuple can reach.
     """
     tiers = tiers or TierConfig()
-    spark, root = stream.sparkSession, shared_folder(stream.sparkSession)
-    fields = sorted({c.left for c in spec.conjuncts} | {c.right for c in spec.conjuncts})
-    slide = window.slide
+    plan = Plan(spec, window, tiers, side is not None, orientation)
+    spark, root = stream.sparkSession, root or shared_folder(stream.sparkSession)
+    many, delta, slide = len(plan.fields), plan.delta, plan.slide
+    fields = [f"f{i}" for i in range(many)]
+    meta = "last long, n0 long, n1 long, now long, batch_id long"
+
+    def numbers(table: pa.Table, name: str) -> np.ndarray:
+        return table.column(name).to_numpy(zero_copy_only=False)
+
+    def packed(ends: list[int]):
+        def run(key, new: pa.Table, old: pa.Table) -> pa.Table:
+            s, b = (k.as_py() for k in key)
+            interval = Interval.unpack(old.column("data")[0].as_py()) if old.num_rows else Interval(np.zeros(0, np.int64), np.zeros(0, np.int64), [np.zeros(0)] * many)
+            if new.num_rows:
+                interval = interval.add(numbers(new, "place"), numbers(new, "seq"), [np.asarray(new.column(f).fill_null(np.nan).to_numpy(zero_copy_only=False), float) for f in fields])
+            if (b + 1) * delta <= ends[s]:
+                interval = interval.freeze()
+            return pa.table({"side": pa.array([s], pa.int32()), "block": [b], "slide": [b * delta // slide], "frozen": [interval.frozen], "data": pa.array([interval.pack()], pa.binary())})
+
+        return run
+
+    def probing(left: list[int], right: list[int], tests: list[tuple]):
+        def run(probes: pa.Table, stored: pa.Table) -> pa.Table:
+            if not probes.num_rows or not stored.num_rows:
+                return pa.table({"probe_id": pa.array([], pa.int64()), "n": pa.array([], pa.int64()), "s": pa.array([], pa.int64())})
+            values = [np.asarray(probes.column(f"f{i}").fill_null(np.nan).to_numpy(zero_copy_only=False), float) for i in left]
+            n, s = Interval.unpack(stored.column("data")[0].as_py()).answer(values, right, tests, numbers(probes, "lo"), numbers(probes, "hi"), tiers.method)
+            return pa.table({"probe_id": numbers(probes, "seq"), "n": n.astype(np.int64), "s": s.astype(np.int64)})
+
+        return run
+
+    def live_from(df: DataFrame, now) -> DataFrame:
+        """Adds b_lo and lo, as Plan.first_block."""
+        grain = {"slide": slide, "delta": delta}.get(tiers.evict)
+        length = window.length * (1_000_000 if plan.timed else 1)
+        lo = now - length if grain is None else (F.floor(now / grain) - (length // grain - 1)) * grain
+        lo = lo.cast("long") if plan.timed else F.greatest(lo, F.lit(0)).cast("long")
+        return df.withColumns({"b_lo": F.floor(lo / delta).cast("long"), "lo": F.lit(0).cast("long") if plan.timed else lo})
 
     def put(batch: DataFrame, batch_id: int) -> None:
-        rows = batch.select("seq", *fields).dropDuplicates(["seq"]).withColumns({"slide": F.floor(F.col("seq") / slide), "batch": F.lit(batch_id).cast("long")})
-        rows.write.mode("overwrite").parquet(f"{root}/tuples/batch_id={batch_id}")
-        span = spark.read.parquet(f"{root}/tuples/batch_id={batch_id}").agg(F.min("seq"), F.max("seq")).first()
-        if span[0] is None:
+        done = spark.read.schema(meta).parquet(f"{root}/seen").where(F.col("batch_id") < batch_id).orderBy(F.desc("batch_id")).first() if batch_id else None
+        last, n0, n1, before = (done.last, done.n0, done.n1, done.now) if done else (-1, 0, 0, None)
+        rows = _rows(batch, plan, side).dropDuplicates(["seq"]).where(F.col("seq") > last)
+        # Fields are named for the join by now; the sides were given as columns of the stream.
+        stamped = two_streams(rows, "side") if plan.two_sides else rows.withColumns({"own": F.col("seq"), "n": F.col("seq")})
+        if plan.two_sides:
+            mine = F.col("side") == 0
+            stamped = stamped.withColumns({"own": F.col("own") + F.when(mine, n0).otherwise(n1), "n": F.col("n") + F.when(mine, n1).otherwise(n0)})
+        stamped.write.mode("overwrite").parquet(f"{root}/arrived/batch_id={batch_id}")
+        tuples = spark.read.schema(stamped.schema).parquet(f"{root}/arrived/batch_id={batch_id}")
+        span = tuples.agg(F.max("seq").alias("last"), F.sum((F.col("side") == 0).cast("long")).alias("n0"), F.sum((F.col("side") == 1).cast("long")).alias("n1"), F.max("t").alias("now"), F.min_by("t", "seq").alias("begun")).first()
+        if span["last"] is None:
+            spark.createDataFrame([(last, n0, n1, before)], "last long, n0 long, n1 long, now long").write.mode("overwrite").parquet(f"{root}/seen/batch_id={batch_id}")
             return
-        lo = max(0, (span[0] // slide - (window.length // slide - 1)) * slide)
-        stored = spark.read.parquet(f"{root}/tuples").where((F.col("slide") >= lo // slide) & (F.col("batch_id") <= batch_id)).dropDuplicates(["seq"])
-        found = two_tier_join(stored.select("seq", *fields), spec, window, tiers)
-        found.where(F.col("probe_id").between(span[0], span[1])).write.mode("overwrite").parquet(f"{root}/results/batch_id={batch_id}")
+        total = [n0 + span.n0, n1 + span.n1] if plan.two_sides else [span["last"] + 1] * 2
+        now = max(span.now, before or span.now)
+        ends = [now, now] if plan.timed else total
+        at, come = (F.col("t"), F.col("t")) if plan.timed else (F.col("own"), F.col("n"))
+        place = F.col("seq") if plan.timed else F.col("own")
+        new = tuples.select("side", F.floor(at / delta).cast("long").alias("block"), place.alias("place"), "seq", *fields)
+        store = spark.read.schema(STORED).parquet(f"{root}/store") if batch_id and before is not None else spark.createDataFrame([], STORED)
+        latest = lambda df: df.groupBy("side", "block").agg(F.max_by(F.struct("frozen", "data"), "batch_id").alias("x")).select("side", "block", "x.*")
+        open_ = latest(store.where(F.col("batch_id") < batch_id)).where("not frozen")
+        built = new.groupBy("side", "block").cogroup(open_.groupBy("side", "block")).applyInArrow(packed(ends), "side int, block long, slide long, frozen boolean, data binary")
+        built.write.mode("overwrite").partitionBy("side", "slide").parquet(f"{root}/store/batch_id={batch_id}")
+        least = [int(plan.first_block(np.int64(x))[0]) * delta // slide for x in (ends if plan.timed else [n0, n1] if plan.two_sides else [last + 1] * 2)]
+        if plan.timed:  # the earliest tuple of the batch reaches furthest back
+            least = [int(plan.first_block(np.int64(min(span.begun, now)))[0]) * delta // slide] * 2
+        live = spark.read.schema(STORED).parquet(f"{root}/store").where(F.col("batch_id") <= batch_id).where(F.col("slide") >= F.when(F.col("side") == 0, least[0]).otherwise(least[1]))
+        blocks = latest(live)
+        found = None
+        for p, s, left, right, tests in plan.ways():
+            ranged = live_from(tuples.where(F.col("side") == p).withColumn("hi", F.col("seq") if plan.timed else F.col("n")), come)
+            visits = ranged.where(F.floor(come / delta) >= F.col("b_lo")).select(F.explode(F.sequence("b_lo", F.floor(come / delta).cast("long"))).alias("block"), "seq", "lo", "hi", *fields)
+            part = visits.groupBy("block").cogroup(blocks.where(F.col("side") == s).groupBy("block")).applyInArrow(probing(left, right, tests), "probe_id long, n long, s long")
+            found = part if found is None else found.unionByName(part)
+        counted = found.groupBy("probe_id").agg(F.sum("n").alias("n_matches"), F.sum("s").alias("match_sum"))
+        start = F.lit(before if before is not None else span.begun) if plan.timed else F.when(F.col("side") == 0, n1).otherwise(n0) if plan.two_sides else F.lit(last + 1)
+        every = tuples.select(F.col("seq").alias("probe_id"), (F.floor(come / delta) > F.floor(start / delta)).alias("queued"))
+        every.join(counted, "probe_id", "left").na.fill(0, ["n_matches", "match_sum"]).write.mode("overwrite").parquet(f"{root}/results/batch_id={batch_id}")
+        spark.createDataFrame([(span["last"], total[0], total[1], now)], "last long, n0 long, n1 long, now long").write.mode("overwrite").parquet(f"{root}/seen/batch_id={batch_id}")
+        first = [int(plan.first_block(np.int64(x))[0]) * delta // slide for x in ends]
+        _gone(spark, f"{root}/store", lambda s, x: x < first[s])
 
     query = stream.writeStream.foreachBatch(put).option("checkpointLocation", f"{root}/state").trigger(availableNow=True).start()
     query.awaitTermination()
-    # A tuple that is delivered again is answered again, in the same way.
-    return spark.read.parquet(f"{root}/results").select("probe_id", "n_matches", "match_sum").dropDuplicates(["probe_id"])
+    return spark.read.schema("probe_id long, queued boolean, n_matches long, match_sum long").parquet(f"{root}/results").select("probe_id", "n_matches", "match_sum", "queued")
 
 
 def native_lane_join(stream: DataFrame, spec: JoinSpec, side, seconds: int, lanes: int = 4, delay: str = "0 seconds") -> DataFrame:

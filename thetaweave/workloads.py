@@ -341,21 +341,40 @@ def synthetic_match_rate(spark, sf_dir):
 ROCKS = ("spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
 
 
-@query("stream_two_tier_state", W3_SQL)
-def stream_two_tier_state(spark, sf_dir):
-    """Lane state in the state store, replayed in three batches."""
+def with_lane_state(spark, sf_dir, files: int, **kw) -> DataFrame:
+    """Lane state in the state store, replayed in some batches, as counts."""
     before = spark.conf.get(ROCKS[0], None)
     spark.conf.set(*ROCKS)
     try:
-        rows = drain(stream.two_tier_stream(replay(events(spark, sf_dir), "seq", 3), Q3, W, DELTA, lanes=4))
+        rows = drain(stream.two_tier_stream(replay(events(spark, sf_dir), "seq", files), **kw))
     finally:
         spark.conf.unset(ROCKS[0]) if before is None else spark.conf.set(ROCKS[0], before)
     return rows.groupBy("probe_id").agg(F.sum("n").alias("n_matches"), F.sum("s").alias("match_sum"))
 
 
-@query("stream_two_tier_micro_batch", W3_SQL)
-def stream_two_tier_micro_batch(spark, sf_dir):
-    return stream.two_tier_batches(replay(events(spark, sf_dir), "seq", 3), Q3, W)
+def in_micro_batches(spark, sf_dir, files: int, **kw) -> DataFrame:
+    return stream.two_tier_batches(replay(events(spark, sf_dir), "seq", files), **kw).drop("queued")
+
+
+BAND_SQL = per_probe(self_sql(T_Q2, timely(WEEKLY)))
+TIMED_SQL = cross_sql(T_Q1, T_Q1R, timely(HOURLY), SIDE_ET)
+STREAMED = {
+    "": (W3_SQL, {"spec": Q3, "window": W}),
+    "_cross": (W1C_SQL, {"spec": Q1, "window": W, "side": PARITY}),
+    "_time": (BAND_SQL, {"spec": Q2, "window": WEEKLY, "tiers": TierConfig(delta=6 * HOUR)}),
+    "_cross_time": (TIMED_SQL, {"spec": Q1, "window": HOURLY, "side": VIEWS}),
+}
+for _kind, (_sql, _kw) in STREAMED.items():
+    query(f"stream_two_tier{_kind or '_state'}", _sql)(lambda spark, sf_dir, kw=_kw: with_lane_state(spark, sf_dir, 3, **kw))
+    query(f"stream_micro_batch{_kind}" if _kind else "stream_two_tier_micro_batch", _sql)(lambda spark, sf_dir, kw=_kw: in_micro_batches(spark, sf_dir, 3, **kw))
+
+
+@query("stream_merge_queue", f"WITH q AS (SELECT event_id AS seq, event_id // {DELTA} > (event_id // 2500 * 2500) // {DELTA} AS queued FROM events) SELECT queued, count(*) AS n FROM q GROUP BY 1")
+def stream_merge_queue(spark, sf_dir):
+    """How many tuples wait for a merge and then drain, in batches of 2,500."""
+    ev = events(spark, sf_dir)
+    files = -(-ev.count() // 2500)
+    return stream.two_tier_batches(replay(ev, "seq", files), Q3, W).groupBy("queued").agg(F.count("*").alias("n"))
 
 
 @query("stream_native_lane_join", f"WITH {EV} SELECT l.seq AS left_id, r.seq AS right_id FROM ev l JOIN ev r ON l.et = 'view' AND r.et = 'click' AND r.ts BETWEEN l.ts - INTERVAL 1 HOUR AND l.ts + INTERVAL 1 HOUR AND l.v < r.v AND l.k > r.k")
