@@ -5,24 +5,27 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from thetaweave.operators.router import block_of, live_range, two_streams
+from thetaweave.operators.router import block_of, live_range, position_among, two_streams
 from thetaweave.operators.two_tier import two_tier_join, visit
-from thetaweave.spec import JoinSpec, TierConfig
+from thetaweave.spec import CountWindow, JoinSpec, TierConfig
 
 BROADCAST_BYTES = 64 << 20
 ROW_BYTES = 64
 LEAST_ROWS = 1024  # of a block of broadcast probes
 
 # Index designs differ in the kernel alone; the plan around it is that of the two-tier join.
-INDEX_METHODS = {"btree_window": "btree", "hash_intersect": "hash", "packed_tree_bits": "packed_bits", "packed_tree_hash": "packed_hash", "chain_index": "chain", "partitioned_merge_tree": "merge_tree", "bit_array": "bits"}
+INDEX_METHODS = {"btree_window": "btree", "hash_intersect": "hash", "packed_tree_bits": "packed_bits", "packed_tree_hash": "packed_hash", "chain_index": "chain", "partitioned_merge_tree": "merge_tree", "bit_array": "bits", "permutation_bits": "permutation_bits", "permutation_offsets": "permutation_offsets"}
 
 
 def index_join(name: str, df: DataFrame, spec: JoinSpec, window, tiers: TierConfig | None = None, **kw) -> DataFrame:
     """A window join with the named index design.
 
-    The single tree has one block as long as the window; the others keep the merge interval.
+    The single tree is one index as long as a window of counts, of which a probe sees the live part; the
+    others keep the merge interval.
     """
     tiers = (tiers or TierConfig()).but(method=INDEX_METHODS[name])
+    if name == "btree_window" and isinstance(window, CountWindow):
+        tiers = tiers.but(delta="window")
     return two_tier_join(df, spec, window, tiers, **kw)
 
 
@@ -41,19 +44,33 @@ def ie_join(left: DataFrame, right: DataFrame, spec: JoinSpec, block_rows: int =
     path = shared_folder(right.sparkSession)
     ranged.write.parquet(path)
     stored = right.sparkSession.read.schema(ranged.schema).parquet(path)
-    zones = stored.groupBy("block").agg(F.min(first.right).alias("lo_v"), F.max(first.right).alias("hi_v"))
-    zone_list = zones.select(F.collect_list(F.struct("block", "lo_v", "hi_v")).alias("zones"))  # a row for each block of block_rows rows
-    p = F.col(first.left)
-    may = {"<": lambda z: z["hi_v"] > p, "<=": lambda z: z["hi_v"] >= p, ">": lambda z: z["lo_v"] < p, ">=": lambda z: z["lo_v"] <= p, "=": lambda z: (z["lo_v"] <= p) & (z["hi_v"] >= p), "!=": lambda z: F.lit(True)}
-    test = may[first.op] if hasattr(first, "op") else lambda z: (z["lo_v"] <= p + first.width) & (z["hi_v"] >= p - first.width)
-    zoned = left.join(F.broadcast(zone_list)).withColumn("zones", F.filter("zones", test))
-    probes = zoned.select("id", F.explode_outer("zones.block").alias("b_lo"), *[F.col(c.left).cast("double").alias(f"p{i}") for i, c in enumerate(spec.conjuncts)])
-    probes = probes.withColumns({"b_lo": F.coalesce("b_lo", F.lit(-1)).cast("long"), "lo": F.lit(0).cast("long"), "hi": F.lit(2**62)}).withColumn("b_cur", F.col("b_lo"))
+    # A range of values is a range of blocks: how many blocks lie wholly below a left value gives its ends.
+    zones = stored.where(F.col(first.right).isNotNull()).groupBy("block").agg(F.min(first.right).cast("double").alias("lo_v"), F.max(first.right).cast("double").alias("hi_v"))
+    tops, feet = zones.select(F.col("hi_v").alias("border")), zones.select(F.col("lo_v").alias("border"))
+    narrow = left.select("id", *[F.col(c.left).cast("double").alias(f"p{i}") for i, c in enumerate(spec.conjuncts)])
+    known = narrow.where(F.col("p0").isNotNull())
+    least, most = zones.agg(F.min("block"), F.max("block")).first()
+    least, most = (least, most) if least is not None else (0, -1)
+    first_, last_ = F.lit(least).cast("long"), F.lit(most).cast("long")
+    op = getattr(first, "op", "band")
+    if op == "!=":
+        zoned = known.withColumns({"b_lo": first_, "b_cur": last_})
+    elif op in ("<", "<="):  # blocks with a greater value
+        zoned = position_among(known, "p0", tops, upto=op == "<").withColumns({"b_lo": F.col("pos") + least, "b_cur": last_})
+    elif op in (">", ">="):
+        zoned = position_among(known, "p0", feet, upto=op == ">=").withColumns({"b_lo": first_, "b_cur": F.col("pos") - 1 + least})
+    else:
+        width = first.width * (1 + 1e-9) if op == "band" else 0.0  # wider by the rounding of a difference
+        low = position_among(known.withColumn("at", F.col("p0") - width), "at", tops, upto=False, name="below")
+        zoned = position_among(low.withColumn("at", F.col("p0") + width), "at", feet, upto=True).withColumns({"b_lo": F.col("below") + least, "b_cur": F.col("pos") - 1 + least})
+    hit = zoned.where("b_lo <= b_cur").select("id", F.explode(F.sequence("b_lo", "b_cur")).alias("b_lo"), *[f"p{i}" for i in range(len(spec.conjuncts))])
+    probes = hit.withColumns({"lo": F.lit(0).cast("long"), "hi": F.lit(2**62)}).withColumn("b_cur", F.col("b_lo"))
     builds = stored.select("block", F.col("id").alias("place"), "id", *[F.col(c.right).cast("double").alias(f"v{i}") for i, c in enumerate(spec.conjuncts)])
     found = visit(probes, builds, spec, method, output)
     if output != "counts":
         return found.drop("tier")
-    return found.groupBy("probe_id").agg(F.sum("n").alias("n_matches"), F.sum("s").alias("match_sum"))
+    counted = found.groupBy("probe_id").agg(F.sum("n").alias("n_matches"), F.sum("s").alias("match_sum"))
+    return left.select(F.col("id").alias("probe_id")).join(counted, "probe_id", "left").na.fill(0, ["n_matches", "match_sum"])
 
 
 def nested_loop_join(left: DataFrame, right: DataFrame, spec: JoinSpec) -> DataFrame:
@@ -69,54 +86,72 @@ def _counts(pairs: DataFrame, df: DataFrame) -> DataFrame:
     return df.select(F.col("seq").alias("probe_id")).join(counted, "probe_id", "left").na.fill(0, ["n_matches", "match_sum"])
 
 
-def split_join(df: DataFrame, spec: JoinSpec, window, lanes: int = 4) -> DataFrame:
+def _ways(df: DataFrame, spec: JoinSpec, side=None) -> list[tuple[DataFrame, DataFrame, JoinSpec]]:
+    """(probing, stored, spec) of a self join or of both directions of a join of two sides; rows have own, n."""
+    if side is None:
+        both = df.withColumns({"own": F.col("seq"), "n": F.col("seq")})
+        return [(both, both, spec)]
+    both = two_streams(df, side)
+    return [(both.where(F.col("side") == s), both.where(F.col("side") == 1 - s), x) for s, x in ((0, spec), (1, spec.flip()))]
+
+
+def _fields(spec: JoinSpec) -> list[str]:
+    return sorted({c.left for c in spec.conjuncts} | {c.right for c in spec.conjuncts})
+
+
+def _all_ways(df: DataFrame, spec: JoinSpec, side, pairs_of) -> DataFrame:
+    found = None
+    for probing, stored, s in _ways(df, spec, side):
+        pairs = pairs_of(probing, stored, s).where("r.own < l.n and r.own >= l.lo").where(s.holds("l", "r"))
+        part = pairs.select(F.col("l.seq").alias("probe_id"), F.col("r.seq").alias("match_id"))
+        found = part if found is None else found.unionByName(part)
+    return _counts(found, df if side is None else two_streams(df, side))
+
+
+def split_join(df: DataFrame, spec: JoinSpec, window, lanes: int = 4, side=None) -> DataFrame:
     """Stored tuples dealt round robin to lanes; a probe goes to all lanes, each of which runs nested loops over its share of the window."""
-    slide = window.slide
-    fields = sorted({c.left for c in spec.conjuncts} | {c.right for c in spec.conjuncts})
-    ranged = live_range(df, window, TierConfig(), "seq")
-    probes = ranged.select(F.explode(F.sequence(F.lit(0), F.lit(lanes - 1))).alias("lane"), "b_lo", "b_cur", F.struct("seq", "lo", *fields).alias("l")).select("lane", F.explode(F.sequence("b_lo", "b_cur")).alias("block"), "l")
-    stored = df.select((F.col("seq") % lanes).cast("int").alias("lane"), F.floor(F.col("seq") / slide).cast("long").alias("block"), F.struct("seq", *fields).alias("r"))
-    pairs = probes.join(stored, ["lane", "block"]).where(F.col("r.seq") < F.col("l.seq")).where(F.col("r.seq") >= F.col("l.lo")).where(spec.holds("l", "r"))
-    return _counts(pairs.select(F.col("l.seq").alias("probe_id"), F.col("r.seq").alias("match_id")), df)
 
+    def pairs_of(probing, stored, s):
+        ranged = live_range(probing, window, TierConfig(), "n")
+        lane = F.explode(F.sequence(F.lit(0), F.lit(lanes - 1))).alias("lane")
+        left = ranged.select(lane, "b_lo", "b_cur", F.struct("seq", "n", "lo", *_fields(s)).alias("l")).select("lane", F.explode(F.sequence("b_lo", "b_cur")).alias("block"), "l")
+        right = stored.select((F.col("own") % lanes).cast("int").alias("lane"), F.floor(F.col("own") / window.slide).cast("long").alias("block"), F.struct("seq", "own", *_fields(s)).alias("r"))
+        return left.join(right, ["lane", "block"])
 
-def broadcast_loop_join(df: DataFrame, spec: JoinSpec, window, lanes: int = 4, limit: int = BROADCAST_BYTES) -> DataFrame:
+    return _all_ways(df, spec, side, pairs_of)
+
+
+def broadcast_loop_join(df: DataFrame, spec: JoinSpec, window, lanes: int = 4, limit: int = BROADCAST_BYTES, side=None) -> DataFrame:
     """Probes are broadcast to all lanes and each runs nested loops over the tuples hashed to it.
 
     Probes above the size limit are broadcast in blocks of at most that size, dealt by number.
     """
     blocks = max(1, -(-df.count() // max(limit // ROW_BYTES, LEAST_ROWS)))
-    fields = sorted({c.left for c in spec.conjuncts} | {c.right for c in spec.conjuncts})
-    probes = live_range(df, window, TierConfig(), "seq").select(F.struct("seq", "lo", *fields).alias("l"))
-    stored = df.repartition(lanes, "seq").select(F.struct("seq", *fields).alias("r"))
-    live = (F.col("r.seq") < F.col("l.seq")) & (F.col("r.seq") >= F.col("l.lo"))
-    pairs = None
-    for b in range(blocks):
-        part = stored.join(F.broadcast(probes.where(F.col("l.seq") % blocks == b)), live & spec.holds("l", "r"))
-        pairs = part if pairs is None else pairs.unionByName(part)
-    return _counts(pairs.select(F.col("l.seq").alias("probe_id"), F.col("r.seq").alias("match_id")), df)
+
+    def pairs_of(probing, stored, s):
+        left = live_range(probing, window, TierConfig(), "n").select(F.struct("seq", "n", "lo", *_fields(s)).alias("l"))
+        right = stored.repartition(lanes, "seq").select(F.struct("seq", "own", *_fields(s)).alias("r"))
+        live = (F.col("r.own") < F.col("l.n")) & (F.col("r.own") >= F.col("l.lo"))
+        pairs = None
+        for b in range(blocks):
+            part = right.join(F.broadcast(left.where(F.col("l.seq") % blocks == b)), live & s.holds("l", "r"))
+            pairs = part if pairs is None else pairs.unionByName(part)
+        return pairs
+
+    return _all_ways(df, spec, side, pairs_of)
 
 
 def hash_window_join(df: DataFrame, spec: JoinSpec, window, side=None) -> DataFrame:
     """The engine's own equi-join on the equality conjuncts, the live test and the rest as residuals."""
-    tiers = TierConfig()
-    fields = sorted({c.left for c in spec.conjuncts} | {c.right for c in spec.conjuncts})
-    keys = spec.equalities
+    keys = [f"k{i}" for i in range(len(spec.equalities))]
     if not keys:
         raise ValueError("no equality conjunct")
-    out = None
-    if side is None:
-        ways = [(df.withColumns({"own": F.col("seq"), "n": F.col("seq")}), None, spec)]
-    else:
-        both = two_streams(df, side)
-        ways = [(both, 0, spec), (both, 1, spec.flip())]
-    for frame, probe_side, s in ways:
-        ranged = live_range(frame, window, tiers, "n")
-        mine, theirs = (ranged, frame) if probe_side is None else (ranged.where(F.col("side") == probe_side), frame.where(F.col("side") == 1 - probe_side))
+
+    def pairs_of(probing, stored, s):
         # The live slides are part of the key, so that a hot value meets its window and not the stream.
-        left = mine.select(*[F.col(c.left).alias(f"k{i}") for i, c in enumerate(s.equalities)], F.explode(F.sequence("b_lo", "b_cur")).alias("block"), F.struct("seq", "n", "lo", *fields).alias("l"))
-        right = theirs.select(*[F.col(c.right).alias(f"k{i}") for i, c in enumerate(s.equalities)], block_of(window, tiers, "own").alias("block"), F.struct("seq", "own", *fields).alias("r"))
-        pairs = left.join(right, [*[f"k{i}" for i in range(len(keys))], "block"]).where("r.own < l.n and r.own >= l.lo").where(s.holds("l", "r"))
-        part = pairs.select(F.col("l.seq").alias("probe_id"), F.col("r.seq").alias("match_id"))
-        out = part if out is None else out.unionByName(part)
-    return _counts(out, df if side is None else two_streams(df, side))
+        named = lambda part: [F.col(getattr(c, part)).alias(k) for c, k in zip(s.equalities, keys)]
+        left = live_range(probing, window, TierConfig(), "n").select(*named("left"), F.explode(F.sequence("b_lo", "b_cur")).alias("block"), F.struct("seq", "n", "lo", *_fields(s)).alias("l"))
+        right = stored.select(*named("right"), block_of(window, TierConfig(), "own").alias("block"), F.struct("seq", "own", *_fields(s)).alias("r"))
+        return left.join(right, [*keys, "block"])
+
+    return _all_ways(df, spec, side, pairs_of)

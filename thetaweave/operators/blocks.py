@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from thetaweave.functions.kernels import bracketed, offsets, permutation
+from thetaweave.functions.kernels import MutableRun, bracketed, offsets, permutation
 
 PARTS = ("perm_left", "perm_right", "offset_a", "offset_b")
 
@@ -116,3 +116,28 @@ def offset_search(left: DataFrame, right: DataFrame, delta: int, field: str, pla
         return pa.table({"probe_id": g[at], "below": bracketed(own, offsets(own, other), other, v[at]).astype(np.int64)})
 
     return probes.unionByName(stored).where("x is not null").groupBy("b").applyInArrow(search, "probe_id long, below long")
+
+
+def mutable_ranges(df: DataFrame, delta: int, field: str, op: str, place: str = "seq", step: int = 64) -> DataFrame:
+    """(probe_id, n, s): for every tuple, the earlier ones of its open interval whose field satisfies `its own op theirs`.
+
+    The interval's index takes insertions as sorted runs of doubling size; a tuple searches every run
+    that was there before it, and the few since the last insertion directly.
+    """
+    rows = df.where(F.col(field).isNotNull()).select(F.floor(F.col(place) / delta).cast("long").alias("block"), F.col(place).cast("long").alias("g"), F.col(field).cast("double").alias("x"))
+
+    def run(t: pa.Table) -> pa.Table:
+        t = t.sort_by("g")
+        g, x = t.column("g").to_numpy(), t.column("x").to_numpy()
+        index, n, s = MutableRun(), np.zeros(len(g), np.int64), np.zeros(len(g), np.int64)
+        for lo in range(0, len(g), step):
+            hi = min(lo + step, len(g))
+            last = MutableRun()
+            for j in range(lo, hi):
+                hit = np.concatenate([index.range(op, x[j]), last.range(op, x[j])])
+                n[j], s[j] = len(hit), int(hit.sum())
+                last.insert(x[j : j + 1], g[j : j + 1])
+            index.insert(x[lo:hi], g[lo:hi])
+        return pa.table({"probe_id": g, "n": n, "s": s})
+
+    return rows.groupBy("block").applyInArrow(run, "probe_id long, n long, s long")

@@ -92,10 +92,6 @@ def slide_report(counts: DataFrame, slide: int) -> DataFrame:
     return per.select("slide", "n", F.rank().over(W.orderBy(F.desc("n"))).cast("long").alias("rank"), F.sum("n").over(order.rowsBetween(W.unboundedPreceding, 0)).cast("long").alias("running"), (F.col("n") - F.lag("n").over(order)).alias("change"))
 
 
-def tier_union(a: DataFrame, b: DataFrame) -> DataFrame:
-    return a.unionByName(b)
-
-
 def answer_diff(a: DataFrame, b: DataFrame) -> DataFrame:
     """Rows of either answer that the other lacks, with multiplicity; empty if both are the same."""
     return a.exceptAll(b).withColumn("only_in", F.lit("first")).unionByName(b.exceptAll(a).withColumn("only_in", F.lit("second")))

@@ -112,8 +112,8 @@ def deal(df: DataFrame, n: int) -> DataFrame:
 
 
 def direct(df: DataFrame, place: str, lanes: int) -> DataFrame:
-    """A block goes to its own lane."""
-    return df.repartition(lanes, F.col(place) % lanes)
+    """A block goes to the lane of its number: the partition's number is the lane's."""
+    return df.repartitionById(lanes, (F.col(place) % lanes).cast("int"))
 
 
 def broadcast_to(df: DataFrame, lanes: int) -> DataFrame:
@@ -121,6 +121,33 @@ def broadcast_to(df: DataFrame, lanes: int) -> DataFrame:
     return df.withColumn("lane", F.explode(F.sequence(F.lit(0), F.lit(lanes - 1))))
 
 
+def placement(df: DataFrame, kind: str, lanes: int, place: str = "seq") -> DataFrame:
+    """(kind, n, spread): tuples after one of the four ways, and the number of partitions (or, dealt directly, of
+    lanes that are spread over several) that the tuples of one place reach at most."""
+    moved = {"hash": lambda: hash_to(df, place, lanes), "round_robin": lambda: deal(df, lanes), "direct": lambda: direct(df, place, lanes), "broadcast": lambda: broadcast_to(df, lanes)}[kind]()
+    spot = F.col("lane") if kind == "broadcast" else F.spark_partition_id()
+    key = F.col(place) % lanes if kind == "direct" else F.col(place)
+    seen = moved.select(key.alias("key"), spot.alias("spot")).groupBy("key").agg(F.count("*").alias("c"), F.countDistinct("spot").alias("d"))
+    return seen.agg(F.sum("c").alias("n"), F.max("d").alias("spread")).select(F.lit(kind).alias("kind"), "n", "spread")
+
+
+def position_among(df: DataFrame, value: str, borders: DataFrame, upto: bool = False, name: str = "pos") -> DataFrame:
+    """Adds the number of borders (a column `border`) under df's value (upto: not above it); NULL and NaN values drop out.
+
+    Both are dealt by ranges of the value once; each range counts its own borders, and the counts of the
+    ranges before come as a running sum of one row for each.
+    """
+    columns = df.columns
+    one = df.where(F.col(value).isNotNull() & ~F.isnan(F.col(value).cast("double"))).select(F.col(value).cast("double").alias("_v"), F.lit(1 if upto else 0).alias("_turn"), F.struct(*columns).alias("_row"))
+    two = borders.select(F.col("border").cast("double").alias("_v"), F.lit(0 if upto else 1).alias("_turn"), F.lit(None).cast(one.schema["_row"].dataType).alias("_row"))
+    parts = _ranged(one.unionByName(two), ["_v"])
+    ahead = W.orderBy("_part").rowsBetween(W.unboundedPreceding, -1)
+    base = parts.groupBy("_part").agg(F.count(F.when(F.col("_row").isNull(), 1)).alias("_n")).select(F.col("_part").alias("_p"), F.coalesce(F.sum("_n").over(ahead), F.lit(0)).alias("_base"))
+    inside = W.partitionBy("_part").orderBy("_v", "_turn").rowsBetween(W.unboundedPreceding, 0)
+    counted = parts.withColumn("_i", F.count(F.when(F.col("_row").isNull(), 1)).over(inside)).where("_row is not null")
+    return counted.join(base, F.col("_part") == F.col("_p")).select("_row.*", (F.col("_base") + F.col("_i")).cast("long").alias(name))
+
+
 def split_at_merge(df: DataFrame, delta: int, batch: str, place: str = "seq") -> DataFrame:
     """Adds piece and queued: a batch is cut where merge intervals end.
 

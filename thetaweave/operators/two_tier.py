@@ -34,16 +34,17 @@ def _numbers(table: pa.Table, name: str) -> tuple[np.ndarray, np.ndarray]:
     return np.asarray(col.fill_null(0.0).to_numpy(zero_copy_only=False), float), np.asarray(col.is_valid().to_numpy(zero_copy_only=False), bool)
 
 
-def visit(probes: DataFrame, builds: DataFrame, spec: JoinSpec, method: str, output: str, split: int = 1) -> DataFrame:
+def visit(probes: DataFrame, builds: DataFrame, spec: JoinSpec, method: str, output: str, split: int = 1, tasks: int = 0) -> DataFrame:
     """Matches of probes(id, b_lo, b_cur, lo, hi, p0..) in builds(block, place, id, v0..).
 
     split: parts of each block, numbered block * split + part; all parts of the last block are open.
     hi: places of the opposing stream that the probe may see (its arrival); lo: first live place.
-    output: 'counts' gives (probe_id, tier, n, s), 'pairs' (probe_id, match_id, tier), and
-    'work' the counters of each block.
+    output: 'counts' gives (probe_id, tier, n, s), 'pairs' (probe_id, match_id, tier), 'cells'
+    (probe_id, match_id, block, b_cur), and 'work' the counters of each block.
+    tasks: as in TierConfig.
     """
     k, tests = len(spec.conjuncts), tests_of(spec)
-    schema = {"counts": "probe_id long, tier string, n long, s long", "pairs": "probe_id long, match_id long, tier string", "work": "block long, probes long, stored long, " + ", ".join(f"{c} long" for c in COUNTERS)}[output]
+    schema = {"counts": "probe_id long, tier string, n long, s long", "pairs": "probe_id long, match_id long, tier string", "cells": "probe_id long, match_id long, block long, b_cur long", "work": "block long, probes long, stored long, " + ", ".join(f"{c} long" for c in COUNTERS)}[output]
     visits = probes.where("b_lo <= b_cur").withColumn("block", F.explode(F.sequence("b_lo", "b_cur"))).drop("b_lo").select("block", F.col("id").alias("pid"), "b_cur", "lo", "hi", *[f"p{i}" for i in range(k)])
     stored = builds.select(F.col("block").alias("own_block"), F.col("place").alias("place"), F.col("id").alias("sid"), *[F.col(f"v{i}").alias(f"v{i}") for i in range(k)])
 
@@ -73,9 +74,10 @@ def visit(probes: DataFrame, builds: DataFrame, spec: JoinSpec, method: str, out
             seen = _column(part, "hi") if "hi" in part.column_names else pid
             hi = np.where(known, block.head(np.searchsorted(place, seen)), 0)
             values = [x[0] for x in ps]
-            if output == "pairs":
+            if output in ("pairs", "cells"):
                 owner, tup = pairs_of(block, values, tests, lo, hi, work)
-                out.append(pa.table({"probe_id": pid[owner], "match_id": block.ids[tup], "tier": pa.array(tier[owner], pa.string())}))
+                extra = {"tier": pa.array(tier[owner], pa.string())} if output == "pairs" else {"block": np.full(len(owner), at), "b_cur": _column(part, "b_cur")[owner]}
+                out.append(pa.table({"probe_id": pid[owner], "match_id": block.ids[tup]} | extra))
             else:
                 n, s = METHODS[method](block, values, tests, lo, hi, work)
                 if output == "counts":
@@ -86,6 +88,9 @@ def visit(probes: DataFrame, builds: DataFrame, spec: JoinSpec, method: str, out
         empty = pa.table({c: pa.array([], pa.string() if c == "tier" else pa.int64()) for c in names})
         return pa.concat_tables(out) if out else empty
 
+    if tasks:
+        n = tasks if tasks > 0 else (stored.agg(F.countDistinct("own_block")).first()[0] or 1)
+        visits, stored = visits.repartition(n, "block"), stored.repartition(n, "own_block")
     return visits.groupBy("block").cogroup(stored.groupBy("own_block")).applyInArrow(run, schema)
 
 
@@ -104,6 +109,7 @@ def _pieces(df: DataFrame, spec: JoinSpec, window, tiers: TierConfig, place: str
 def directions(df: DataFrame, spec: JoinSpec, window, tiers: TierConfig, side=None, orientation: str = "new_left") -> list[tuple[DataFrame, DataFrame, JoinSpec]]:
     """(probes, builds, spec) of each direction of a self join or of a join of two sides.
 
+    window: one for both sides, or a pair of the left and the right stream's; a tuple sees the other stream's.
     df has seq, a dense arrival number, and the fields.  For a self join the tuple probes
     before it is stored, so it never meets itself.
     """
@@ -115,9 +121,11 @@ def directions(df: DataFrame, spec: JoinSpec, window, tiers: TierConfig, side=No
         return out
     both = two_streams(df.withColumn("id", F.col("seq")), side)
     out = []
+    windows = window if isinstance(window, tuple) else (window, window)
     for probe_side, s in ((0, spec), (1, spec.flip())):
-        probes = _pieces(both.where(F.col("side") == probe_side), s, window, tiers, "own", "n")[0]
-        builds = _pieces(both.where(F.col("side") == 1 - probe_side), s, window, tiers, "own", "n")[1]
+        seen = windows[1 - probe_side]
+        probes = _pieces(both.where(F.col("side") == probe_side), s, seen, tiers, "own", "n")[0]
+        builds = _pieces(both.where(F.col("side") == 1 - probe_side), s, seen, tiers, "own", "n")[1]
         out.append((probes, builds, s))
     return out
 
@@ -133,7 +141,7 @@ def two_tier_join(df: DataFrame, spec: JoinSpec, window, tiers: TierConfig | Non
     raw = "counts" if output in ("counts", "tiers") else output
     found = None
     for probes, builds, s in directions(df, spec, window, tiers, side, orientation):
-        part = visit(probes, builds, s, tiers.method, raw, tiers.split)
+        part = visit(probes, builds, s, tiers.method, raw, tiers.split, tiers.tasks)
         found = part if found is None else found.unionByName(part)
     if raw != "counts":
         return found
@@ -141,12 +149,21 @@ def two_tier_join(df: DataFrame, spec: JoinSpec, window, tiers: TierConfig | Non
     return found.groupBy(*by).agg(F.sum("n").alias("n_matches"), F.sum("s").alias("match_sum"))
 
 
-def per_window(df: DataFrame, spec: JoinSpec, window: TimeWindow, side, left: str = "R", right: str = "S") -> DataFrame:
-    """Every window instance reports all its pairs: hopping windows, an equality on the instance and the conjuncts."""
-    hop = F.window("ts", f"{window.length} seconds", f"{window.slide} seconds").start.alias("w")
-    sided = df.withColumn("side", side_column(side))
-    a, b = sided.where("side = 0").select(hop, F.struct("*").alias("l")), sided.where("side = 1").select(hop, F.struct("*").alias("r"))
-    return a.join(b, "w").where(spec.holds("l", "r")).select(F.col("w").alias("window_start"), F.col("l.seq").alias("left_id"), F.col("r.seq").alias("right_id"))
+def per_window(df: DataFrame, spec: JoinSpec, window: TimeWindow, side, tasks: int = 0) -> DataFrame:
+    """(window_start, left_id, right_id): every window instance reports all its pairs.
+
+    Pairs are found once, slide against slide; two tuples share the instances that begin after neither of
+    their slides and end before neither.
+    """
+    slides, grain = window.length // window.slide, window.slide * 1_000_000
+    sided = df.withColumns({"side": side_column(side), "slide": F.floor(F.unix_micros("ts") / grain).cast("long")})
+    a, b = sided.where("side = 0"), sided.where("side = 1")
+    probes = a.select(F.col("seq").alias("id"), (F.col("slide") - (slides - 1)).alias("b_lo"), (F.col("slide") + (slides - 1)).alias("b_cur"), F.lit(0).cast("long").alias("lo"), F.lit(2**62).alias("hi"), *[F.col(c.left).cast("double").alias(f"p{i}") for i, c in enumerate(spec.conjuncts)])
+    builds = b.select(F.col("slide").alias("block"), F.col("seq").alias("place"), F.col("seq").alias("id"), *[F.col(c.right).cast("double").alias(f"v{i}") for i, c in enumerate(spec.conjuncts)])
+    cells = visit(probes, builds, spec, "pairs", "cells", tasks=tasks).withColumn("own", F.col("b_cur") - (slides - 1))
+    first, last = F.greatest("own", "block") - (slides - 1), F.least("own", "block")
+    start = F.explode(F.sequence(first, last))
+    return cells.select(start.alias("w"), "probe_id", "match_id").select(F.timestamp_micros(F.col("w") * grain).alias("window_start"), F.col("probe_id").alias("left_id"), F.col("match_id").alias("right_id"))
 
 
 def grid_block_join(df: DataFrame, spec: JoinSpec, window, tiers: TierConfig, output: str = "counts") -> DataFrame:

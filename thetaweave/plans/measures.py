@@ -26,27 +26,41 @@ def timed(action) -> tuple[float, object]:
     return time.perf_counter() - began, out
 
 
-def latency_model(df: DataFrame, lanes: int, per_second: int, service_us: int, place: str = "seq") -> DataFrame:
+RANGE = 1 << 18
+
+
+def latency_model(df: DataFrame, lanes: int, per_second: int, service_us: int, place: str = "seq", span: int = RANGE) -> DataFrame:
     """(probe_id, lane, latency_us) of a queue for each lane with one server and a fixed service time.
 
     A tuple is done at the greatest, over it and those before it on its lane, of arrival plus the
-    service of all from there on: a running maximum and a row number.
+    service of all from there on: a running maximum and a row number.  Windows run inside ranges of
+    `span` tuples; each range hands its count and its maximum on.
     """
-    lane = (F.col(place) % lanes).alias("lane")
+    lane = (F.col(place) % lanes).cast("long").alias("lane")
     arrive = F.floor(F.col(place) * 1_000_000 / per_second).cast("long").alias("arrive")
-    order = W.partitionBy("lane").orderBy("probe_id")
-    queued = df.select(F.col(place).alias("probe_id"), lane, arrive).withColumn("i", F.row_number().over(order).cast("long"))
-    free = F.max(F.col("arrive") - (F.col("i") - 1) * service_us).over(order.rowsBetween(W.unboundedPreceding, 0))
-    return queued.select("probe_id", F.col("lane").cast("long").alias("lane"), (free + F.col("i") * service_us - F.col("arrive")).cast("long").alias("latency_us"))
+    rows = df.select(F.col(place).alias("probe_id"), lane, arrive, F.floor(F.col(place) / span).alias("part"))
+    inside = W.partitionBy("lane", "part").orderBy("probe_id")
+    local = rows.withColumn("i", F.row_number().over(inside).cast("long"))
+    free = F.col("arrive") - (F.col("i") - 1) * service_us
+    ahead = W.partitionBy("lane").orderBy("part").rowsBetween(W.unboundedPreceding, -1)
+    parts = local.groupBy("lane", "part").agg(F.count("*").alias("many"), F.max(free).alias("top"))
+    parts = parts.withColumn("base", F.coalesce(F.sum("many").over(ahead), F.lit(0))).withColumn("held", F.max(F.col("top") - F.col("base") * service_us).over(ahead))
+    known = local.withColumn("free", F.max(free).over(inside.rowsBetween(W.unboundedPreceding, 0))).join(parts.select("lane", "part", "base", "held"), ["lane", "part"])
+    done = F.greatest(F.col("free") - F.col("base") * service_us, "held") + (F.col("base") + F.col("i")) * service_us
+    return known.select("probe_id", "lane", (done - F.col("arrive")).cast("long").alias("latency_us"))
 
 
 def latency_cdf(df: DataFrame, steps: tuple[int, ...] = (50, 75, 95, 100)) -> DataFrame:
     """(pct, latency_us): the smallest latency that so many per cent of the rows don't pass."""
-    counts = df.groupBy("latency_us").agg(F.count("*").alias("c"))
-    n = F.sum("c").over(W.partitionBy())
-    seen = counts.select("latency_us", (F.sum("c").over(W.orderBy("latency_us")) * 100).alias("seen"), n.alias("n"))
+    counts = df.groupBy("latency_us").agg(F.count("*").alias("c"))  # one row for each latency
+    n = counts.agg(F.sum("c")).first()[0] or 0
     marks = F.explode(F.array(*[F.lit(s) for s in steps])).alias("pct")
-    return seen.select("latency_us", "seen", "n", marks).where(F.col("seen") >= F.col("pct") * F.col("n")).groupBy(F.col("pct").cast("long").alias("pct")).agg(F.min("latency_us").alias("latency_us"))
+    bands = counts.withColumn("part", F.floor(F.col("latency_us") / 4096))
+    ahead = W.orderBy("part").rowsBetween(W.unboundedPreceding, -1)
+    base = bands.groupBy("part").agg(F.sum("c").alias("t")).select("part", F.coalesce(F.sum("t").over(ahead), F.lit(0)).alias("base"))
+    inside = F.sum("c").over(W.partitionBy("part").orderBy("latency_us"))
+    seen = bands.withColumn("own", inside).join(base, "part").select("latency_us", ((F.col("own") + F.col("base")) * 100).alias("seen"))
+    return seen.select("latency_us", "seen", marks).where(F.col("seen") >= F.col("pct") * n).groupBy(F.col("pct").cast("long").alias("pct")).agg(F.min("latency_us").alias("latency_us"))
 
 
 def match_rate(counts: DataFrame, slide: int) -> DataFrame:

@@ -41,3 +41,19 @@ def false_positives(df: DataFrame, spec: JoinSpec, window: CountWindow, policy:
     stored = df.select(F.floor(F.col(place) / delta).alias("block"), F.struct(F.col(place).alias("g"), *fields).alias("r"))
     hits = visits.join(stored, "block").where("r.g >= l.from and r.g < l.to").where(spec.holds("l", "r"))
     return hits.groupBy(F.col("l.g").alias("probe_id")).agg(F.count("*").alias("n_false"))
+
+
+def lag_sweep(df: DataFrame, slides: tuple[int, ...], rates: tuple[int, ...], delay_us: int, sync_every: int, lanes: int, place: str = "seq") -> DataFrame:
+    """(slide, per_second, policy, lag_sum): the lag of lanes other than the first, by slide and rate of arrival.
+
+    A message takes delay_us, in which the stream goes on by rate * delay tuples.
+    """
+    out = None
+    for slide in slides:
+        for rate in rates:
+            lag = rate * delay_us // 1_000_000
+            for policy in (StatePolicy("round_robin", lag=lag), StatePolicy("cache", lag=lag, sync_every=sync_every)):
+                part = state_lag(df, policy, slide, lanes, place).where("lane > 0").agg(F.sum("lag_sum").alias("lag_sum"))
+                part = part.select(F.lit(slide).cast("long").alias("slide"), F.lit(rate).cast("long").alias("per_second"), F.lit(policy.kind).alias("policy"), "lag_sum")
+                out = part if out is None else out.unionByName(part)
+    return out

@@ -7,7 +7,6 @@ import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 FORMATS = ("parquet", "orc", "json", "csv", "text")
@@ -118,8 +117,3 @@ def synthetic(spark: SparkSession, n: int, overlap: float = 1.0) -> DataFrame:
     shift = int((1 - overlap) * m)
     base = spark.range(n).select(F.col("id").alias("seq"), (F.col("id") % 2).cast("int").alias("side"), ((F.col("id") * a + c) % m).alias("x"), ((F.col("id") * b + e) % q).alias("y"))
     return base.select("seq", "side", (F.col("x") + F.when(F.col("side") == 0, F.lit(shift)).otherwise(F.lit(0))).cast("double").alias("x"), F.col("y").cast("double").alias("y"))
-
-
-def running_rank(df: DataFrame, order: list[str], name: str = "seq") -> DataFrame:
-    """Dense arrival numbers by one window; only for tables known to be small."""
-    return df.withColumn(name, F.row_number().over(W.orderBy(*order)).cast("long") - 1)

@@ -115,9 +115,11 @@ class StatePolicy:
 
 @dataclass(frozen=True)
 class TierConfig:
-    """delta: 'slide', 'divided' (slide / lanes) or a number of tuples (seconds for time windows).
+    """delta: 'slide', 'divided' (slide / lanes), a number of tuples (seconds for time windows), or 'window' (one index
+    as long as a window of counts, of which a probe sees a part).
 
     split: parts that each block is dealt to in turn; time slices that are crowded need it.
+    tasks: tasks that the blocks are dealt to; 0 lets Spark choose, -1 gives each block one of its own.
     """
 
     delta: int | str = "slide"
@@ -125,10 +127,17 @@ class TierConfig:
     method: str = "permutation"
     evict: str = "slide"  # 'slide', 'delta' or 'exact'
     split: int = 1
+    tasks: int = 0
 
     def width(self, window) -> int:
-        """The merge interval; it must divide the slide."""
+        """The merge interval; it must divide the slide, unless it is the window itself."""
+        if self.delta == "window":
+            if isinstance(window, TimeWindow):
+                raise ValueError("an index as long as the window needs a window of counts")
+            return window.length
         delta = window.slide if self.delta == "slide" else window.slide // self.lanes if self.delta == "divided" else int(self.delta)
+        if self.evict == "exact" and isinstance(window, CountWindow) and 0 < delta <= window.length:
+            return delta  # whole blocks never expire, so none need end where a slide does
         if delta <= 0 or window.slide % delta:
             raise ValueError(f"merge interval {delta} doesn't divide the slide {window.slide}")
         return delta

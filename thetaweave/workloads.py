@@ -9,9 +9,9 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from thetaweave.functions.helpers import in_band, pair_table, range_count, slide_of
+from thetaweave.functions.helpers import date_parts, in_band, json_field, pair_table, range_count, rank_map, slide_of
 from thetaweave.operators import baselines, bitmaps, blocks, relational
-from thetaweave.operators.router import assign_arrival, fan_out, live_range, split_at_merge
+from thetaweave.operators.router import assign_arrival, fan_out, live_range, placement, split_at_merge
 from thetaweave.operators.two_tier import grid_block_join, per_window, two_tier_join
 from thetaweave.plans import measures, planner, state
 from thetaweave.sources.tables import drain, events, items, orders, replay, scan, synthetic
@@ -155,12 +155,59 @@ def _total_sql(inner: str, **names) -> str:
 SIZES = (600, 700, 800, 900, 1000)
 register("window_sweep", lambda ev: _union([_total(two_tier_join(ev, Q3, CountWindow(n, n // 10)), length=n) for n in SIZES]), " UNION ALL ".join(_total_sql(per_probe(self_sql(T_Q3, live(n, n // 10))), length=n) for n in SIZES))
 register("merge_interval_sweep", lambda ev: _union([_total(two_tier_join(ev, Q3, W, TierConfig(delta=d)), delta=d) for d in (20, 25, 50, 100)]), " UNION ALL ".join(_total_sql(W3_SQL, delta=d) for d in (20, 25, 50, 100)))
-HOURS = (1, 2, 4, 6)
+HOURS = (1, 2, 3, 4, 6)
 register("band_delta_sweep", lambda ev: _union([_total(two_tier_join(ev, Q2, WEEKLY, TierConfig(delta=h * HOUR)), hours=h) for h in HOURS]), " UNION ALL ".join(_total_sql(per_probe(self_sql(T_Q2, timely(WEEKLY))), hours=h) for h in HOURS))
 register("tier_share_sweep", lambda ev: _union([two_tier_join(ev, Q3, CountWindow(1000, s), output="tiers").groupBy("tier").agg(F.sum("n_matches").alias("n_matches")).withColumn("slide", F.lit(s).cast("long")) for s in (100, 200, 500)]),
          " UNION ALL ".join(f"SELECT tier, CAST(count(*) AS BIGINT) AS n_matches, CAST({s} AS BIGINT) AS slide FROM (WITH {EV} SELECT CASE WHEN p.seq // {s} = b.seq // {s} THEN 'mutable' ELSE 'immutable' END AS tier FROM ev p JOIN ev b ON {live(1000, s)} AND {T_Q3}) t{s} GROUP BY tier" for s in (100, 200, 500)))
 register("lane_sweep", lambda ev: _union([_total(two_tier_join(ev, Q3, W, TierConfig(delta="divided", lanes=n)), lanes=n) for n in (1, 5, 10, 20)]), " UNION ALL ".join(_total_sql(W3_SQL, lanes=n) for n in (1, 5, 10, 20)))
 
+register("two_tier_permutation_bits", lambda ev: baselines.index_join("permutation_bits", ev, Q3, W), W3_SQL)
+register("two_tier_offset", lambda ev: baselines.index_join("permutation_offsets", ev, Q3, W), W3_SQL)
+register("two_tier_permutation_bits_cross", lambda ev: baselines.index_join("permutation_bits", ev, Q1, W, side=PARITY), W1C_SQL)
+register("two_tier_block_tasks", lambda ev: two_tier_join(ev, Q3, W, TierConfig(tasks=-1)), W3_SQL)
+
+# Each stream has a window of its own: the left one 1,000 tuples by 100, the right one 600 by 60.
+UNLIKE = (W, CountWindow(600, 60))
+UNLIKE_PAIRS = (
+    f"SELECT p.seq AS p, b.seq AS m FROM two p JOIN two b ON p.sd = 0 AND b.sd = 1 AND {COUNTED.format(s=60, l=600)} AND {T_Q1} "
+    f"UNION ALL SELECT p.seq AS p, b.seq AS m FROM two p JOIN two b ON p.sd = 1 AND b.sd = 0 AND {COUNTED.format(s=100, l=1000)} AND {T_Q1R}"
+)
+register("two_tier_cross_windows", lambda ev: two_tier_join(ev, Q1, UNLIKE, side=PARITY), per_probe(UNLIKE_PAIRS, "SELECT seq FROM two", f"{EV}, {sided('u % 2')}"))
+
+# Cross joins from 1,000 to 5,000 tuples, the slide whole or divided over ten lanes.
+CROSS_SIZES = (1000, 2000, 3000, 4000, 5000)
+
+
+def cross_totals(ev: DataFrame, tiers: TierConfig | None = None, method=two_tier_join, sizes=CROSS_SIZES) -> DataFrame:
+    args = {"tiers": tiers} if tiers else {}
+    return _union([_total(method(ev, Q1, CountWindow(n, n // 10), side=PARITY, **args), length=n) for n in sizes])
+
+
+def cross_totals_sql(sizes=CROSS_SIZES) -> str:
+    return " UNION ALL ".join(_total_sql(cross_sql(T_Q1, T_Q1R, COUNTED.format(s=n // 10, l=n), "u % 2"), length=n) for n in sizes)
+
+
+register("cross_window_sweep", lambda ev: cross_totals(ev), cross_totals_sql())
+register("cross_window_sweep_divided", lambda ev: cross_totals(ev, TierConfig(delta="divided", lanes=10)), cross_totals_sql())
+register("two_tier_cross_count_whole", lambda ev: two_tier_join(ev, Q1, CountWindow(3000, 300), side=PARITY), cross_sql(T_Q1, T_Q1R, COUNTED.format(s=300, l=3000), "u % 2"))
+register("two_tier_equal_large", lambda ev: two_tier_join(ev, JoinSpec.parse("k = k"), CountWindow(2000, 200), side=PARITY), cross_sql("p.k = b.k", "p.k = b.k", COUNTED.format(s=200, l=2000), "u % 2"))
+
+# Shares of the open interval in a window of 1,000 tuples: 10 to 50 per cent.
+SHARES = (100, 200, 300, 400, 500)
+
+
+def share_sql(d: int) -> str:
+    pairs = f"WITH {EV} SELECT CASE WHEN p.seq // {d} = b.seq // {d} THEN 'mutable' ELSE 'immutable' END AS tier FROM ev p JOIN ev b ON b.seq < p.seq AND b.seq >= p.seq - 1000 AND {T_Q3}"
+    return f"SELECT tier, CAST(count(*) AS BIGINT) AS n_matches, CAST({d} AS BIGINT) AS delta FROM ({pairs}) t{d} GROUP BY tier"
+
+
+def share_of(ev: DataFrame, d: int) -> DataFrame:
+    tiers = two_tier_join(ev, Q3, CountWindow(1000, 100), TierConfig(delta=d, evict="exact"), output="tiers")
+    return tiers.groupBy("tier").agg(F.sum("n_matches").alias("n_matches")).withColumn("delta", F.lit(d).cast("long"))
+
+
+register("tier_share_sweep_exact", lambda ev: _union([share_of(ev, d) for d in SHARES]), " UNION ALL ".join(map(share_sql, SHARES)))
+
 # ---- baselines ---------------------------------------------------------------------------
 
 for _name in ("btree_window", "hash_intersect", "packed_tree_bits", "packed_tree_hash", "chain_index", "partitioned_merge_tree"):
@@ -169,10 +216,34 @@ register("chain_index_cross", lambda ev: baselines.index_join("chain_index", ev,
 register("packed_tree_band", lambda ev: baselines.index_join("packed_tree_bits", ev, Q2, WEEKLY), per_probe(self_sql(T_Q2, timely(WEEKLY))))
 register("split_join", lambda ev: baselines.split_join(ev, Q3, W), W3_SQL)
 register("broadcast_loop_join", lambda ev: baselines.broadcast_loop_join(ev, Q3, W), W3_SQL)
+register("split_join_cross", lambda ev: baselines.split_join(ev, Q1, W, side=PARITY), W1C_SQL)
+register("broadcast_loop_join_cross", lambda ev: baselines.broadcast_loop_join(ev, Q1, W, side=PARITY), W1C_SQL)
 register("hash_window_join", lambda ev: baselines.hash_window_join(ev, JoinSpec.parse("k = k"), W, side=PARITY), W5_SQL)
 register("hash_window_join_large", lambda ev: baselines.hash_window_join(ev, JoinSpec.parse("k = k"), CountWindow(2000, 200), side=PARITY), cross_sql("p.k = b.k", "p.k = b.k", COUNTED.format(s=200, l=2000), "u % 2"))
 register("planned_join", lambda ev: planner.run(ev, Q3K, W, 10_000), per_probe(self_sql(T_Q3K, live(1000, 100))))
 
+register("planned_join_short", lambda ev: planner.run(ev, Q3, CountWindow(60, 20), 10_000), per_probe(self_sql(T_Q3, live(60, 20))))
+register("planned_join_long", lambda ev: planner.run(ev, Q3, CountWindow(5000, 500), 10_000), per_probe(self_sql(T_Q3, live(5000, 500))))
+
+# The sizes at which the chain and the other designs are compared, self and cross.
+CHAIN_SIZES = (500, 600, 700, 800, 900, 1000)
+
+
+def self_totals(ev: DataFrame, name: str, sizes) -> DataFrame:
+    return _union([_total(baselines.index_join(name, ev, Q3, CountWindow(n, n // 10)), length=n) for n in sizes])
+
+
+def self_totals_sql(sizes) -> str:
+    return " UNION ALL ".join(_total_sql(per_probe(self_sql(T_Q3, live(n, n // 10))), length=n) for n in sizes)
+
+
+for _name in ("chain_index", "packed_tree_bits", "hash_intersect", "bit_array"):
+    register(f"{_name}_sweep", lambda ev, n=_name: self_totals(ev, n, CHAIN_SIZES), self_totals_sql(CHAIN_SIZES))
+register("chain_index_cross_sweep", lambda ev: cross_totals(ev, method=lambda *a, **k: baselines.index_join("chain_index", *a, **k)), cross_totals_sql())
+register("packed_tree_cross_sweep", lambda ev: cross_totals(ev, method=lambda *a, **k: baselines.index_join("packed_tree_bits", *a, **k), sizes=(1000, 2000)), cross_totals_sql((1000, 2000)))
+register("split_join_sweep", lambda ev: _union([_total(baselines.split_join(ev, Q3, CountWindow(n, n // 10)), length=n) for n in (500, 1000)]), self_totals_sql((500, 1000)))
+register("broadcast_loop_sweep", lambda ev: _union([_total(baselines.broadcast_loop_join(ev, Q3, CountWindow(n, n // 10)), length=n) for n in (500, 1000)]), self_totals_sql((500, 1000)))
+
 BATCH_SQL = "WITH r AS (SELECT p_partkey AS id, CAST(p_retailprice AS DOUBLE) AS price, CAST(p_size AS DOUBLE) AS size FROM part), j AS (SELECT a.id AS p, b.id AS m FROM r a JOIN r b ON a.price < b.price AND a.size > b.size) SELECT r.id AS probe_id, CAST(count(m) AS BIGINT) AS n_matches, CAST(coalesce(sum(m), 0) AS BIGINT) AS match_sum FROM r LEFT JOIN j ON j.p = r.id GROUP BY 1"
 BATCH = JoinSpec.parse("price < price AND size > size")
 
@@ -193,6 +264,18 @@ def ie_join_packed_tree(spark, sf_dir):
     return baselines.ie_join(p, p, BATCH, method="packed_bits")
 
 
+@query("ie_join_permutation_bits", BATCH_SQL)
+def ie_join_permutation_bits(spark, sf_dir):
+    p = parts(spark, sf_dir)
+    return baselines.ie_join(p, p, BATCH, block_rows=256, method="permutation_bits")
+
+
+@query("ie_join_chain", BATCH_SQL)
+def ie_join_chain(spark, sf_dir):
+    p = parts(spark, sf_dir)
+    return baselines.ie_join(p, p, BATCH, block_rows=512, method="chain")
+
+
 @query("nested_loop_batch", BATCH_SQL)
 def nested_loop_batch(spark, sf_dir):
     p = parts(spark, sf_dir)
@@ -241,8 +324,42 @@ register("live_blocks_per_probe", lambda ev: blocks.live_blocks(live_range(ev, W
 register("lane_assignment", lambda ev: _union([blocks.lanes_of(ev, 1000, 200, 50, 4, p).withColumn("policy", F.lit(p)) for p in ("round_robin", "slot")]), f"WITH {EV}, b AS (SELECT DISTINCT seq // 50 AS block_id FROM ev) SELECT block_id, block_id % 4 AS lane, 'round_robin' AS policy FROM b UNION ALL SELECT block_id, block_id * 50 // 200 % 5, 'slot' FROM b")
 register("block_envelope_check", lambda ev: blocks.envelopes(ev.select(F.floor(F.col("seq") / 10).cast("long").alias("block_id"), (F.col("u") % 4).alias("part"))), f"WITH {EV} SELECT seq // 10 AS block_id, count(DISTINCT u % 4) AS n_parts, count(DISTINCT u % 4) = 4 AS complete FROM ev GROUP BY 1")
 
+register("mutable_tier_range", lambda ev: blocks.mutable_ranges(ev, DELTA, "v", ">").where("n > 0"),
+         f"WITH {EV} SELECT p.seq AS probe_id, count(*) AS n, CAST(sum(b.seq) AS BIGINT) AS s FROM ev p JOIN ev b ON p.seq // {DELTA} = b.seq // {DELTA} AND b.seq < p.seq AND p.v > b.v GROUP BY 1")
+WAYS = ("hash", "round_robin", "direct", "broadcast")
+register("partitioner_placement", lambda ev: _union([placement(ev, k, 4) for k in WAYS]),
+         " UNION ALL ".join(f"SELECT '{k}' AS kind, CAST(count(*) * {4 if k == 'broadcast' else 1} AS BIGINT) AS n, CAST({4 if k == 'broadcast' else 1} AS BIGINT) AS spread FROM events" for k in WAYS))
+
 # ---- state and cost models ---------------------------------------------------------------
 
+LAG_SLIDES, LAG_RATES = (25, 100), (5000, 7000)
+
+
+def lag_sql(slide: int, rate: int, policy: str) -> str:
+    lag = rate * 6000 // 1_000_000
+    x = f"n - greatest(n - {lag}, 0) // {slide if policy == 'round_robin' else 10} * {slide if policy == 'round_robin' else 10}"
+    return f"SELECT CAST({slide} AS BIGINT) AS slide, CAST({rate} AS BIGINT) AS per_second, '{policy}' AS policy, CAST(3 * sum({x}) AS BIGINT) AS lag_sum FROM (SELECT event_id AS n FROM events) e"
+
+
+register("state_lag_sweep", lambda ev: state.lag_sweep(ev, LAG_SLIDES, LAG_RATES, 6000, 10, 4), " UNION ALL ".join(lag_sql(s, r, p) for s in LAG_SLIDES for r in LAG_RATES for p in ("round_robin", "cache")))
+
+# Memory of both designs over one window of several sizes, from the blocks that a window holds.
+MEMORY_SIZES = (1000, 2000, 4000, 8000)
+
+
+def memory_of(ev: DataFrame, n: int) -> DataFrame:
+    held = blocks.catalog(ev.where(F.col("seq") < n), n // 10, "v", "k", 4)
+    rows = [measures.memory_immutable(held).withColumn("design", F.lit("permutation")), measures.memory_tree(held).withColumn("design", F.lit("merge_tree"))]
+    return _union(rows).groupBy("design").agg(F.sum("bytes").alias("bytes")).withColumn("length", F.lit(n).cast("long"))
+
+
+def memory_sql(n: int) -> str:
+    held = f"(SELECT event_id // {n // 10} AS b, count(*) AS c FROM events WHERE event_id < {n} GROUP BY 1) h{n}"
+    one = f"SELECT 'permutation' AS design, CAST(sum(c * 16 + (c + 7) // 8) AS BIGINT) AS bytes, CAST({n} AS BIGINT) AS length FROM {held}"
+    return f"{one} UNION ALL SELECT 'merge_tree', CAST(sum(c * 32 + (c + 31) // 32 * 32 + c * 16) AS BIGINT), CAST({n} AS BIGINT) FROM {held}"
+
+
+register("memory_by_window", lambda ev: _union([memory_of(ev, n) for n in MEMORY_SIZES]), " UNION ALL ".join(map(memory_sql, MEMORY_SIZES)))
 ROBIN, CACHE = StatePolicy("round_robin", lag=30), StatePolicy("cache", lag=5, sync_every=10)
 LAG = "WITH f AS (SELECT event_id AS n, lane FROM events, unnest(generate_series(0, 3)) AS g(lane)) SELECT CAST(lane AS BIGINT) AS lane, count(*) AS n, CAST(sum({x}) AS BIGINT) AS lag_sum, CAST(max({x}) AS BIGINT) AS lag_max FROM f GROUP BY lane"
 register("state_lag_round_robin", lambda ev: state.state_lag(ev, ROBIN, DELTA, 4), LAG.format(x="n - greatest(n - 30, 0) // 100 * 100"))
@@ -312,6 +429,20 @@ def insertion_cost_model(spark, sf_dir):
     return measures.insertion_model(spark.createDataFrame([(x * 1_000_000, x * 100_000) for x in (10, 20, 30, 40, 50)], "w long, delta long"))
 
 
+register("equi_residual", lambda ev: relational.equi_residual_join(ev.where("et = 'click'").select("u", "seq", "v"), ev.where("et = 'view'").select("u", "seq", "v"), ["u"], lambda l, r: (r["seq"] < l["seq"]) & (r["v"] > l["v"]), "shuffle_hash").select(F.col("l.seq").alias("left_id"), F.col("r.seq").alias("right_id")),
+         f"WITH {EV} SELECT l.seq AS left_id, r.seq AS right_id FROM ev l JOIN ev r ON l.et = 'click' AND r.et = 'view' AND l.u = r.u AND r.seq < l.seq AND r.v > l.v")
+register("date_parts", lambda ev: ev.select("seq", *date_parts("ts")), f"WITH {EV} SELECT seq, year(ts) AS y, month(ts) AS m, day(ts) AS d, hour(ts) AS h FROM ev")
+
+
+@query("json_fields", "SELECT event_id AS seq, CAST(json_extract_string(props, '$.k') AS DOUBLE) AS k FROM events")
+def json_fields(spark, sf_dir):
+    return scan(spark, sf_dir, "events").select(F.col("event_id").alias("seq"), json_field("props", "$.k").alias("k"))
+
+
+register("rank_maps", lambda ev: blocks.build_blocks(ev, DELTA, "v", "k", 4).select("block_id", F.element_at(rank_map("ids", "perm"), 1).cast("long").alias("rank_of_first")),
+         f"WITH {EV}, o AS (SELECT seq // {DELTA} AS block_id, row_number() OVER (PARTITION BY seq // {DELTA} ORDER BY k, seq) AS pos, row_number() OVER (PARTITION BY seq // {DELTA} ORDER BY v, seq) - 1 AS rank FROM ev) SELECT block_id, rank AS rank_of_first FROM o WHERE pos = 1")
+
+
 @query("band_grid_join", "WITH e AS (SELECT vec_id, CAST(embedding[1] AS DOUBLE) AS x, CAST(embedding[2] AS DOUBLE) AS y FROM embeddings) SELECT a.vec_id AS left_id, b.vec_id AS right_id FROM e a JOIN e b ON a.vec_id < b.vec_id AND abs(a.x - b.x) < 0.03 AND abs(a.y - b.y) < 0.03")
 def band_grid_join(spark, sf_dir):
     e = scan(spark, sf_dir, "embeddings").select("vec_id", F.element_at("embedding", 1).cast("double").alias("x"), F.element_at("embedding", 2).cast("double").alias("y"))
@@ -330,6 +461,13 @@ SYN = "WITH b AS (SELECT i AS seq, i % 2 AS sd, (i * 1103515245 + 12345) % 21474
 OVERLAPS = (100, 75, 50, 25)
 
 
+@query("synthetic_match_rate_wide", " UNION ALL ".join(f"SELECT * FROM ({SYN.format(shift=int((1 - p / 100) * 2147483648), live=COUNTED.format(s=250, l=2500), pct=p)}) t{p}" for p in OVERLAPS))
+def synthetic_match_rate_wide(spark, sf_dir):
+    """The same over a slide two and a half times as long."""
+    frames = [_total(two_tier_join(synthetic(spark, 20_000, p / 100), JoinSpec.parse("x < x AND y > y"), CountWindow(2500, 250), side="side"), overlap_pct=p) for p in OVERLAPS]
+    return _union(frames)
+
+
 @query("synthetic_match_rate", " UNION ALL ".join(f"SELECT * FROM ({SYN.format(shift=int((1 - p / 100) * 2147483648), live=COUNTED.format(s=100, l=1000), pct=p)}) t{p}" for p in OVERLAPS))
 def synthetic_match_rate(spark, sf_dir):
     frames = [_total(two_tier_join(synthetic(spark, 20_000, p / 100), JoinSpec.parse("x < x AND y > y"), W, side="side"), overlap_pct=p) for p in OVERLAPS]
