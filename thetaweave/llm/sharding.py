@@ -11,7 +11,6 @@ come last; repeated rows keep slots of their own; an empty table gives no rows.
 from __future__ import annotations
 
 from pyspark.sql import DataFrame
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from thetaweave.llm.prefix_order import ranged, with_offsets
