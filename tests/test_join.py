@@ -135,7 +135,7 @@ def test_block_rows_and_envelopes(spark):
 
 def test_planner_and_specs():
     assert planner.choose(JoinSpec.parse("u = u AND v < v"), CountWindow(10**6, 10**5), 10**7).strategy == "hash"
-    assert planner.choose(Q3, CountWindow(1000, 100), 10**5).strategy == "grid"
+    assert planner.choose(Q3, CountWindow(200, 20), 10**5).strategy == "grid" and planner.choose(Q3, CountWindow(1000, 100), 10**5).strategy == "two_tier"
     assert planner.choose(Q3, CountWindow(10**7, 10**6), 10**9).strategy == "two_tier"
     assert planner.pick_delta(10**7, 4, 10**6) == 2_500_000
     assert Q3.flip() == Q1

@@ -6,7 +6,7 @@ from dataclasses import dataclass
 
 from thetaweave.spec import Band, JoinSpec, TierConfig, TimeWindow
 
-SMALL_WINDOW = 4096
+SMALL_WINDOW = 512  # where the block equi-join and the two tiers take about as long
 BLOCK_ROWS = 1 << 20
 
 
