@@ -4,22 +4,26 @@ A word's vector is the sum of the hashed embeddings of the word and of its two b
 (so that inflected forms share evidence).  Filters of width 1, 2 and 3 slide over the words,
 each keeps its largest response in the whole text, and a logistic layer reads those.  The
 fitted score is recalibrated on all labelled rows that the fit did not see, and a rejecting
-threshold is calibrated on them for every language with LEAST_TOXIC toxic ones; CUT, the best cut
-over all languages, holds for the others.
-
-Only the fit uses a bounded sample of labelled rows (SAMPLE of each label, whole texts, without a
-quarter that is set aside), brought to the driver; calibration scores the other labelled rows in
-place and reads one count for each language, label and bin of the score.  Scoring runs over every
-whole text in place.  Labels, language, source and id are
-no inputs of a score; the language only picks the threshold of `flagged`.
+threshold is calibrated on them for every language: a language's own rows count beside the rows of
+all languages, which stand for PRIOR_TOXIC toxic ones, so one with few labels stays near CUT, the
+best cut over all.
+
+Only the fit uses a bounded sample of labelled rows: SAMPLE of each label, without a quarter that is
+set aside, whole texts in a random order up to SAMPLE_BYTES.  It runs in one task on an executor; ids and
+weights reach the driver, no texts.  The model holds the MOST_FEATURES features that tell the labels
+apart best, a parameter of its size; weaker ones count as unknown words.  Calibration scores the other
+labelled rows in place and reads one count for each language, label and bin of the score.  Scoring runs
+over every whole text in place.  Labels, language, source and id are no inputs of a score; the language
+only picks the threshold of `flagged`.
 
 Defined results: null and empty texts get the score of a text without known words; a label
 table without both labels gives the share of label 1 as every score; null labels are ignored, and
-a document labelled twice counts with the larger label.
+a document labelled twice counts with the larger label; repeated rows are samples of their own.
 """
 
 from __future__ import annotations
 
+import io
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -28,11 +32,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from thetaweave.llm.store import fresh
-from thetaweave.llm.textkernel import ALNUM_WORDS, Texts, Words, chunks, hash_words, split_words, texts_of
+from thetaweave.llm.textkernel import ALNUM_WORDS, Texts, Words, chunks, hash_words, released, split_words
 
 SAMPLE = {1: 1200, 0: 3600}  # rows of each label at most
+SAMPLE_BYTES = 32 << 20  # of their texts at most
 CUT = 0.7
-LEAST_TOXIC = 20  # toxic rows from which a language has a threshold of its own
+PRIOR_TOXIC = 20  # toxic rows that all languages together stand for in the threshold of each
 BINS = 128  # bins of the calibration in one unit of the raw score's log odds
 PREFIXES = (4, 6)
 WIDTHS = (1, 2, 3)
@@ -65,6 +70,9 @@ class Vocabulary:
         for table, slots in ((self.first, self.low(self.hashes)), (self.second, self.high(self.hashes))):
             table[slots[rows]] = rows
 
+    def __reduce__(self):
+        return Vocabulary, (self.hashes,)
+
     @staticmethod
     def low(h):
         return (h & np.uint64((1 << SLOT_BITS) - 1)).astype(np.int64)
@@ -91,6 +99,17 @@ class Model:
     scale: tuple[float, float] = (1.0, 0.0)
     thresholds: dict[str, float] = field(default_factory=dict)
 
+    def packed(self) -> bytes:
+        """The weights as one value of a column; thresholds and scale come later."""
+        out = io.BytesIO()
+        np.savez(out, hashes=self.vocabulary.hashes, embed=self.embed, bias=self.bias, out=self.out, out_bias=self.out_bias, **{f"w{i}": w for i, w in enumerate(self.filters)})
+        return out.getvalue()
+
+    @staticmethod
+    def unpacked(data: bytes) -> Model:
+        x = np.load(io.BytesIO(data))
+        return Model(Vocabulary(x["hashes"]), x["embed"], [x[f"w{i}"] for i in range(len(WIDTHS))], x["bias"], x["out"], float(x["out_bias"]))
+
     def responses(self, rows: np.ndarray, doc: np.ndarray, n: int):
         """Largest response of each filter in each text, over places with some known word."""
         high = np.tile(self.bias.astype(np.float32), (n, 1))
@@ -162,17 +181,10 @@ class Adam:
         return self.rate * (self.m / (1 - 0.9**self.t)) / (np.sqrt(self.v / (1 - 0.999**self.t)) + 1e-8)
 
 
-def fit_network(texts: list[bytes], toxic: np.ndarray, seed: int = 3) -> Model:
+def fit_network(h: np.ndarray, counts: np.ndarray, toxic: np.ndarray, seed: int = 3) -> Model:
+    """From the feature hashes of the words of some texts, end to end, and the number of words of each."""
     rng = np.random.default_rng(seed)
-    hashes, counts = [], []
-    for lo in range(0, len(texts), 128):
-        lot = texts[lo : lo + 128]
-        words = split_words(Texts(np.frombuffer(b"".join(lot), np.uint8), np.concatenate([[0], np.cumsum([len(t) for t in lot])])), ALNUM_WORDS, lower=True)
-        hashes.append(feature_hashes(words))
-        counts.append(words.counts)
-    h, counts = np.concatenate(hashes), np.concatenate(counts)
-    del hashes, words
-    vocabulary, odds = pick_features(h, np.repeat(np.arange(len(texts), dtype=np.int32), counts), toxic)
+    vocabulary, odds = pick_features(h, np.repeat(np.arange(len(counts), dtype=np.int32), counts), toxic)
     rows = np.stack([vocabulary.rows(h[:, c]) for c in range(h.shape[1])], axis=1) if len(h) else np.zeros((0, 3), np.int32)
     first = np.concatenate([[0], np.cumsum(counts)])
     del h
@@ -188,7 +200,7 @@ def fit_network(texts: list[bytes], toxic: np.ndarray, seed: int = 3) -> Model:
     adams = {"e": Adam(embed.shape, 0.01), "b": Adam(total, 0.01), "o": Adam(total, 0.02), "c": Adam(1, 0.02)} | {k: Adam(w.shape, 0.01) for k, w in enumerate(filters)}
     wide = max(WIDTHS)
     for _ in range(EPOCHS):
-        for part in np.array_split(rng.permutation(len(texts)), max(1, len(texts) // BATCH)):
+        for part in np.array_split(rng.permutation(len(counts)), max(1, len(counts) // BATCH)):
             ge, gw = np.zeros_like(embed), [np.zeros_like(w) for w in filters]
             gb, go, gc = np.zeros(total, np.float32), np.zeros(total, np.float32), 0.0
             for d in part:
@@ -226,8 +238,8 @@ def binned(logit: np.ndarray) -> np.ndarray:
     return np.rint(np.clip(logit, -20, 20) * BINS).astype(np.int64)
 
 
-def calibrate(model: Model, x: np.ndarray, toxic: np.ndarray, langs: list[str], count: np.ndarray, weight: np.ndarray) -> None:
-    """x: raw log odds of a group of labelled rows; count: its rows; weight: how many labelled rows they stand for.  Logistic scale of the raw score with its best cut at CUT, and for each language the threshold with the best F1."""
+def calibrate(model: Model, x: np.ndarray, toxic: np.ndarray, langs: list[str], weight: np.ndarray) -> None:
+    """x: raw log odds of a group of labelled rows; weight: how many labelled rows it stands for.  Logistic scale of the raw score with its best cut at CUT, and for each language the threshold with the best F1."""
     a, b = 1.0, 0.0
     n1, n0 = weight[toxic].sum(), weight[~toxic].sum()
     goal = np.where(toxic, (n1 + 1) / (n1 + 2), 1 / (n0 + 2))
@@ -255,13 +267,11 @@ def calibrate(model: Model, x: np.ndarray, toxic: np.ndarray, langs: list[str],
         b = float(np.log(CUT / (1 - CUT)) - a * np.median(best))
     model.scale = (float(a), float(b))
     score = model.scaled(x)
-    for lang in {x for x in langs if x is not None}:
-        own = np.array([x == lang for x in langs])
-        s, y, u = score[own], toxic[own], weight[own]
-        if count[own][y].sum() < LEAST_TOXIC:
-            continue
-        tries = np.round(np.arange(0.3, 0.951, 0.05), 2)
-        f1 = [2 * u[y & (s >= t)].sum() / max(1e-9, u[y].sum() + u[s >= t].sum()) for t in tries]
+    tries = np.round(np.arange(0.3, 0.951, 0.05), 2)
+    prior = weight * min(1.0, PRIOR_TOXIC / max(n1, 1e-9))
+    for lang in sorted({x for x in langs if x is not None}):
+        u = prior + weight * np.array([x == lang for x in langs])
+        f1 = [2 * u[toxic & (score >= t)].sum() / max(1e-9, u[toxic].sum() + u[score >= t].sum()) for t in tries]
         best = np.flatnonzero(np.array(f1) >= max(f1) - 1e-9)
         model.thresholds[lang] = float(tries[best[len(best) // 2]])
 
@@ -286,7 +296,55 @@ def counted(frame: DataFrame, one: DataFrame, fitted: DataFrame, model: Model) -
     return open_rows.join(F.broadcast(fitted), "doc_id", "left_anti").join(one, "doc_id").groupBy("lang", "toxic", "bin").agg(F.count("*").alias("n"))
 
 
-def train(docs: DataFrame, labels: DataFrame, sample: dict[int, int] | None = None) -> Model:
+def constant(share: float) -> Model:
+    """Without both labels: one score for all."""
+    share = min(max(share, 0.01), 0.99)
+    wide = len(WIDTHS)
+    return Model(Vocabulary(np.zeros(1, np.uint64)), np.zeros((1, DIM), np.float32), [np.zeros((w, DIM, 1), np.float32) for w in WIDTHS], np.zeros(wide, np.float32), np.zeros(wide, np.float32), float(np.log(share / (1 - share))))
+
+
+def fit_sample(sample: DataFrame, most_bytes: int) -> DataFrame:
+    """One row: the fitted model, the ids it was fitted on, and their languages, labels and bins.
+
+    sample: doc_id, text, lang, toxic, aside, turn.  Rows come in order of turn; as they are read, only
+    the hashes of their words are kept, and none beyond most_bytes of text.
+    """
+    kind = sample.schema["doc_id"].dataType.simpleString()
+    schema = f"model binary, ids array<{kind}>, langs array<string>, toxic array<boolean>, bins array<long>"
+
+    def run(batches):
+        hashes, counts, rows, size = [], [], [], 0
+        for batch, texts in chunks(batches):
+            words = split_words(texts, ALNUM_WORDS, lower=True)
+            h = feature_hashes(words)
+            ends = size + texts.offs[1:]
+            n = max(int(np.searchsorted(ends, most_bytes, side="right")), 0 if rows else 1)
+            hashes.append(h[: words.first[n]])
+            counts.append(words.counts[:n])
+            rows += batch.slice(0, n).drop_columns(["text"]).to_pylist()
+            size = int(ends[-1])
+            if size > most_bytes:
+                break
+        if not rows:
+            return
+        h, counts = np.concatenate(hashes), np.concatenate(counts)
+        toxic, aside = np.array([r["toxic"] == 1 for r in rows]), np.array([r["aside"] for r in rows])
+        use = ~aside if toxic[~aside].any() and not toxic[~aside].all() else np.ones(len(rows), bool)
+        own = np.flatnonzero(use)
+        if not toxic[own].any() or toxic[own].all():
+            model, bins = constant(float(toxic.mean())), np.zeros(len(own), np.int64)
+        else:
+            h, counts = h[np.repeat(use, counts)], counts[use]
+            model = fit_network(h, counts, toxic[own])
+            known = np.stack([model.vocabulary.rows(h[:, c]) for c in range(h.shape[1])], axis=1) if len(h) else np.zeros((0, 3), np.int32)
+            bins = binned(np.maximum(model.responses(known, np.repeat(np.arange(len(own)), counts), len(own)), 0) @ model.out + model.out_bias)
+        done = [[model.packed()], [[rows[i]["doc_id"] for i in own]], [[rows[i]["lang"] for i in own]], [toxic[own].tolist()], [bins.tolist()]]
+        yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(done, (pa.binary(), pa.list_(batch.schema.field("doc_id").type), pa.list_(pa.string()), pa.list_(pa.bool_()), pa.list_(pa.int64())))], ["model", "ids", "langs", "toxic", "bins"])
+
+    return sample.repartition(1).sortWithinPartitions("turn", "doc_id").mapInArrow(released(run), schema)
+
+
+def train(docs: DataFrame, labels: DataFrame, sample: dict[int, int] | None = None, sample_bytes: int = SAMPLE_BYTES) -> Model:
     """Fit on at most sample[label] rows of each label, picked by a hash of the id among those that learning may use; calibrated on all others of these."""
     usable = labels.where("doc_id is not null and toxic is not null").where(may_learn())
     one = usable.groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
@@ -294,26 +352,24 @@ def train(docs: DataFrame, labels: DataFrame, sample: dict[int, int] | None = No
     sample = sample or SAMPLE
     ids = one.where("toxic = 1").orderBy(mixed).limit(sample[1]).unionByName(one.where("toxic = 0").orderBy(mixed).limit(sample[0]))
     frame = docs.select("doc_id", "text", *([F.col("lang").cast("string").alias("lang")] if "lang" in docs.columns else [F.lit(None).cast("string").alias("lang")]))
-    got = frame.join(F.broadcast(ids), "doc_id").orderBy("doc_id").select("doc_id", "text", "lang", "toxic", (F.pmod(F.xxhash64("doc_id", F.lit(6)), F.lit(4)) == 0).alias("aside")).toArrow()
-    toxic = np.array(got["toxic"].to_pylist(), bool)
-    aside = np.array(got["aside"].to_pylist(), bool)
-    if not toxic.any() or toxic.all():
-        share = min(max(float(toxic.mean()) if len(toxic) else 0.0, 0.01), 0.99)
-        none = np.zeros((1, DIM), np.float32)
-        return Model(Vocabulary(np.zeros(1, np.uint64)), none, [np.zeros((w, DIM, 1), np.float32) for w in WIDTHS], np.zeros(len(WIDTHS), np.float32), np.zeros(len(WIDTHS), np.float32), float(np.log(share / (1 - share))))
-    if toxic[~aside].any() and not toxic[~aside].all():
-        got, toxic = got.filter(pa.array(~aside)), toxic[~aside]
-    texts = texts_of(got["text"])
-    model = fit_network([texts.raw(i) for i in range(texts.n)], toxic)
-    fitted = docs.sparkSession.createDataFrame(got.select(["doc_id"]), frame.select("doc_id").schema).distinct()
+    aside = F.pmod(F.xxhash64("doc_id", F.lit(6)), F.lit(4)) == 0
+    picked = frame.join(F.broadcast(ids), "doc_id").select("doc_id", "text", "lang", "toxic", aside.alias("aside"), F.xxhash64("doc_id", F.lit(7)).alias("turn"))
+    got = fit_sample(picked, sample_bytes).first()
+    if got is None:
+        return constant(0.0)
+    model = Model.unpacked(bytes(got.model))
+    if len(model.embed) == 1:
+        return model
+    fitted = docs.sparkSession.createDataFrame([(i,) for i in sorted(set(got.ids))], frame.select("doc_id").schema)
     rest = counted(frame, one, fitted, model).toArrow().sort_by([("lang", "ascending"), ("toxic", "ascending"), ("bin", "ascending")])
     if not rest.num_rows:  # all that is labelled was fitted
-        calibrate(model, binned(model.logits(texts)) / BINS, toxic, got["lang"].to_pylist(), np.ones(len(toxic)), np.ones(len(toxic)))
+        calibrate(model, np.array(got.bins) / BINS, np.array(got.toxic), got.langs, np.ones(len(got.bins)))
         return model
     bad, n = np.array(rest["toxic"].to_pylist(), bool), rest["n"].to_numpy().astype(float)
     # The rows of a label that were fitted are stood for by its other rows.
+    toxic = np.array(got.toxic)
     full = {y: 1 + (toxic == y).sum() / max(1.0, n[bad == y].sum()) for y in (True, False)}
-    calibrate(model, rest["bin"].to_numpy() / BINS, bad, rest["lang"].to_pylist(), n, n * np.where(bad, full[True], full[False]))
+    calibrate(model, rest["bin"].to_numpy() / BINS, bad, rest["lang"].to_pylist(), n * np.where(bad, full[True], full[False]))
     return model
 
 
