@@ -16,7 +16,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from thetaweave.llm.prefix_order import ranged, with_offsets
-from thetaweave.llm.store import fresh
+from thetaweave.llm.store import fresh, materialize
 
 WEIGHTS = (3, 1, 2)
 SHARE = 1.5
@@ -46,43 +46,60 @@ def water_fill(sizes: list[int], weights: list[float], share: float = SHARE, mos
     return target
 
 
-def targets(sized: DataFrame) -> DataFrame:
-    """One row for each source: source, source_size, target.
+def targets(sized: DataFrame, share: float = SHARE, most: float = MOST) -> DataFrame:
+    """One row for each source: source, source_size, target, nth (its place in the order of sources).
 
-    The list of sources is a short dimension: one row each is brought to the driver, where
-    the targets are filled in turn.
+    The fixed point of water_fill: sources that fill first stand first, and the level is that of the
+    first one whose share of what the full ones leave stays under its bound.  The windows run over
+    one row for each source.
     """
-    rows = sized.groupBy("source").agg(F.sum("size").cast("long").alias("source_size")).collect()
-    rows = sorted(rows, key=lambda r: (r.source is None, r.source or ""))
-    fills = water_fill([r.source_size for r in rows], [WEIGHTS[i % len(WEIGHTS)] for i in range(len(rows))])
-    data = [(r.source, r.source_size, t) for r, t in zip(rows, fills)]
-    return sized.sparkSession.createDataFrame(data, "source string, source_size long, target double")
+    src = sized.groupBy("source").agg(F.sum("size").cast("long").alias("source_size"))
+    nth = (F.row_number().over(W.orderBy(F.col("source").asc_nulls_last())) - 1).cast("long")
+    src = src.withColumn("nth", nth).withColumn("w", F.element_at(F.array(*map(F.lit, WEIGHTS)), (F.col("nth") % len(WEIGHTS) + 1).cast("int")))
+    bound, every = F.col("source_size") * most, W.partitionBy()
+    ahead = W.orderBy(bound / F.col("w"), "nth").rowsBetween(W.unboundedPreceding, -1)
+    src = src.withColumns({"rest": F.sum("source_size").over(every) * share - F.coalesce(F.sum(bound).over(ahead), F.lit(0.0)), "w_rest": F.sum("w").over(every) - F.coalesce(F.sum("w").over(ahead), F.lit(0))})
+    fits = F.col("rest") * F.col("w") / F.col("w_rest") <= bound
+    level = F.min(F.when(fits, F.struct(-F.col("w_rest"), "rest", "w_rest"))).over(every)
+    target = F.least(F.coalesce(level["rest"] * F.col("w") / level["w_rest"], bound), bound)
+    return src.select("source", "source_size", target.alias("target"), "nth")
 
 
-def copies(docs: DataFrame, seed: int = 7, offsets: int = 16) -> DataFrame:
-    """(doc_id, size, source, source_size, target, n_copies) of every document.
+def draw(nth, j, seed: int):
+    """The j-th random offset of a source: integer steps, so that any engine draws the same."""
+    mixed = (F.lit(seed).cast("long") * 1103515245 + nth * 69069 + j * F.lit(12820163).cast("long") + 40503) * 48271
+    return (mixed % 2147483647).cast("double") / 2147483647.0
+
+
+def copies(docs: DataFrame, seed: int = 7, offsets: int = 16, tie: str | None = None) -> DataFrame:
+    """(doc_id, size, source, source_size, target, n_copies, _tie) of every document; tie: a column that numbers the rows.
 
     A few offsets are drawn for each source and the one whose copies come nearest the target
     is used: it is what keeps a source of few, unlike documents near its share.
     """
-    sized = docs.select("doc_id", F.col("source").cast("string").alias("source"), word_count("text").alias("size")).withColumn("one", F.lit(1))
+    row = [F.col(tie).alias("_tie")] if tie else []
+    sized = docs.select("doc_id", F.col("source").cast("string").alias("source"), word_count("text").alias("size"), *row).withColumn("one", F.lit(1))
     parts = ranged(sized, ["source", "size", "doc_id"], "mix")
     goal = targets(parts)
-    placed = with_offsets(parts, ["source", "size", "doc_id"], {"before": "one"}, ["source"])
-    placed = placed.join(F.broadcast(goal.withColumnRenamed("source", "_s")), F.col("source").eqNullSafe(F.col("_s")), "left").drop("_s")
+    order, counted = ["source", "size", "doc_id"], {"before": "one"}
+    placed = with_offsets(parts, order, counted, ["source"], goal)
     rate = F.when(F.col("source_size") > 0, F.col("target") / F.col("source_size")).otherwise(F.lit(0.0))
-    draw = lambda j: F.pmod(F.xxhash64(F.lit(seed), F.coalesce("source", F.lit("")), F.col("source").isNull(), j), F.lit(1 << 30)) / F.lit(float(1 << 30))
-    crossed = lambda j: (F.floor((F.col("before") + 1) * rate + draw(j)) - F.floor(F.col("before") * rate + draw(j))).cast("long")
-    misses = placed.groupBy("source").agg(*[F.abs(F.sum(F.col("size") * crossed(F.lit(j))) - F.first("target")).alias(f"m{j}") for j in range(offsets)])
-    best = F.broadcast(misses.select(F.col("source").alias("_s"), (F.array_position(F.array(*[f"m{j}" for j in range(offsets)]), F.least(*[f"m{j}" for j in range(offsets)])) - 1).cast("int").alias("_j")))
-    chosen = placed.join(best, F.col("source").eqNullSafe(F.col("_s")), "left")
+    at = lambda rows, j: F.floor(rows * rate + draw(F.col("nth"), j, seed))
+    crossed = lambda j: (at(F.col("before") + 1, j) - at(F.col("before"), j)).cast("long")
+    missed = placed.groupBy("source").agg(F.array(*[F.abs(F.sum(F.col("size") * crossed(F.lit(j))) - F.first("target")) for j in range(offsets)]).alias("misses"))
+    best = missed.select(F.col("source").alias("_s"), (F.array_position("misses", F.array_min("misses")) - 1).cast("int").alias("_j"))
+    facts = goal.join(best, F.col("source").eqNullSafe(F.col("_s")), "left").drop("_s")
+    chosen = with_offsets(parts, order, counted, ["source"], facts)
     return chosen.select("doc_id", "size", "source", "source_size", "target", crossed(F.col("_j")).alias("n_copies"), "_tie")
 
 
 def mix(docs: DataFrame, seed: int = 7) -> DataFrame:
-    """The documents of the mix, with all their columns, each as often as it is taken."""
+    """The documents of the mix, with all their columns, each as often as it is taken.
+
+    The rows are numbered and written down once, as a plan run twice may number them otherwise.
+    """
     tie, many = fresh(docs.columns, "_row"), fresh(docs.columns, "_n")
-    numbered = docs.withColumn(tie, F.monotonically_increasing_id())
-    parts = copies(docs, seed).where("n_copies > 0").select(F.col("_tie").alias(tie), F.col("n_copies").cast("int").alias(many))
+    numbered = materialize(docs.withColumn(tie, F.monotonically_increasing_id()), "numbered")
+    parts = copies(numbered, seed, tie=tie).where("n_copies > 0").select(F.col("_tie").alias(tie), F.col("n_copies").cast("int").alias(many))
     out = numbered.join(parts, tie)
     return out.withColumn(many, F.explode(F.sequence(F.lit(1), F.col(many)))).select(*[F.col(f"`{c}`") for c in docs.columns])

@@ -55,4 +55,65 @@ SELECT doc_id, CAST(length(h) // 2 AS BIGINT) AS n_bytes, CAST(coalesce(n_remove
 FROM dx LEFT JOIN cut USING (r)
 """
 
-ORACLES = {"op5_suffix_array": OP5, "op6_debruijn": OP6, "op4_tile_join": OP4, "op1_winnowing": OP1}
+
+
+# ---- checksums: the polynomial's rule in pieces of PIECE bytes, joined by what PIECE zero bytes do to a state ----
+
+POLY, FULL, PIECE = 0xEDB88320, 0xFFFFFFFF, 256
+
+
+def shifted(state: int, bits: int) -> int:
+    for _ in range(bits):
+        state = state >> 1 ^ (POLY if state & 1 else 0)
+    return state
+
+
+def linear(state: str, bits: int, by: int, rest: str) -> str:
+    """rest, and what each of the low `bits` bits of a state gives after `by` steps, added up."""
+    for k in range(bits):
+        rest = f"xor({rest}, (({state} >> {k}) & 1) * {shifted(1 << k, by)}::UBIGINT)"
+    return rest
+
+
+STEP = linear("xor(c, x)", 8, 8, "c >> 8")
+PASS = linear("c", 32, 8 * PIECE, "x")
+DIGIT = "strpos('0123456789ABCDEF', x[{at}])"
+BYTE = f"CAST(({DIGIT.format(at=1)} - 1) * 16 + {DIGIT.format(at=2)} - 1 AS UBIGINT)"
+
+
+def crc(rows: str, out: str) -> str:
+    """CTEs that give `out`(r, crc) for `rows`(r, h): h is the text's bytes in hexadecimal digits."""
+    return f"""{out}_cut AS (SELECT r, list_transform(regexp_extract_all(h, '..'), lambda x: {BYTE}) AS b, length(h) // 2 AS n, (length(h) // 2) % {PIECE} AS lead FROM {rows}),
+{out}_at AS (SELECT r, b, lead, unnest(generate_series(0, (n - lead) // {PIECE})) AS j FROM {out}_cut),
+{out}_part AS (SELECT r, j, list_reduce(list_prepend(CASE WHEN j = 0 THEN {FULL}::UBIGINT ELSE 0::UBIGINT END, b[CASE WHEN j = 0 THEN 1 ELSE lead + (j - 1) * {PIECE} + 1 END : lead + j * {PIECE}]), lambda c, x: {STEP}) AS s FROM {out}_at),
+{out} AS (SELECT r, CAST(xor(list_reduce(list(s ORDER BY j), lambda c, x: {PASS}), {FULL}::UBIGINT) AS BIGINT) AS crc FROM {out}_part GROUP BY r)"""
+
+
+OP10 = f"""
+WITH dx AS (SELECT row_number() OVER () AS r, doc_id, hex(encode(coalesce(text, ''))) AS h FROM documents), {crc('dx', 'sums')},
+sized AS (SELECT r, doc_id, CAST(length(h) // 2 + 1 AS BIGINT) AS size FROM dx),
+placed AS (SELECT *, sum(size) OVER (ORDER BY doc_id, r) - size AS before, sum(size) OVER () AS total FROM sized),
+cut AS (SELECT r, doc_id, size, CAST(least((before * 2 + size) * 16 // (2 * total), 15) AS INTEGER) AS shard FROM placed)
+SELECT doc_id, size, crc AS text_crc32, 'bytes' AS law, shard, row_number() OVER (PARTITION BY shard ORDER BY doc_id, r) - 1 AS slot, CAST(NULL AS INTEGER) AS grown_shard
+FROM cut JOIN sums USING (r)
+"""
+
+OP9 = rf"""
+WITH dw AS (SELECT row_number() OVER () AS r, doc_id, source, CAST(coalesce(len(regexp_extract_all(text, '{BLANK}')), 0) AS BIGINT) AS size FROM documents),
+src AS (SELECT source, CAST(sum(size) AS BIGINT) AS source_size, row_number() OVER (ORDER BY source NULLS LAST) - 1 AS nth FROM dw GROUP BY source),
+weighed AS (SELECT *, ([3, 1, 2])[nth % 3 + 1] AS w, 1.5::DOUBLE * sum(source_size) OVER () AS total FROM src),
+-- Sources that fill first stand first; the level is that of the fewest full ones whose rest stays under its bound.
+ordered AS (SELECT *, coalesce(sum(2 * source_size) OVER o, 0) AS full_before, sum(w) OVER () - coalesce(sum(w) OVER o, 0) AS w_rest
+  FROM weighed WINDOW o AS (ORDER BY 2.0 * source_size / w, nth ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING)),
+level AS (SELECT total - full_before AS rest, w_rest FROM ordered WHERE CAST(total - full_before AS DOUBLE) * w / w_rest <= 2 * source_size ORDER BY full_before, w_rest DESC LIMIT 1),
+goal AS (SELECT source, source_size, nth, least(coalesce((SELECT CAST(rest AS DOUBLE) * w / w_rest FROM level), 2.0 * source_size), 2.0 * source_size) AS target FROM ordered),
+placed AS (SELECT dw.*, source_size, target, nth, CASE WHEN source_size > 0 THEN target / source_size ELSE 0 END AS rate,
+  row_number() OVER (PARTITION BY nth ORDER BY size, doc_id, r) - 1 AS before FROM dw JOIN goal ON dw.source IS NOT DISTINCT FROM goal.source),
+tries AS (SELECT placed.*, j, CAST((7 * 1103515245::BIGINT + nth * 69069 + j * 12820163 + 40503) * 48271 % 2147483647 AS DOUBLE) / 2147483647 AS u FROM placed, unnest(generate_series(0, 15)) AS g(j)),
+taken AS (SELECT *, size * (CAST(floor((before + 1) * rate + u) AS BIGINT) - CAST(floor(before * rate + u) AS BIGINT)) AS taken FROM tries),
+miss AS (SELECT nth, j, abs(sum(taken) - any_value(target)) AS m FROM taken GROUP BY nth, j),
+best AS (SELECT nth, min(j) AS j FROM miss WHERE m = (SELECT min(m) FROM miss x WHERE x.nth = miss.nth) GROUP BY nth)
+SELECT doc_id, size, source_size, target, CAST(taken AS BIGINT) AS taken FROM taken JOIN best USING (nth, j)
+"""
+
+ORACLES = {"op9_systematic_mix": OP9, "op10_byte_shards": OP10, "op5_suffix_array": OP5, "op6_debruijn": OP6, "op4_tile_join": OP4, "op1_winnowing": OP1}
