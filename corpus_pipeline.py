@@ -34,7 +34,8 @@ def distinct_documents(spark, docs, sf_dir):
 def decontaminated(spark, docs, sf_dir):
     """Documents that share no run of ten words, or no whole shorter item, with the benchmark."""
     benchmark = spark.read.parquet(f"{sf_dir}/benchmark.parquet")
-    return decontaminate.contamination(docs, benchmark, keep=docs.columns).where("not contaminated").select(*[f"`{c}`" for c in docs.columns])
+    held = decontaminate.added(docs.columns)["contaminated"]
+    return decontaminate.contamination(docs, benchmark, keep=docs.columns).where(f"not `{held}`").select(*[f"`{c}`" for c in docs.columns])
 
 
 def mixed(spark, docs, sf_dir):

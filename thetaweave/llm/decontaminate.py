@@ -5,8 +5,10 @@ hashes, a smallest one; that fingerprint is kept on both sides, so any shared ru
 length shares a fingerprint.  Document fingerprints are looked up among those of the
 benchmark, and each hit is extended to the whole runs around it, compared word for word.
 
-The benchmark is indexed in blocks of bounded size; documents are scanned against each
-block in place.  With one block the result comes from one pass without a shuffle.
+A benchmark of at most INDEX_BYTES of text is indexed and broadcast, and documents are scanned in
+place, without a shuffle.  A larger one stays a table of its windows: one scan of the documents brings
+the windows around fingerprints that a fixed-size bitmap of the benchmark's fingerprints lets pass, and
+these join the benchmark's windows, word for word.  Both ways give the same rows.
 
 Defined results: null or empty texts have no words and no hits; an item of fewer words than
 GUARANTEE is one run of its own; an item without words, text or id is ignored; repeated items
@@ -23,12 +25,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from thetaweave.llm.jaccard_join import FILTER_BITS, slot_bits
 from thetaweave.llm.store import fresh, materialize
 from thetaweave.llm.textkernel import ALNUM_WORDS, Texts, chunks, cover, hash_words, ngrams, runs, split_words, within
 
 GRAM, GUARANTEE = 5, 10
-BLOCK_BYTES = 4 << 20
+INDEX_BYTES = 4 << 20
 SLOTS = 1 << 20
+PRINT_SLOTS = 1 << FILTER_BITS
 
 
 def sliding_min(x: np.ndarray, w: int) -> np.ndarray:
@@ -110,25 +114,69 @@ class Index:
         return out
 
 
-def blocks(benchmark: DataFrame, block_bytes: int) -> list[Index]:
-    """Indexes of the benchmark, each over about block_bytes of text: that bounds what one broadcast holds."""
-    items = benchmark.select(F.col("item_id").cast("string").alias("item"), F.col("text")).where("item is not null and text is not null")
-    total = items.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    n = max(1, -(-total // block_bytes))
-    part = F.pmod(F.xxhash64("item", "text"), F.lit(n))
-    for b in range(n):
-        yield Index([(r.item, r.text) for r in items.where(part == b).collect()])
+def items_of(benchmark: DataFrame) -> DataFrame:
+    return benchmark.select(F.col("item_id").cast("string").alias("item"), F.col("text")).where("item is not null and text is not null")
 
 
-ADDED = "n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean, items string"
+def bench_windows(items: DataFrame, gram: int = GRAM, guarantee: int = GUARANTEE) -> DataFrame:
+    """(win, k, item, print): every window of each item as text, its words, and the slot of its fingerprint."""
+
+    def run(batches):
+        for batch, texts in chunks(batches):
+            words = split_words(texts, ALNUM_WORDS, lower=True)
+            hashes, item = hash_words(words), batch.column(0).to_pylist()
+            low, whole = sliding_min(ngrams(hashes, gram), guarantee - gram + 1) if len(hashes) >= guarantee else hashes[:0], within(words, guarantee)
+            rows = [(s, guarantee, int(low[s])) for s in np.flatnonzero(whole).tolist()]
+            for d in np.flatnonzero((words.counts > 0) & (words.counts < guarantee)).tolist():
+                lo, hi = int(words.first[d]), int(words.first[d + 1])
+                rows.append((lo, hi - lo, int(ngrams(hashes[lo:hi], hi - lo)[0])))
+            cols = [[b" ".join(words.raw(j) for j in range(s, s + k)).decode() for s, k, _ in rows], [k for _, k, _ in rows], [item[words.doc[s]] for s, _, _ in rows], [x & (PRINT_SLOTS - 1) for _, _, x in rows]]
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, (pa.string(), pa.int32(), pa.string(), pa.int64()))], ["win", "k", "item", "print"])
+
+    return items.select("item", "text").mapInArrow(run, "win string, k int, item string, print long").distinct()
+
+
+def candidate_windows(numbered: DataFrame, text_col: str, row: str, prints: np.ndarray, lengths: list[int], gram: int = GRAM, guarantee: int = GUARANTEE) -> DataFrame:
+    """(at, s, k, win): windows of the documents around fingerprints whose slot is set in the bitmap `prints`."""
+    held = numbered.sparkSession.sparkContext.broadcast(prints)
+
+    def run(batches):
+        slots = np.unpackbits(held.value, bitorder="little").view(bool)
+        passing = lambda x: slots[(x & np.uint64(PRINT_SLOTS - 1)).astype(np.int64)]
+        for batch, texts in chunks(batches, text_col):
+            words = split_words(texts, ALNUM_WORDS, lower=True)
+            hashes, at = hash_words(words), batch.column(1).to_numpy()
+            places, found = winnow(words, hashes, gram, guarantee)
+            hits, valid = places[passing(found)], within(words, guarantee)
+            around = np.unique((hits[:, None] - np.arange(guarantee - gram + 1)).ravel())
+            around = around[(around >= 0) & (around < len(valid))]
+            tries = [(s, guarantee) for s in around[valid[around]].tolist()]
+            for k in lengths:
+                grams = ngrams(hashes, k)
+                if len(grams):
+                    tries += [(s, k) for s in np.flatnonzero(within(words, k) & passing(grams)).tolist()]
+            cols = [[int(at[words.doc[s]]) for s, _ in tries], [s - int(words.first[words.doc[s]]) for s, _ in tries], [k for _, k in tries], [b" ".join(words.raw(j) for j in range(s, s + k)).decode() for s, k in tries]]
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, (pa.int64(), pa.int64(), pa.int32(), pa.string()))], ["at", "s", "k", "win"])
+
+    return numbered.select(text_col, row).mapInArrow(run, "at long, s long, k int, win string")
+
+
+ADDED = {"n_words": "long", "n_hit": "long", "n_items": "long", "items_sha256": "string", "contaminated": "boolean", "items": "string"}
+
+
+def added(keep: list[str]) -> dict[str, str]:
+    """The names under which ADDED stand beside the columns `keep`: changed where they clash."""
+    out: dict[str, str] = {}
+    for name in ADDED:
+        out[name] = fresh([*keep, *out.values()], name)
+    return out
 
 
-def contamination(docs: DataFrame, benchmark: DataFrame, keep: list[str] | None = None, block_bytes: int = BLOCK_BYTES) -> DataFrame:
-    """The columns `keep` of every document (doc_id alone by default) and what it shares with the benchmark."""
+def contamination(docs: DataFrame, benchmark: DataFrame, keep: list[str] | None = None, index_bytes: int = INDEX_BYTES) -> DataFrame:
+    """The columns `keep` of every document (doc_id alone by default) and what it shares with the benchmark, named as by added(keep)."""
     keep = keep or ["doc_id"]
     spark = docs.sparkSession
-    indexes = blocks(benchmark, block_bytes)
-    first = next(indexes)
+    items = items_of(benchmark)
     extra = [] if "text" in keep else [F.col("text").alias(fresh(keep, "_text"))]
     frame = docs.select(*[F.col(f"`{c}`") for c in keep], *extra)
     text_col = frame.columns[-1] if extra else "text"
@@ -157,45 +205,33 @@ def contamination(docs: DataFrame, benchmark: DataFrame, keep: list[str] | None
         cols = list(zip(*rows)) or [[]] * 5
         return [pa.array(np.asarray(counts, np.int64)), *(pa.array(c, k) for c, k in zip(cols, kinds))]
 
-    names = [*keep, "n_words", "n_hit", "n_items", "items_sha256", "contaminated", "items"]
-    second = next(indexes, None)
-    if second is None:
-        held = spark.sparkContext.broadcast(first)
+    names = [*keep, *added(keep).values()]
+    schema = f"{kept_schema}, " + ", ".join(f"`{n}` {ADDED[k]}" for k, n in added(keep).items())
+    if (items.agg(F.sum(F.octet_length("text"))).first()[0] or 0) <= index_bytes:
+        held = spark.sparkContext.broadcast(Index([(r.item, r.text) for r in items.collect()]))
 
         def one_pass(batches):
             for batch, counts, by_doc in found(batches, held.value):
                 rows = [summary(int(n), by_doc.get(i, [])) for i, n in enumerate(counts)]
                 yield pa.RecordBatch.from_arrays([*batch.columns[:n_kept], *finish(counts, rows)], names)
 
-        return frame.mapInArrow(one_pass, f"{kept_schema}, {ADDED}")
+        return frame.mapInArrow(one_pass, schema)
 
-    # Several blocks: each pass writes the hits of documents that have some; they meet by row.
-    row = fresh(frame.columns, "_row")
+    row, at, hits = (fresh(frame.columns, c) for c in ("_row", "_at", "_hits"))
     numbered = materialize(frame.withColumn(row, F.monotonically_increasing_id()), "decontaminate")
-    passes = []
-    while first is not None:
-        held = spark.sparkContext.broadcast(first)
-
-        def hits_only(batches, held=held):
-            for batch, _, by_doc in found(batches, held.value):
-                rows = batch.column(1).to_pylist()
-                flat = [(rows[d], s, k, sorted(items)) for d, hits in by_doc.items() for s, k, items in hits]
-                yield pa.RecordBatch.from_pylist([dict(zip(("at", "s", "k", "ids"), f)) for f in flat], pa.schema([("at", pa.int64()), ("s", pa.int64()), ("k", pa.int64()), ("ids", pa.list_(pa.string()))]))
-
-        passes.append(materialize(numbered.select(text_col, row).mapInArrow(hits_only, "at long, s long, k long, ids array<string>"), "hits"))
-        held.destroy()
-        first, second = second, next(indexes, None) if second is not None else None
-    hits = passes[0]
-    for p in passes[1:]:
-        hits = hits.unionByName(p)
-    per_doc = hits.groupBy("at").agg(F.collect_set(F.struct("s", "k", "ids")).alias("hits"))
-    joined = numbered.join(per_doc, F.col(row) == F.col("at"), "left").select(*[f"`{c}`" for c in frame.columns], "hits")
+    windows = materialize(bench_windows(items), "windows")
+    lengths = [r.k for r in windows.where(F.col("k") < GUARANTEE).select("k").distinct().collect()]
+    tries = candidate_windows(numbered, text_col, row, slot_bits(windows, F.col("print")), lengths)
+    met = tries.join(windows.select("win", F.col("k").alias("_k"), "item").distinct(), ["win"]).where("k = _k")
+    per_place = met.groupBy("at", "s", "k").agg(F.collect_set("item").alias("ids"))
+    per_doc = per_place.groupBy(F.col("at").alias(at)).agg(F.collect_list(F.struct("s", "k", "ids")).alias(hits))
+    joined = numbered.join(per_doc, F.col(row) == F.col(at), "left").select(*[f"`{c}`" for c in frame.columns], hits)
 
     def close(batches):
         for batch, texts in chunks(batches, text_col):
             counts = split_words(texts, ALNUM_WORDS, lower=True).counts
-            hits = batch.column(batch.num_columns - 1).to_pylist()
-            rows = [summary(int(n), [(h["s"], h["k"], set(h["ids"])) for h in hs or []]) for n, hs in zip(counts, hits)]
+            lists = batch.column(batch.num_columns - 1).to_pylist()
+            rows = [summary(int(n), [(h["s"], h["k"], set(h["ids"])) for h in hs or []]) for n, hs in zip(counts, lists)]
             yield pa.RecordBatch.from_arrays([*batch.columns[:n_kept], *finish(counts, rows)], names)
 
-    return joined.mapInArrow(close, f"{kept_schema}, {ADDED}")
+    return joined.mapInArrow(close, schema)
