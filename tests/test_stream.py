@@ -135,7 +135,8 @@ def test_stored_slides_go_and_the_queue_waits(spark, ev, tmp_path):
     got = stream.two_tier_batches(replay(ev, "seq", 6), Q3, small, TierConfig(delta=10), root=root)
     assert sorted(map(tuple, got.drop("queued").collect())) == sorted(map(tuple, two_tier_join(ev, Q3, small).collect()))
     kept = {int(p.name.split("=")[1]) for p in tmp_path.glob("store/batch_id=*/side=0/slide=*")}
-    assert kept == set(range(600 // 20 - 4, 600 // 20))
+    assert kept == set(range(500 // 20 - 4, 600 // 20))  # the last batch began after 500 tuples
+    assert not list(tmp_path.glob("arrived/batch_id=*")) and len(list(tmp_path.glob("seen/batch_id=*"))) == 2
     assert {r.probe_id for r in got.where("queued").collect()} == {i for i in range(600) if i % 100 >= 10}
 
 
@@ -144,3 +145,15 @@ def test_micro_batches_of_two_sides_and_of_time(spark, ev):
     for window, side in ((W, two), (TimeWindow(3600 * 6, 3600), two), (TimeWindow(3600 * 6, 3600), None)):
         want = sorted(map(tuple, two_tier_join(ev, Q3, window, side=side).collect()))
         assert sorted(map(tuple, stream.two_tier_batches(replay(ev, "seq", 3), Q3, window, side=side).drop("queued").collect())) == want
+
+
+def test_a_batch_that_is_run_again_gives_the_same_answers(spark, ev, tmp_path):
+    root, small = f"file://{tmp_path}", CountWindow(100, 20)
+    put = stream.batch_step(spark, stream.Plan(Q3, small, TierConfig(), False), None, root)
+    for i in range(4):
+        part = ev.where(f"seq div 150 = {i}")
+        put(part, i)
+        if i in (1, 3):  # it failed after its work was done, and runs once more
+            put(part, i)
+    got = spark.read.parquet(f"{root}/results").select("probe_id", "n_matches", "match_sum")
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, two_tier_join(ev, Q3, small).collect()))

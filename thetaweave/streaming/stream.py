@@ -216,6 +216,12 @@ def two_tier_stream(stream: DataFrame, spec: JoinSpec, window, tiers: TierConfig
 STORED = "side int, block long, slide long, frozen boolean, data binary, batch_id long"
 
 
+def _delete(spark, *paths: str) -> None:
+    for p in paths:
+        at = spark._jvm.org.apache.hadoop.fs.Path(p)
+        at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
+
+
 def _gone(spark, path: str, dead) -> None:
     """Deletes the folders of slides that dead(side, slide) names, and those left empty."""
     at = spark._jvm.org.apache.hadoop.fs.Path(path)
@@ -234,15 +240,13 @@ def _gone(spark, path: str, dead) -> None:
             fs.delete(batch, True)
 
 
-def two_tier_batches(stream: DataFrame, spec: JoinSpec, window, tiers: TierConfig | None = None, side=None, orientation: str = "new_left", root: str | None = None) -> DataFrame:
-    """(probe_id, n_matches, match_sum, queued) of every tuple, run batch by batch over files under root.
+def batch_step(spark, plan: Plan, side, root: str):
+    """The work of one micro-batch, as a function of the batch and its number.
 
-    A batch packs its tuples into their intervals, freezes those that have ended, probes the live ones
-    with its own tuples alone, and then deletes the slides that no later tuple can reach.
+    What is deleted is out of reach of the batch itself, not only of later ones, so that a batch can be
+    run again with the same answers.
     """
-    tiers = tiers or TierConfig()
-    plan = Plan(spec, window, tiers, side is not None, orientation)
-    spark, root = stream.sparkSession, root or shared_folder(stream.sparkSession)
+    window, tiers = plan.window, plan.tiers
     many, delta, slide = len(plan.fields), plan.delta, plan.slide
     fields = [f"f{i}" for i in range(many)]
     meta = "last long, n0 long, n1 long, now long, batch_id long"
@@ -283,6 +287,10 @@ def two_tier_batches(stream: DataFrame, spec: JoinSpec, window, tiers: TierConfi
     def put(batch: DataFrame, batch_id: int) -> None:
         done = spark.read.schema(meta).parquet(f"{root}/seen").where(F.col("batch_id") < batch_id).orderBy(F.desc("batch_id")).first() if batch_id else None
         last, n0, n1, before = (done.last, done.n0, done.n1, done.now) if done else (-1, 0, 0, None)
+        if done and before is not None:
+            reached = [before, before] if plan.timed else [n0, n1] if plan.two_sides else [last + 1] * 2
+            first = [int(plan.first_block(np.int64(x))[0]) * delta // slide for x in reached]
+            _gone(spark, f"{root}/store", lambda s, x: x < first[s])
         rows = _rows(batch, plan, side).dropDuplicates(["seq"]).where(F.col("seq") > last)
         # Fields are named for the join by now; the sides were given as columns of the stream.
         stamped = two_streams(rows, "side") if plan.two_sides else rows.withColumns({"own": F.col("seq"), "n": F.col("seq")})
@@ -322,9 +330,19 @@ def two_tier_batches(stream: DataFrame, spec: JoinSpec, window, tiers: TierConfi
         every = tuples.select(F.col("seq").alias("probe_id"), (F.floor(come / delta) > F.floor(start / delta)).alias("queued"))
         every.join(counted, "probe_id", "left").na.fill(0, ["n_matches", "match_sum"]).write.mode("overwrite").parquet(f"{root}/results/batch_id={batch_id}")
         spark.createDataFrame([(span["last"], total[0], total[1], now)], "last long, n0 long, n1 long, now long").write.mode("overwrite").parquet(f"{root}/seen/batch_id={batch_id}")
-        first = [int(plan.first_block(np.int64(x))[0]) * delta // slide for x in ends]
-        _gone(spark, f"{root}/store", lambda s, x: x < first[s])
+        _delete(spark, f"{root}/arrived/batch_id={batch_id}", f"{root}/seen/batch_id={batch_id - 2}")
 
+    return put
+
+
+def two_tier_batches(stream: DataFrame, spec: JoinSpec, window, tiers: TierConfig | None = None, side=None, orientation: str = "new_left", root: str | None = None) -> DataFrame:
+    """(probe_id, n_matches, match_sum, queued) of every tuple, run batch by batch over files under root.
+
+    A batch deletes the slides that nothing can reach any more, packs its tuples into their intervals,
+    freezes those that have ended, and probes the live ones with its own tuples alone.
+    """
+    spark, root = stream.sparkSession, root or shared_folder(stream.sparkSession)
+    put = batch_step(spark, Plan(spec, window, tiers or TierConfig(), side is not None, orientation), side, root)
     query = stream.writeStream.foreachBatch(put).option("checkpointLocation", f"{root}/state").trigger(availableNow=True).start()
     query.awaitTermination()
     return spark.read.schema("probe_id long, queued boolean, n_matches long, match_sum long").parquet(f"{root}/results").select("probe_id", "n_matches", "match_sum", "queued")
