@@ -7,8 +7,9 @@ edges whose gram stays in one text are left out before any edge is made.
 Edges that follow each other with one gram make a piece.  Pieces meet under their gram; what
 equals an earlier piece repeats it edge by edge.  Only the first holders of different pieces
 under one gram are taken apart into edges, and each edge is joined to its first occurrence
-(least doc_id, then place), the source coordinate.  Neighbouring stretches of a document whose
-source coordinates neighbour as well form one nonbranching path, and the path compacts to
+(least doc_id, then place), the source coordinate.  Where two stretches of a document meet, they meet in
+a node; joins count the ways into and out of every node, and stretches that continue each other through
+nodes of one way in and one way out are a nonbranching path.  It compacts to
 (start, stop, source document, source start).  A hash of the words is then computed at both
 coordinates and must agree.  What a verified path covers is removed, at each place of the
 document where one of its edges starts.
@@ -141,13 +142,29 @@ def paths(stretches: DataFrame) -> DataFrame:
     source = materialize(held.select(F.col("edge").alias("e"), "src"), "sources")
     joined = single.join(source, F.col("edge") == F.col("e")).where("src.d < d").select("d", "t", "pos", "n", "src")
     known = stretches.where("edge is null").select("d", "t", "pos", "n", "src").unionByName(joined)
+    known = materialize(known.groupBy("d", "t", "pos").agg(F.max(F.struct("n", "src")).alias("x")).select("d", "t", "pos", "x.*"), "known")
     row = W.partitionBy("d", "t").orderBy("pos")
-    last = lambda c: F.lag(c).over(row)
-    goes_on = (last("pos") + last("n") == F.col("pos")) & (last("src.d") == F.col("src.d")) & (last("src.t") == F.col("src.t")) & (last("src.pos") + last("n") == F.col("src.pos"))
-    numbered = known.withColumn("head", F.when(goes_on, 0).otherwise(1)).withColumn("path", F.sum("head").over(row.rowsBetween(W.unboundedPreceding, 0)))
+    goes_on = known.join(nonbranching(known), ["d", "t", "pos"], "left")
+    numbered = goes_on.withColumn("path", F.sum(F.when(F.col("on"), 0).otherwise(1)).over(row.rowsBetween(W.unboundedPreceding, 0)))
     return numbered.groupBy("d", "t", "path").agg(F.min("pos").alias("start"), F.max(F.col("pos") + F.col("n")).alias("stop"), F.min("src.d").alias("src_d"), F.min("src.t").alias("src_t"), F.min("src.pos").alias("src_start")).drop("path")
 
 
+def nonbranching(known: DataFrame) -> DataFrame:
+    """(d, t, pos, on): stretches that continue the one before them through a node of one way in and one way out.
+
+    A node is named by its place in the source.  Where stretches meet in a document, the one leads from the
+    node at its source's end to the node at the other's source's start; the graph branches where a node has
+    several of either.
+    """
+    end = F.struct(F.col("src.d").alias("d"), F.col("src.t").alias("t"), (F.col("src.pos") + F.col("n")).alias("pos"))
+    left = known.select("d", "t", (F.col("pos") + F.col("n")).alias("pos"), end.alias("leaves"))
+    links = materialize(left.join(known.select("d", "t", "pos", F.col("src").alias("enters")), ["d", "t", "pos"]), "links")
+    one_way = lambda here, there: links.groupBy(F.col(here).alias("node")).agg(F.min(there).alias("a"), F.max(there).alias("b")).where("a = b").select("node")
+    nodes = one_way("leaves", "enters").join(one_way("enters", "leaves"), "node").select("node")
+    straight = links.where("leaves = enters").select("d", "t", "pos", F.col("enters").alias("node"))
+    return straight.join(nodes, "node", "left_semi").select("d", "t", "pos", F.lit(True).alias("on"))
+
+
 def checksums(docs: DataFrame, asked: DataFrame) -> DataFrame:
     """asked(d, t, start, stop) with the hash of those words, as `sum`, computed from the text."""
     lists = asked.distinct().groupBy("d").agg(F.collect_list(F.struct("t", "start", "stop")).alias("asks")).withColumnRenamed("d", "v")
