@@ -64,6 +64,7 @@ CUES = {
 }
 AGAINST = r"(?i)\b(isbn|issn|invoice|order|version|sha1|sha256|md5|commit|checksum|hash|example|sample)\b[^\n]{0,12}$"
 VOTES = ("test", "gazetteer", "cue", "against", "alone")
+LOT = 64  # hits whose places are found together
 
 
 def digits(x: Column) -> Column:
@@ -137,15 +138,22 @@ def votes(kind: str, x: Column, before: Column, after: Column) -> dict[str, Colu
     return common | {"test": vote(test, no_test), "gazetteer": vote(names, ~names)}
 
 
-def located(text: Column, kind: str, hits: Column) -> Column:
-    """Array of candidates of one pattern: place, base test, votes and shape.
+def surrounded(text: Column, kind: str, hits: Column) -> Column:
+    """The hits of one pattern, each with the text up to the hit before it and up to the next."""
+    between = F.split(text, PATTERNS[kind], -1)
+    zipped = F.arrays_zip(hits.alias("hit"), F.slice(between, F.lit(1), F.size(hits)).alias("before"), F.slice(between, F.lit(2), F.size(hits)).alias("after"))
+    return F.when(F.size(hits) > 0, zipped).otherwise(F.array().cast("array<struct<hit: string, before: string, after: string>>"))
+
+
+def located(zipped: Column, kind: str) -> Column:
+    """Array of candidates of one pattern, from a column of surrounded hits: place, base test, votes and shape.
 
     The text between the hits gives their places by running sums, and their contexts.
     """
-    between = F.split(text, PATTERNS[kind], -1)
-    zipped = F.arrays_zip(hits.alias("hit"), F.slice(between, F.lit(1), F.size(hits)).alias("before"), F.slice(between, F.lit(2), F.size(hits)).alias("after"))
     row = "struct<kind:int,lo:int,hi:int,base:boolean," + ",".join(f"{v}:int" for v in VOTES) + ",size:int>"
-    zero = F.struct(F.lit(0).alias("at"), F.array().cast(f"array<{row}>").alias("found"))
+    many = F.array().cast(f"array<{row}>")
+    lots = F.sequence(F.lit(0), F.floor((F.size(zipped) - 1) / LOT).cast("int"))
+    lot = lambda i: F.slice(zipped, i * LOT + 1, F.lit(LOT))
 
     def add(state, x):
         whole, before, after = x["hit"], x["before"], x["after"]
@@ -161,8 +169,16 @@ def located(text: Column, kind: str, hits: Column) -> Column:
         )
         return F.struct(hi.alias("at"), F.concat(state["found"], F.array(made.cast(row))).alias("found"))
 
-    found = F.aggregate(zipped, zero, add, lambda s: s["found"])
-    return F.when(F.size(hits) > 0, found).otherwise(F.array().cast(f"array<{row}>"))
+    # Arrays grow by copying, so hits are taken in lots, each from the place where the lots before end.
+    length = lambda x: F.length(x["before"]) + F.length(x["hit"])
+    starts = F.aggregate(
+        lots, F.struct(F.lit(0).alias("at"), F.array().cast("array<int>").alias("all")),
+        lambda s, i: F.struct((s["at"] + F.aggregate(lot(i), F.lit(0), lambda n, x: n + length(x))).alias("at"), F.concat(s["all"], F.array(s["at"])).alias("all")),
+        lambda s: s["all"],
+    )
+    part = lambda at, i: F.aggregate(lot(i), F.struct(at.alias("at"), many.alias("found")), add, lambda s: s["found"])
+    found = F.flatten(F.transform(starts, part))
+    return F.when(F.size(zipped) > 0, found).otherwise(many)
 
 
 def candidates(docs: DataFrame) -> DataFrame:
@@ -172,7 +188,9 @@ def candidates(docs: DataFrame) -> DataFrame:
     hits = {k: F.regexp_extract_all(F.col("x"), F.lit(p), F.lit(0)) for k, p in PATTERNS.items()}
     gated = {k: F.when(F.contains(F.col("x"), F.lit(GATES[k])), h).otherwise(none) if k in GATES else h for k, h in hits.items()}
     frame = docs.select("doc_id", text.alias("x")).select("doc_id", "x", *[h.alias(k) for k, h in gated.items()])
-    found = frame.select("doc_id", F.concat(*[located(F.col("x"), k, F.col(k)) for k in KINDS]).alias("found"), located(F.col("x"), "national", F.col("national")).alias("more"))
+    around = frame.select("doc_id", *[surrounded(F.col("x"), k, F.col(k)).alias(k) for k in PATTERNS])
+    each = around.select("doc_id", *[located(F.col(k), k).alias(k) for k in PATTERNS])
+    found = each.select("doc_id", F.concat(*KINDS).alias("found"), F.col("national").alias("more"))
     # A number without prefix is no candidate where it is part of one of the others.
     apart = F.filter("more", lambda m: ~F.exists("found", lambda c: (c["lo"] < m["hi"]) & (m["lo"] < c["hi"])))
     return found.select("doc_id", F.when(F.size("more") > 0, F.concat("found", apart)).otherwise(F.col("found")).alias("found"))
