@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from thetaweave.llm.store import materialize
+from thetaweave.llm.store import forget, materialize
 
 
 def _star(edges: DataFrame, large: bool) -> DataFrame:
@@ -31,10 +31,13 @@ def components(edges: DataFrame) -> DataFrame:
     edges = materialize(edges.where("a != b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "edges")
     seen = mark(edges)
     while seen[0]:
-        edges = materialize(_star(_star(edges, True), False), "edges")
+        last, edges = edges, materialize(_star(_star(edges, True), False), "edges")
         now = mark(edges)
+        forget(last)
         if now == seen:
             break
         seen = now
     leaves = edges.groupBy("b").agg(F.min("a").alias("comp")).select(F.col("b").alias("vertex"), "comp")
-    return leaves.unionByName(edges.select(F.col("a").alias("vertex"), F.col("a").alias("comp")).distinct())
+    out = materialize(leaves.unionByName(edges.select(F.col("a").alias("vertex"), F.col("a").alias("comp")).distinct()), "components")
+    forget(edges)
+    return out

@@ -29,7 +29,7 @@ from pyspark.sql import functions as F
 
 from thetaweave.llm.components import components
 from thetaweave.llm.shingles import SHINGLE, set_ids, shingle_sets
-from thetaweave.llm.store import fresh, materialize
+from thetaweave.llm.store import forget, fresh, materialize
 from thetaweave.llm.textkernel import chunks, mix, released, signed
 
 PERCENT = 80
@@ -286,18 +286,22 @@ def tiles(members: DataFrame, seed: int, every: bool) -> DataFrame:
     return dealt.mapInArrow(released(run), "a long, b long").distinct()
 
 
-def slots_filter(ids: DataFrame, col: str):
-    """A fixed-size bitmap of hashed ids: what it rejects isn't among them."""
-    slot = F.pmod(F.xxhash64(col), F.lit(1 << FILTER_BITS))
-    rows = ids.select((slot + 1).alias("s")).groupBy(F.bitmap_bucket_number("s").alias("k")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("s")).alias("bits")).collect()
+def slot_bits(rows: DataFrame, slot) -> np.ndarray:
+    """A fixed-size bitmap of the slots (below 2 ** FILTER_BITS) that occur in rows."""
+    marked = rows.select((slot + 1).alias("s")).groupBy(F.bitmap_bucket_number("s").alias("k")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("s")).alias("bits")).collect()
     out = np.zeros(1 << FILTER_BITS - 3, np.uint8)
-    for r in rows:
+    for r in marked:
         lo = (r.k - 1) * 4096
         part = np.frombuffer(bytes(r.bits), np.uint8)[: len(out) - lo] if lo < len(out) else np.zeros(0, np.uint8)
         out[lo : lo + len(part)] |= part
     return out
 
 
+def slots_filter(ids: DataFrame, col: str) -> np.ndarray:
+    """A fixed-size bitmap of hashed ids: what it rejects isn't among them."""
+    return slot_bits(ids, F.pmod(F.xxhash64(col), F.lit(1 << FILTER_BITS)))
+
+
 def arrays_of(docs: DataFrame, wanted: DataFrame) -> DataFrame:
     """(vid, shingles): the sorted hashes of the sets in wanted(vid, rep), read from their first documents."""
     spark = docs.sparkSession
@@ -355,20 +359,20 @@ def join(docs: DataFrame, with_hash: bool = False) -> DataFrame:
     vertices = materialize(sets.where("n_shingles > 0").groupBy("vid").agg(least, F.first("n_shingles").alias("n"), F.first("bits").alias("bits")), "vertices")
     members = materialize(shared(prefixes(docs, common_slots(docs), False)), "members").select("key", "vid").join(vertices.select("vid", "n", "bits"), "vid")
     members = members.withColumn("comp", F.col("vid"))
-    links = None
-    found = arrays = None
+    found = arrays = inside = None
     for turn in range(ROUNDS + 1):
         pairs = materialize(tiles(members, turn, every=turn == ROUNDS), "pairs")
         if turn == 0:
             wanted = materialize(pairs.where("a = b").select(F.col("a").alias("vid")).join(vertices.select("vid", "rep"), "vid"), "wanted")
             arrays = materialize(arrays_of(docs, wanted), "arrays")
-            inside = wanted.select("vid")
-            members = materialize(members.drop("comp").join(inside, "vid", "left_semi"), "members")
-        new = materialize(verified(pairs, arrays), "links")
-        links = new if links is None else links.unionByName(new)
-        found = components(links if turn == 0 else links)
-        found = materialize(found, "components")
-        members = members.select("key", "vid", "n", "bits").join(found.withColumnRenamed("vertex", "vid"), "vid", "left").withColumn("comp", F.coalesce("comp", "vid"))
+            inside = materialize(members.drop("comp").join(wanted.select("vid"), "vid", "left_semi"), "members")
+        links = verified(pairs, arrays)
+        # Earlier links count as the stars that they contract to.
+        known = links if found is None else links.unionByName(found.where("vertex != comp").select(F.col("comp").alias("a"), F.col("vertex").alias("b")))
+        last, found = found, components(known)
+        forget(pairs, *([last] if last is not None else []))
+        members = inside.join(found.withColumnRenamed("vertex", "vid"), "vid", "left").withColumn("comp", F.coalesce("comp", "vid"))
+    forget(arrays, wanted, inside)
     root = vertices.select("vid", "rep").join(found.withColumnRenamed("vertex", "vid"), "vid", "left").withColumn("comp", F.coalesce("comp", "vid"))
     smallest = root.groupBy("comp").agg(F.min("rep").alias("component_id"))
     named = root.join(smallest, "comp").select(F.col("vid").alias("_v"), "component_id")
