@@ -6,11 +6,16 @@ cover all training texts; a word's probability is (c + 1) / (N + V + 1).
 The Markov model sees word classes: every word with LEAST occurrences or more, the end mark, and
 groups of the other words by their last byte and length, so that its emissions grow with the corpus.
 Inside a group, words keep their share of the word model, so the likelihood of a text is that of
-its classes times those shares.  Baum-Welch passes over all training texts again and again, until
-a pass gains less than the share SETTLED of the likelihood's logarithm; expected counts are added
-up by class in a table, as the word counts are, and what reaches the driver is a row for each class.
-For training, long texts are cut into stretches, with a start distribution of their own.  Scoring
-uses the scaled forward recursion over the whole token sequence.
+its classes times those shares.  Texts are turned into classes once and written down; all passes and
+the scoring read those.
+
+Baum-Welch starts with one stepwise pass: the training texts are dealt to FOLDS parts of equal chance,
+and the expected counts of each part, blended into those of the parts before, give new weights at
+once.  Full passes over all training texts follow until one gains less than the share SETTLED of the
+likelihood's logarithm.  Expected counts are added up by class in a table, as the word counts are, and
+what reaches the driver is a row for each class.  For training, long texts are cut into stretches,
+with a start distribution of their own.  Scoring uses the scaled forward recursion over the whole
+token sequence.
 
 Words with LEAST occurrences or more are scored from a broadcast table (of MOST_WORDS words at
 most: LEAST doubles until they fit); the others join the counts by their hash.
@@ -32,7 +37,8 @@ from thetaweave.llm.store import materialize
 from thetaweave.llm.textkernel import BLANK_WORDS, Texts, chunks, hash_words, released, signed, split_words
 
 STATES = 8
-SETTLED, LEAST_PASSES = 1e-3, 4
+SETTLED, LEAST_PASSES = 1e-3, 2
+FOLDS, FADE = 16, 0.6  # parts of the stepwise pass, and how fast the weight of a part falls
 PRIOR = 0.05  # added to the expected count of a class, on average
 STRETCH = 64
 LEAST, MOST_WORDS = 8, 2_000_000
@@ -55,8 +61,14 @@ def tokens(texts: Texts):
     return signed(hash_words(words)), surface(words) if len(words.start) else np.zeros(0, np.int64), words.first
 
 
+def norm(x: np.ndarray) -> np.ndarray:
+    return x / x.sum(axis=-1, keepdims=True)
+
+
 @dataclass
 class Chain:
+    """start and resume (of texts and of later stretches), step (states x states), emit (classes x states)."""
+
     start: np.ndarray
     resume: np.ndarray
     step: np.ndarray
@@ -65,71 +77,92 @@ class Chain:
     @staticmethod
     def first(states: int, classes: int, seed: int = 5, share: np.ndarray | None = None) -> Chain:
         rng = np.random.default_rng(seed)
-        norm = lambda x: x / x.sum(axis=-1, keepdims=True)
-        return Chain(norm(rng.random(states) + 1), norm(rng.random(states) + 1), norm(rng.random((states, states)) + 4 * np.eye(states)), norm((rng.random((states, classes)) + 0.5) * (1 if share is None else share)))
+        start, resume, step = norm(rng.random(states) + 1), norm(rng.random(states) + 1), norm(rng.random((states, states)) + 4 * np.eye(states))
+        return Chain(start, resume, step, np.ascontiguousarray(norm((rng.random((states, classes)) + 0.5) * (1 if share is None else share)).T))
 
     def seen(self, classes: np.ndarray) -> tuple[Chain, np.ndarray, np.ndarray]:
         """The chain of the classes that occur here, these classes, and the sequence in places among them."""
-        place = np.zeros(self.emit.shape[1], np.int32)
+        place = np.zeros(len(self.emit), np.int32)
         place[classes] = 1
         own = np.flatnonzero(place)
         place[own] = np.arange(len(own), dtype=np.int32)
-        return Chain(self.start, self.resume, self.step, self.emit[:, own].astype(float)), own, place[classes]
+        return Chain(self.start, self.resume, self.step, self.emit[own]), own, place[classes]
+
+
+@dataclass
+class Counts:
+    """Expected counts: emissions by class, steps, starts, resumptions; and the log10 likelihood they were taken at."""
+
+    emit: np.ndarray
+    step: np.ndarray
+    start: np.ndarray
+    resume: np.ndarray
+    like: float
+
+    def blend(self, other: Counts, weight: float) -> Counts:
+        mixed = [(1 - weight) * a + weight * b for a, b in ((self.emit, other.emit), (self.step, other.step), (self.start, other.start), (self.resume, other.resume))]
+        return Counts(*mixed, other.like)
+
+    def chain(self, share: np.ndarray, scale: float = 1.0) -> Chain:
+        """The weights that these counts, times scale, call for; share: of each class in the word model."""
+        kinds = len(share)
+        emit = norm((scale * self.emit + PRIOR * kinds * share[:, None]).T).T
+        parts = norm(scale * self.start + 0.5), norm(scale * self.resume + 0.5), norm(scale * self.step + 0.1), np.ascontiguousarray(emit)
+        return Chain(*(x.astype(np.float32) for x in parts))
+
 
+def expected_counts(chain: Chain, classes: np.ndarray, first: np.ndarray) -> Counts:
+    """Baum-Welch counts of token sequences classes[first[i]:first[i+1]], cut into stretches.
 
-def expected_counts(chain: Chain, classes: np.ndarray, first: np.ndarray, like: list | None = None) -> np.ndarray:
-    """Baum-Welch counts of token sequences classes[first[i]:first[i+1]], cut into stretches; `like` gets their log10 likelihood."""
-    states, kinds = chain.emit.shape
+    All stretches step together, longest first; rows stand by time, so that one step is one range.
+    The backward vectors are scaled by the forward ones, and so weigh the states without another sum.
+    """
+    kinds, states = chain.emit.shape
+    kind = chain.emit.dtype
     lens = np.diff(first)
     cuts = -(-lens // STRETCH)
     owner = np.repeat(np.arange(len(lens)), cuts)
+    if not len(owner):
+        return Counts(np.zeros((kinds, states)), np.zeros((states, states)), np.zeros(states), np.zeros(states), 0.0)
     nth = np.arange(len(owner)) - np.repeat(np.cumsum(cuts) - cuts, cuts)
     begin = first[owner] + nth * STRETCH
     size = np.minimum(first[owner + 1] - begin, STRETCH)
     order = np.argsort(-size, kind="stable")
     begin, size, fresh = begin[order], size[order], (nth == 0)[order]
-    alive = [int(np.searchsorted(-size, -t, side="left")) for t in range(STRETCH)]  # stretches longer than t
-    alive = [int((size > t).sum()) for t in range(STRETCH)] if len(size) else []
-    emit = np.ascontiguousarray(chain.emit.T)
-    ahead, kept = [], []
-    for t in range(STRETCH):
-        n = alive[t] if alive else 0
-        if not n:
-            break
-        b = emit[classes[begin[:n] + t]]
-        a = (np.where(fresh[:n, None], chain.start, chain.resume) if t == 0 else ahead[-1][:n] @ chain.step) * b
-        s = a.sum(axis=1, keepdims=True)
-        a /= s
-        if like is not None:
-            like.append(float(np.log10(s).sum()))
-        ahead.append(a)
-        kept.append(b)
-    out = np.zeros((states, kinds))
-    moves = np.zeros((states, states))
-    gamma = beta = None
-    start, resume = np.zeros(states), np.zeros(states)
-    places, gammas = [], []
-    for t in range(len(ahead) - 1, -1, -1):
-        n = len(ahead[t])
-        now = np.ones((n, states))
-        if beta is not None and len(beta):
-            m = len(beta)
-            back = kept[t + 1] * beta
-            raw = back @ chain.step.T
-            scale = (ahead[t][:m] * raw).sum(axis=1, keepdims=True)
-            moves += chain.step * (ahead[t][:m].T @ (back / scale))
-            now[:m] = raw / raw.sum(axis=1, keepdims=True)
-        gamma = ahead[t] * now
-        gamma /= gamma.sum(axis=1, keepdims=True)
-        places.append(classes[begin[:n] + t])
-        gammas.append(gamma)
-        beta = now
-    if gamma is not None:
-        places, gammas = np.concatenate(places), np.concatenate(gammas)
-        for k in range(states):
-            out[k] = np.bincount(places, weights=gammas[:, k], minlength=kinds)
-        start, resume = gamma[fresh].sum(axis=0), gamma[~fresh].sum(axis=0)
-    return np.concatenate([start, resume, moves.ravel(), out.ravel()])
+    alive = np.searchsorted(-size, -np.arange(int(size[0])), side="left")  # stretches longer than t
+    heads = np.concatenate([[0], np.cumsum(alive)])
+    places = classes[np.concatenate([begin[:n] + t for t, n in enumerate(alive)])]
+    emit = chain.emit[places]
+    ahead, scale = np.empty_like(emit), np.empty((len(emit), 1), kind)
+    ones = np.ones((states, 1), kind)
+    for t, n in enumerate(alive):
+        now = slice(heads[t], heads[t + 1])
+        if t == 0:
+            ahead[now] = np.where(fresh[:n, None], chain.start, chain.resume)
+        else:
+            np.matmul(ahead[heads[t - 1] : heads[t - 1] + n], chain.step, out=ahead[now])
+        ahead[now] *= emit[now]
+        np.matmul(ahead[now], ones, out=scale[now])
+        ahead[now] /= scale[now]
+    emit /= scale
+    back, turned = np.ones((alive[-1], states), kind), np.ascontiguousarray(chain.step.T)
+    step = np.zeros((states, states))
+    for t in range(len(alive) - 2, -1, -1):
+        now, then = slice(heads[t], heads[t + 1]), slice(heads[t + 1], heads[t + 2])
+        reach = emit[then]
+        reach *= back
+        ahead[then] *= back  # now the weight of each state there
+        step += ahead[now][: len(reach)].T @ reach
+        back = np.ones((alive[t], states), kind)
+        np.matmul(reach, turned, out=back[: len(reach)])
+    ahead[: alive[0]] *= back
+    by_class = np.argsort(places, kind="stable")
+    known = places[by_class]
+    edges = np.flatnonzero(np.diff(known, prepend=-1))
+    out = np.zeros((kinds, states))
+    out[known[edges]] = np.add.reduceat(ahead[by_class], edges, axis=0, dtype=np.float64)
+    begun = ahead[: alive[0]].astype(np.float64)
+    return Counts(out, step * chain.step, begun[fresh].sum(axis=0), begun[~fresh].sum(axis=0), float(np.log10(scale.astype(np.float64)).sum()))
 
 
 def forward(chain: Chain, classes: np.ndarray, first: np.ndarray) -> np.ndarray:
@@ -137,15 +170,15 @@ def forward(chain: Chain, classes: np.ndarray, first: np.ndarray) -> np.ndarray:
     lens = np.diff(first)
     order = np.argsort(-lens, kind="stable")
     begin, size = first[:-1][order], lens[order]
-    emit = np.ascontiguousarray(chain.emit.T)
     total = np.zeros(len(lens))
     if not len(lens):
         return total
+    emit, step, ones = chain.emit.astype(float), chain.step.astype(float), np.ones(chain.emit.shape[1])
     alive = len(lens) - np.searchsorted(size[::-1], np.arange(int(size[0])), side="right")
-    a = np.tile(chain.start, (len(lens), 1))
+    a = np.tile(chain.start.astype(float), (len(lens), 1))
     for t, n in enumerate(alive.tolist()):
-        a = a[:n] * emit[classes[begin[:n] + t]] if t == 0 else (a[:n] @ chain.step) * emit[classes[begin[:n] + t]]
-        s = a.sum(axis=1)
+        a = a[:n] * emit[classes[begin[:n] + t]] if t == 0 else (a[:n] @ step) * emit[classes[begin[:n] + t]]
+        s = a @ ones
         total[:n] += np.log10(s)
         a /= s[:, None]
     out = np.empty(len(lens))
@@ -154,11 +187,11 @@ def forward(chain: Chain, classes: np.ndarray, first: np.ndarray) -> np.ndarray:
 
 
 @dataclass
-class Model:
-    chain: Chain
-    log_share: np.ndarray  # log10 of each class's share of the word model
-    known: np.ndarray  # hashes of frequent words, ascending; each is a class of its own
-    known_count: np.ndarray
+class Words:
+    """Frequent words by hash, ascending, each a class of its own, and the sizes of the word model."""
+
+    hash: np.ndarray
+    count: np.ndarray
     total: int
     kinds: int
 
@@ -216,72 +249,102 @@ def word_counts(docs: DataFrame) -> DataFrame:
     return found.groupBy("h").agg(F.min("g").alias("g"), F.sum("c").alias("c"))
 
 
-def class_lists(docs: DataFrame, known: np.ndarray) -> DataFrame:
-    """The classes of each training text, end mark included."""
-    held = docs.sparkSession.sparkContext.broadcast(known)
+def coded(docs: DataFrame, words: Words) -> DataFrame:
+    """Of every text: doc_id, held_out, fold, n_tokens, known, base, rare words, and its classes as 32-bit numbers.
+
+    Rare words count as unseen here; score() adds what those that were seen gain.
+    """
+    held = docs.sparkSession.sparkContext.broadcast(words)
+    kind = docs.schema["doc_id"].dataType.simpleString()
+    names = ["doc_id", "held_out", "fold", "n_tokens", "known", "base", "rare", "classes"]
 
     def run(batches):
-        for _, texts in chunks(batches):
+        w = held.value
+        logs, none = w.log10(w.count), float(w.log10(0))
+        end = int(look(w.hash, np.array([END]))[0])
+        for batch, texts in chunks(batches):
             h, g, first = tokens(texts)
-            c, first = with_ends(class_of(look(held.value, h), g, len(held.value)), first, len(held.value) + GROUPS)
-            yield pa.RecordBatch.from_arrays([pa.ListArray.from_arrays(pa.array(first.astype(np.int32)), pa.array(c.astype(np.int32)))], ["classes"])
-
-    return docs.where(~held_out()).select("text").mapInArrow(run, "classes array<int>")
-
-
-def one_pass(lists: DataFrame, chain: Chain) -> tuple[np.ndarray, float]:
-    """Expected counts of one pass over all lists (states x (classes + 2 + states): emissions, start, resume, steps) and the log10 likelihood."""
-    held = lists.sparkSession.sparkContext.broadcast(chain)
-    states, kinds = chain.emit.shape
-    width = kinds + 2 + states
+            at = look(w.hash, h)
+            c, ends = with_ends(class_of(at, g, len(w.hash)), first, len(w.hash) + GROUPS)
+            at, _ = with_ends(at, first, end)
+            h, _ = with_ends(h, first, END)
+            found = at >= 0
+            known = np.add.reduceat(found.astype(np.int64), ends[:-1])
+            base = np.add.reduceat(np.where(found, logs[np.maximum(at, 0)] if len(logs) else none, none), ends[:-1])
+            far = np.flatnonzero(~found)
+            rare = pa.ListArray.from_arrays(pa.array(np.searchsorted(far, ends).astype(np.int32)), pa.array(h[far]))
+            data = pa.py_buffer(np.ascontiguousarray(c.astype(np.int32)))
+            classes = pa.Array.from_buffers(pa.binary(), texts.n, [None, pa.py_buffer((ends * 4).astype(np.int32)), data])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), batch.column(3), pa.array(np.diff(ends)), pa.array(known), pa.array(base), rare, classes], names)
+
+    fold = F.pmod(F.xxhash64("doc_id", F.octet_length("text"), F.lit(4)), F.lit(FOLDS)).cast("int").alias("fold")
+    rows = docs.select("doc_id", "text", held_out().alias("held_out"), fold)
+    return rows.mapInArrow(run, f"doc_id {kind}, held_out boolean, fold int, n_tokens long, known long, base double, rare array<long>, classes binary")
+
+
+def lots(batches, column: int, most: int):
+    """(batch, classes, first) of slices of the batches with about `most` tokens each, or one row."""
+    for batch in batches:
+        at = 0
+        _, offs, data = batch.column(column).buffers()
+        offs = np.frombuffer(offs, np.int32)[batch.column(column).offset :][: batch.num_rows + 1].astype(np.int64) if batch.num_rows else np.zeros(1, np.int64)
+        data = np.frombuffer(data, np.uint8) if data is not None else np.zeros(0, np.uint8)
+        while at < batch.num_rows:
+            to = min(max(int(np.searchsorted(offs, offs[at] + 4 * most, side="right")) - 1, at + 1), batch.num_rows)
+            yield batch.slice(at, to - at), data[offs[at] : offs[to]].view(np.int32), (offs[at : to + 1] - offs[at]) // 4
+            at = to
+
+
+def one_pass(rows: DataFrame, chain: Chain) -> Counts:
+    """Expected counts of one pass over the classes of all rows."""
+    held = rows.sparkSession.sparkContext.broadcast(chain)
+    kinds, states = chain.emit.shape
+    width = kinds + 2 + states  # a row for each class, for start, resume and each state's steps
 
     def run(batches):
-        total, like = np.zeros((width, states)), []
-        for batch in batches:
-            column = batch.column(0)
-            flat, offs = column.flatten().to_numpy(), column.offsets.to_numpy().astype(np.int64)
-            offs = offs - offs[0]
-            at = 0
-            while at < len(column):
-                to = min(max(int(np.searchsorted(offs, offs[at] + TRAIN_TOKENS, side="right")) - 1, at + 1), len(column))
-                small, own, c = held.value.seen(flat[offs[at] : offs[to]])
-                out = expected_counts(small, c, offs[at : to + 1] - offs[at], like)
-                n = 2 * states + states**2
-                total[own] += out[n:].reshape(states, len(own)).T
-                total[kinds:] += out[:n].reshape(2 + states, states)
-                at = to
+        total, like = np.zeros((width, states)), 0.0
+        for _, classes, first in lots(batches, 0, TRAIN_TOKENS):
+            small, own, c = held.value.seen(classes)
+            out = expected_counts(small, c, first)
+            total[own] += out.emit
+            total[kinds:] += np.concatenate([out.start[None], out.resume[None], out.step])
+            like += out.like
         some = np.flatnonzero(total.any(axis=1))
-        rows = np.concatenate([total[some], np.full((1, states), sum(like))])
-        yield pa.RecordBatch.from_arrays([pa.array(np.append(some, width)), *[pa.array(rows[:, k].astype(np.float32)) for k in range(states)]], ["i", *[f"x{k}" for k in range(states)]])
+        table = np.concatenate([total[some], np.full((1, states), like)])
+        yield pa.RecordBatch.from_arrays([pa.array(np.append(some, width)), *[pa.array(table[:, k].astype(np.float32)) for k in range(states)]], ["i", *[f"x{k}" for k in range(states)]])
 
     names = [f"x{k}" for k in range(states)]
-    rows = lists.mapInArrow(released(run), "i long, " + ", ".join(f"{x} float" for x in names)).groupBy("i").agg(*[F.sum(x).alias(x) for x in names]).toArrow()
+    # Every task hands on a row for each class that it met, so few tasks of many tokens each.
+    few = rows.select("classes").coalesce(2 * rows.sparkSession.sparkContext.defaultParallelism)
+    found = few.mapInArrow(released(run), "i long, " + ", ".join(f"{x} float" for x in names)).groupBy("i").agg(*[F.sum(x).alias(x) for x in names]).toArrow()
     held.destroy()
-    lists.sparkSession.sparkContext._jvm.System.gc()  # else the shuffle files of all passes stay until the driver happens to collect its garbage
-    counts = np.zeros((states, width + 1))
-    at = rows["i"].to_numpy()
+    rows.sparkSession.sparkContext._jvm.System.gc()  # else the shuffle files of all passes stay until the driver happens to collect its garbage
+    table = np.zeros((width + 1, states))
+    at = found["i"].to_numpy()
     for k, x in enumerate(names):
-        counts[k, at] = rows[x].to_numpy()
-    return counts[:, :width], float(counts[0, width])
-
-
-def baum_welch(lists: DataFrame, share: np.ndarray) -> Chain:
-    """Passes over all lists of classes until the likelihood settles."""
-    kinds = len(share)
-    chain, last, passes = Chain.first(STATES, kinds, share=share), None, 0
-    norm = lambda x: x / x.sum(axis=-1, keepdims=True)
+        table[at, k] = found[x].to_numpy()
+    return Counts(table[:kinds], table[kinds + 2 : width], table[kinds], table[kinds + 1], float(table[width, 0]))
+
+
+def baum_welch(rows: DataFrame, share: np.ndarray) -> tuple[Chain, list[float]]:
+    """The chain, and the log10 likelihood before each full pass: one stepwise pass, then full ones until it settles."""
+    chain, held = Chain.first(STATES, len(share), share=share), None
+    for fold in range(FOLDS):
+        counts = one_pass(rows.where(F.col("fold") == fold), chain)
+        if counts.start.any():
+            held = counts if held is None else held.blend(counts, (fold + 2) ** -FADE)
+            chain = held.chain(share, FOLDS)
+    likes: list[float] = []
     while True:
-        counts, like = one_pass(lists, chain)
-        passes += 1
-        small = counts[:, kinds:].T
-        chain = Chain(norm(small[0] + 0.5), norm(small[1] + 0.5), norm(small[2:] + 0.1), norm(counts[:, :kinds] + PRIOR * kinds * share).astype(np.float32))
-        if passes >= LEAST_PASSES and not like - last > SETTLED * abs(like):
-            return chain
-        last = like
+        counts = one_pass(rows, chain)
+        likes.append(counts.like)
+        chain = counts.chain(share)
+        if len(likes) >= LEAST_PASSES and not likes[-1] - likes[-2] > SETTLED * abs(likes[-1]):
+            return chain, likes
 
 
-def train(docs: DataFrame, counts: DataFrame) -> Model:
-    """The model from a table of word counts (h, g, c)."""
+def vocabulary(counts: DataFrame) -> tuple[Words, np.ndarray]:
+    """The words of the model and each class's share of the word model, from a table of word counts (h, g, c)."""
     total, kinds = counts.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*")).first()
     least = LEAST
     while (frequent := counts.where(F.col("c") >= least).select("h", "c")).count() > MOST_WORDS:
@@ -296,68 +359,32 @@ def train(docs: DataFrame, counts: DataFrame) -> Model:
     group = F.when(F.col("h") == END, F.lit(GROUPS)).otherwise(F.col("g"))
     for r in counts.where((F.col("c") < least) | (F.col("h") == END)).groupBy(group.alias("k")).agg(F.sum(F.col("c") + 1).alias("m")).collect():
         share[n + r.k] += r.m
-    share /= total + kinds + 1
-    lists = materialize(class_lists(docs, h), "classes")
-    return Model(baum_welch(lists, share / share.sum()), np.log10(share), h, c, int(total), int(kinds))
+    return Words(h, c, int(total), int(kinds)), share / (total + kinds + 1)
 
 
 def score(docs: DataFrame) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score of every row of docs."""
     spark = docs.sparkSession
-    frame = docs.select("doc_id", "text", held_out().alias("held_out"))
     counts = materialize(word_counts(docs.select("doc_id", "text")), "counts")
-    model = train(docs.select("doc_id", "text"), counts)
-    held = spark.sparkContext.broadcast(model)
+    words, share = vocabulary(counts)
+    rows = materialize(coded(docs.select("doc_id", "text"), words), "classes")
+    chain, _ = baum_welch(rows.where(~F.col("held_out")), share / share.sum())
+    held = spark.sparkContext.broadcast((chain, np.log10(share)))
     kind = docs.schema["doc_id"].dataType.simpleString()
-    names = ["doc_id", "held_out", "n_tokens", "known", "base", "chain", "rare"]
+    kept = ["doc_id", "held_out", "n_tokens", "known", "base", "rare"]
 
     def run(batches):
-        m = held.value
-        logs = m.log10(m.known_count)
-        none = float(m.log10(0))
-        end = int(look(m.known, np.array([END]))[0])
-        lot = []
-
-        def close():
-            first = np.concatenate([[0], np.cumsum(np.concatenate([x[1] for x in lot]))])
-            c = np.concatenate([x[0] for x in lot])
-            small, _, own = m.chain.seen(c)
-            like = forward(small, own, first)
-            shares = np.add.reduceat(m.log_share[c], first[:-1])
-            like -= shares
-            at = 0
-            for _, lens, ids, out, known, base, rare in lot:
-                part = like[at : at + len(lens)]
-                at += len(lens)
-                yield pa.RecordBatch.from_arrays([ids, out, pa.array(lens), pa.array(known), pa.array(base), pa.array(part), rare], names)
-            lot.clear()
-
-        size = 0
-        for batch, texts in chunks(batches):
-            h, g, first = tokens(texts)
-            at = look(m.known, h)
-            c, ends = with_ends(class_of(at, g, len(m.known)), first, len(m.known) + GROUPS)
-            at, _ = with_ends(at, first, end)
-            h, _ = with_ends(h, first, END)
-            found = at >= 0
-            known = np.add.reduceat(found.astype(np.int64), ends[:-1])
-            base = np.add.reduceat(np.where(found, logs[np.maximum(at, 0)] if len(logs) else none, none), ends[:-1])
-            far = np.flatnonzero(~found)
-            offs = np.searchsorted(far, ends).astype(np.int32)
-            rare = pa.ListArray.from_arrays(pa.array(offs), pa.array(h[far]))
-            lot.append((c, np.diff(ends), batch.column(0), batch.column(2), known, base, rare))
-            size += len(c)
-            if size >= LOT_TOKENS:
-                yield from close()
-                size = 0
-        if lot:
-            yield from close()
-
-    part = frame.mapInArrow(run, f"doc_id {kind}, held_out boolean, n_tokens long, known long, base double, chain double, rare array<long>")
+        chain, log_share = held.value
+        for batch, classes, first in lots(batches, len(kept), LOT_TOKENS):
+            small, own, c = chain.seen(classes)
+            like = forward(small, c, first) - np.add.reduceat(log_share[own][c], first[:-1])
+            yield pa.RecordBatch.from_arrays([*batch.columns[: len(kept)], pa.array(like)], [*kept, "chain"])
+
+    part = rows.select(*kept, "classes").mapInArrow(released(run), f"doc_id {kind}, held_out boolean, n_tokens long, known long, base double, rare array<long>, chain double")
     part = materialize(part.withColumn("row", F.monotonically_increasing_id()), "scored")
     # Rare words were counted as unseen above; those that were seen add the difference.
     gain = F.log10((F.col("c") + 1).cast("double"))
     seen = part.select("row", F.explode("rare").alias("h")).join(counts.select("h", "c"), "h").groupBy("row").agg(F.count("*").alias("more"), F.sum(gain).alias("gain"))
     done = part.drop("rare").join(seen, "row", "left")
     base = F.col("base") + F.coalesce("gain", F.lit(0.0))
-    return done.select("doc_id", "held_out", "n_tokens", (F.col("known") + F.coalesce("more", F.lit(0))).alias("n_known"), F.lit(model.total).cast("long").alias("train_tokens"), base.alias("base_score"), (base + F.col("chain")).alias("score"))
+    return done.select("doc_id", "held_out", "n_tokens", (F.col("known") + F.coalesce("more", F.lit(0))).alias("n_known"), F.lit(words.total).cast("long").alias("train_tokens"), base.alias("base_score"), (base + F.col("chain")).alias("score"))
