@@ -45,7 +45,7 @@ def docs(spark):
 @pytest.fixture(scope="module")
 def clashing(docs):
     """The same with columns that bear the operators' inner names."""
-    names = ["t", "d", "key", "vid", "n", "score", "_row", "_tie", "_part", "slot", "hits", "size", "one", "shard", "_text", "text2"]
+    names = ["t", "d", "key", "vid", "n", "score", "_row", "_tie", "_part", "slot", "hits", "size", "one", "shard", "_text", "text2", "at", "_at", "_hits", "N_Words", "n_hit", "n_items", "items_sha256", "contaminated", "items", "component_id", "target", "nth", "before", "n_copies", "held_out", "classes", "base", "found", "more", "x", "email", "aside", "toxic", "turn", "model", "bin", "v", "rows", "law", "text_crc32"]
     out = docs
     for c in names:
         out = out.withColumn(c, F.lit(f"{c}!"))
@@ -80,8 +80,12 @@ def expected_hits(text, items):
 @pytest.mark.parametrize("block", [1 << 24, 200])
 def test_decontamination(spark, clashing, block):
     bench = spark.createDataFrame(bench_rows(), "item_id long, text string")
-    out = decontaminate.contamination(clashing, bench, block_bytes=block).collect()
+    out = decontaminate.contamination(clashing, bench, index_bytes=block).collect()
     want = sorted((r[0], *expected_hits(r[1], bench_rows())) for r in hard_cases())
+    every = decontaminate.contamination(clashing, bench, keep=clashing.columns, index_bytes=block)
+    name = decontaminate.added(clashing.columns)["contaminated"]
+    assert every.columns[: len(clashing.columns)] == clashing.columns and name not in clashing.columns
+    assert sorted((r["doc_id"], r[name]) for r in every.select("doc_id", name).collect()) == sorted((w[0], w[5]) for w in want)
     assert sorted((r.doc_id, r.n_words, r.n_hit, r.n_items, r.items_sha256, r.contaminated) for r in out) == want
 
 
@@ -209,16 +213,55 @@ def test_language_model_base_and_likelihood(docs):
     seq = np.array([0, 4, 2, 2, 1, 3])
     import itertools
 
-    total = sum(chain.start[p[0]] * np.prod([chain.step[a, b] for a, b in zip(p, p[1:])]) * np.prod([chain.emit[s, o] for s, o in zip(p, seq)]) for p in itertools.product(range(3), repeat=6))
+    total = sum(chain.start[p[0]] * np.prod([chain.step[a, b] for a, b in zip(p, p[1:])]) * np.prod([chain.emit[o, s] for s, o in zip(p, seq)]) for p in itertools.product(range(3), repeat=6))
     assert abs(hmm_lm.forward(chain, seq, np.array([0, 6]))[0] - math.log10(total)) < 1e-9
     counts = hmm_lm.expected_counts(chain, np.tile(seq, 40), np.array([0, 6, 100, 240]))
-    assert abs(counts[: 2 * 3].sum() - (1 + 2 + 3)) < 1e-6 and abs(counts[6 + 9 :].sum() - 240) < 1e-6
+    assert abs((counts.start + counts.resume).sum() - (1 + 2 + 3)) < 1e-6 and abs(counts.emit.sum() - 240) < 1e-6
+    # The expected counts of one short sequence, by all state paths.
+    paths = list(itertools.product(range(3), repeat=6))
+    weight = np.array([chain.start[p[0]] * np.prod([chain.step[a, b] for a, b in zip(p, p[1:])]) * np.prod([chain.emit[o, s] for s, o in zip(p, seq)]) for p in paths]) / total
+    emit, step = np.zeros((5, 3)), np.zeros((3, 3))
+    for p, w in zip(paths, weight):
+        np.add.at(emit, (seq, list(p)), w)
+        np.add.at(step, (list(p[:-1]), list(p[1:])), w)
+    counts = hmm_lm.expected_counts(chain, seq, np.array([0, 6]))
+    assert np.allclose(counts.emit, emit) and np.allclose(counts.step, step) and abs(counts.like - math.log10(total)) < 1e-9
     # One more step of EM doesn't lower the likelihood of short sequences.
-    like = hmm_lm.forward(chain, np.tile(seq, 4), np.arange(0, 25, 6)).sum()
     flat = hmm_lm.expected_counts(chain, np.tile(seq, 4), np.arange(0, 25, 6))
-    norm = lambda x: x / x.sum(axis=-1, keepdims=True)
-    better = hmm_lm.Chain(norm(flat[:3]), chain.resume, norm(flat[6:15].reshape(3, 3)), norm(flat[15:].reshape(3, 5)))
-    assert hmm_lm.forward(better, np.tile(seq, 4), np.arange(0, 25, 6)).sum() >= like - 1e-9
+    better = hmm_lm.Chain(hmm_lm.norm(flat.start), chain.resume, hmm_lm.norm(flat.step), hmm_lm.norm(flat.emit.T).T)
+    assert hmm_lm.forward(better, np.tile(seq, 4), np.arange(0, 25, 6)).sum() >= flat.like - 1e-9
+    assert hmm_lm.expected_counts(chain, seq[:0], np.array([0])).like == 0
+
+
+def test_language_model_scores_of_the_whole_query(docs, monkeypatch):
+    """What the query returns, from its own chain, by a plain forward pass over each text."""
+    import math
+
+    import numpy as np
+
+    kept = {}
+    fit, vocabulary = hmm_lm.baum_welch, hmm_lm.vocabulary
+    monkeypatch.setattr(hmm_lm, "baum_welch", lambda *a: kept.setdefault("fit", fit(*a)))
+    monkeypatch.setattr(hmm_lm, "vocabulary", lambda *a: kept.setdefault("words", vocabulary(*a)))
+    out = hmm_lm.score(docs).select("doc_id", "base_score", "score").distinct().collect()
+    (chain, _), (_, share) = kept["fit"], kept["words"]
+    data = {r[0]: r[1] for r in hard_cases()}
+    train = [r[1] for r in hard_cases() if zlib.crc32(str(r[0]).encode()) % 7 != 2]
+    from thetaweave.llm.textkernel import texts_of
+    import pyarrow as pa
+
+    words = Counter(h for t in train for h in hmm_lm.tokens(texts_of(pa.array([t], pa.string())))[0].tolist())
+    ends = len(train)
+    often = sorted([h for h, c in words.items() if c >= hmm_lm.LEAST] + [hmm_lm.END] * (ends >= hmm_lm.LEAST))
+    for r in out:
+        h, g, _ = hmm_lm.tokens(texts_of(pa.array([data[r.doc_id]], pa.string())))
+        classes = [often.index(x) if x in set(often) else len(often) + k for x, k in zip(h.tolist(), g.tolist())] + [len(often) + hmm_lm.GROUPS]
+        total = a = None
+        for c in classes:
+            a = (chain.start if a is None else a @ chain.step) * chain.emit[c]
+            total = (total or 0.0) + math.log10(a.sum()) - math.log10(share[c])
+            a = a / a.sum()
+        assert abs(r.score - r.base_score - total) < 1e-3 * max(1, abs(total)), (r, total)
 
 
 def test_language_model_states_see_words_and_passes_go_on(spark, monkeypatch):
@@ -233,11 +276,11 @@ def test_language_model_states_see_words_and_passes_go_on(spark, monkeypatch):
     done = hmm_lm.one_pass
     monkeypatch.setattr(hmm_lm, "one_pass", lambda *a: passes.append(done(*a)) or passes[-1])
     out = hmm_lm.score(docs).where("held_out").collect()
-    like = [p[1] for p in passes]
+    like = [p.like for p in passes[hmm_lm.FOLDS :]]
     assert len(like) >= hmm_lm.LEAST_PASSES and all(b >= a - 1e-4 * abs(a) for a, b in zip(like, like[1:])) and like[-1] - like[-2] <= hmm_lm.SETTLED * abs(like[-1])
     # Knowing the topic halves the choice of words: about log10(2) for each.
     assert np.mean([(r.score - r.base_score) / r.n_tokens for r in out]) > 0.25
-    assert passes[0][0].shape[1] > 400
+    assert len(passes[0].emit) > 400
 
 
 def test_media_round_trip(clashing):
@@ -253,6 +296,17 @@ def test_media_round_trip(clashing):
             media.describe(bad)
 
 
+def test_paths_compact_up_to_branching_nodes(spark):
+    """Two documents repeat the first one; where a third leaves its way, the paths of all end."""
+    rows_ = [(None, d, d, p, 10, (1, 1, p)) for d in (2, 3) for p in (0, 10, 20, 30)]
+    schema = "edge long, d long, t long, pos int, n int, src struct<d: long, t: long, pos: int>"
+    found = lambda data: sorted((r.d, r.start, r.stop, r.src_start) for r in debruijn_dedup.paths(spark.createDataFrame(data, schema)).collect())
+    assert found(rows_) == [(2, 0, 40, 0), (3, 0, 40, 0)]
+    # Document 4 goes from place 20 of the first one to its place 30.
+    other = [(None, 4, 4, 0, 20, (1, 1, 0)), (None, 4, 4, 20, 10, (1, 1, 30))]
+    assert found(rows_ + other) == [(2, 0, 20, 0), (2, 20, 30, 20), (2, 30, 40, 30), (3, 0, 20, 0), (3, 20, 30, 20), (3, 30, 40, 30), (4, 0, 20, 0), (4, 20, 30, 30)]
+
+
 def test_mixing(clashing):
     out = mixing.copies(clashing).collect()
     sizes = Counter()
@@ -272,6 +326,25 @@ def test_mixing(clashing):
     assert mixed.columns == clashing.columns and Counter(r.doc_id for r in mixed.collect()) == +Counter({d: sum(r.n_copies for r in out if r.doc_id == d) for d in {r.doc_id for r in out}})
 
 
+@pytest.mark.parametrize("how", ["grouped", "without repeats"])
+def test_mixing_frames_that_are_shuffled(spark, docs, how):
+    """The mix takes what copies() says, however the frame was made."""
+    frame = docs.groupBy("doc_id").agg(*[F.first(c).alias(c) for c in docs.columns[1:]]) if how == "grouped" else docs.dropDuplicates()
+    wide = frame.repartition(3, "source")
+    want = Counter({r.doc_id: r.n_copies for r in mixing.copies(wide).collect()})
+    assert Counter(r.doc_id for r in mixing.mix(wide).collect()) == +want
+
+
+def test_targets_are_the_filled_ones(spark):
+    rnd = random.Random(3)
+    for case in range(6):
+        sizes = {None if i == 7 else f"s{i}": rnd.choice([0, 1, 5, 40, 1000, 30000]) for i in range(rnd.randint(1, 9))}
+        order = sorted(sizes, key=lambda s: (s is None, s or ""))
+        fill = mixing.water_fill([sizes[s] for s in order], [mixing.WEIGHTS[i % 3] for i in range(len(order))])
+        got = {r.source: (r.source_size, r.target, r.nth) for r in mixing.targets(spark.createDataFrame(list(sizes.items()), "source string, size long")).collect()}
+        assert got == {s: (sizes[s], fill[i], i) for i, s in enumerate(order)}, (case, sizes)
+
+
 def test_sharding(clashing):
     out = sharding.byte_shards(clashing).collect()
     text = {r[0]: (r[1] or "").encode() for r in hard_cases()}

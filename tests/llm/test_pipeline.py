@@ -2,10 +2,11 @@
 
 from collections import Counter
 
+import pytest
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from tests.llm.test_operators import alnum, blank, expected_components, expected_hits
+from tests.llm.test_operators import SCHEMA, alnum, bench_rows, blank, expected_components, expected_hits, hard_cases
 from thetaweave.llm import mixing, toxicity
 from thetaweave.llm.store import materialize
 
@@ -50,3 +51,44 @@ def test_stages(spark, small_dir):
 
     whole = corpus_pipeline.run(spark, small_dir)
     assert sorted(map(tuple, whole.select("doc_id", "shard", "slot").collect())) == sorted(map(tuple, after.select("doc_id", "shard", "slot").collect()))
+
+
+@pytest.fixture(scope="module")
+def hard_dir(spark, tmp_path_factory):
+    """Tables of hard cases: nulls, empty and long texts, repeats, every output name as a column."""
+    path = f"{tmp_path_factory.mktemp('hard')}"
+    docs = spark.createDataFrame([*hard_cases(), (None, None, None, None, None), (None, "one two", None, "s1", 7)], SCHEMA)
+    for c in ("score", "vid", "component_id", "n_hit", "items", "contaminated", "_row", "_n", "shard", "slot", "size", "at", "hits", "label"):
+        docs = docs.withColumn(c, F.lit(f"{c}!"))
+    docs.repartition(3).write.parquet(f"{path}/documents.parquet")
+    spark.createDataFrame(bench_rows(), "item_id long, text string").write.parquet(f"{path}/benchmark.parquet")
+    labels = [(i, 1, int(i % 5 == 0)) for i in range(0, 40, 2)] + [(None, 1, 1), (3, 1, None)]
+    spark.createDataFrame(labels, "doc_id long, quality int, toxic int").write.parquet(f"{path}/labels.parquet")
+    return path
+
+
+def test_stages_on_hard_cases(spark, hard_dir):
+    docs = spark.read.parquet(f"{hard_dir}/documents.parquet")
+    names = docs.columns
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        before, docs = docs, materialize(stage(spark, docs, hard_dir), "hard")
+        assert docs.columns == names
+        texts = lambda df: Counter((r.doc_id, r.text) for r in df.select("doc_id", "text").collect())
+        was, now = texts(before), texts(docs)
+        assert set(now) <= set(was)
+        if name == "near duplicates":
+            named = [(d, t) for (d, t), n in was.items() if d is not None]
+            assert {d for d, _ in now if d is not None} == {c[2] for c in expected_components(named)}
+        if name == "decontamination":
+            clean = {(d, t) for d, t in was if not expected_hits(t, bench_rows())[4]}
+            assert set(now) == clean and all(now[k] == was[k] for k in clean)
+        if name == "mixing":
+            assert all(n <= 2 * was[k] for k, n in now.items())
+    out = corpus_pipeline.STAGES[-1][1](spark, docs, hard_dir)
+    assert out.count() == docs.count()
+
+
+def test_stages_on_empty_tables(spark, hard_dir, tmp_path):
+    for t in ("documents", "benchmark", "labels"):
+        spark.read.parquet(f"{hard_dir}/{t}.parquet").where("1 = 0").write.parquet(f"{tmp_path}/{t}.parquet")
+    assert corpus_pipeline.run(spark, str(tmp_path)).count() == 0
