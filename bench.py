@@ -43,14 +43,14 @@ def main() -> None:
         "self_permutation_bits": lambda: index("permutation_bits", ev, Q3, w),
         "self_bit_arrays": lambda: index("bit_array", ev, Q3, w),
         "self_packed_bits": lambda: index("packed_tree_bits", ev, Q3, w),
-        "self_packed_hash": lambda: index("packed_tree_hash", ev, Q3, w),
-        "self_hash_sets": lambda: index("hash_intersect", ev, Q3, w),
-        "self_chain": lambda: index("chain_index", ev, Q3, w),
+        "mid_packed_hash": lambda: index("packed_tree_hash", ev, Q3, mid),
+        "mid_hash_sets": lambda: index("hash_intersect", ev, Q3, mid),
+        "mid_chain": lambda: index("chain_index", ev, Q3, mid),
         "self_merge_tree": lambda: index("partitioned_merge_tree", ev, Q3, w),
         "self_split_join": lambda: baselines.split_join(ev, Q3, w),
         "self_broadcast_loop": lambda: baselines.broadcast_loop_join(ev, Q3, w),
-        "self_two_tier_mid": lambda: two_tier_join(ev, Q3, mid),
-        "self_grid_mid": lambda: grid_block_join(ev, Q3, mid, TierConfig()),
+        "mid_two_tier": lambda: two_tier_join(ev, Q3, mid),
+        "mid_grid": lambda: grid_block_join(ev, Q3, mid, TierConfig()),
         "wide_two_tier": lambda: two_tier_join(ev, Q3, wide),
         "wide_permutation_bits": lambda: index("permutation_bits", ev, Q3, wide),
         "wide_bit_arrays": lambda: index("bit_array", ev, Q3, wide),
@@ -81,8 +81,8 @@ def main() -> None:
     ratio = lambda a, b: round(took[a] / took[b], 2) if a in took and b in took else None
     print(json.dumps({
         "metric": "total seconds of headline queries", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "sf": SF_DIR.rsplit("sf", 1)[-1],
-        "tuples_per_second": {k: round(n / took[k]) for k in took if k.startswith(("self_", "cross_", "wide_"))},
-        "two_tier_over": {k[5:]: ratio(k, "self_two_tier") for k in took if k.startswith("self_") and "mid" not in k and k != "self_two_tier"} | {f"{k}": ratio(k, "wide_two_tier") for k in took if k.startswith("wide_") and k != "wide_two_tier"} | {"cross_packed_bits": ratio("cross_packed_bits", "cross_two_tier"), "grid_mid": ratio("self_grid_mid", "self_two_tier_mid")},
+        "tuples_per_second": {k: round(n / took[k]) for k in took if k.startswith(("self_", "mid_", "cross_", "wide_"))},
+        "two_tier_over": {k: ratio(k, f"{k.split('_')[0]}_two_tier") for k in took if k.startswith(("self_", "mid_", "cross_", "wide_")) and not k.endswith("_two_tier")},
     }))
 
 
