@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 from tests.test_join import Q1, Q3, brute, got, less, stream
 from thetaweave.operators import baselines
 from thetaweave.operators.two_tier import two_tier_join
-from thetaweave.spec import CountWindow, TimeWindow
+from thetaweave.spec import CountWindow, JoinSpec, TimeWindow
 
 
 def test_broadcast_probes_meet_their_slides_alone(spark):
@@ -20,3 +20,22 @@ def test_broadcast_probes_meet_their_slides_alone(spark):
     assert got(cross) == brute(data, lambda p, b: less(p[1], b[1]) and less(b[2], p[2]), 40, 10, lambda p: p[3] % 2)
     timed = df.withColumn("ts", F.timestamp_seconds(F.col("seq") * 7))
     assert got(baselines.broadcast_loop_join(timed, Q3, TimeWindow(60, 20))) == got(two_tier_join(timed, Q3, TimeWindow(60, 20)))
+
+
+def test_batch_joins_work_on_classes_of_equal_operands(spark):
+    """Forty copies of each pair of operands cost no more visits or pairs than one."""
+    rnd = random.Random(3)
+    kinds = [(rnd.choice([None, float("nan"), 1.0, 2.0, 3.0, -0.0, 0.0]), float(rnd.randint(0, 4))) for _ in range(20)]
+    data = [(i, *kinds[i % 20]) for i in range(800)]
+    df = spark.createDataFrame(data, "id long, price double, size double")
+    spec = JoinSpec.parse("price < price AND size > size")
+    want = {}
+    for i, p, s in data:
+        hit = [j for j, q, t in data if None not in (p, q) and less(p, q) and s > t]
+        want[i] = (len(hit), sum(hit))
+    assert got(baselines.nested_loop_join(df, df, spec)) == want
+    for method in ("permutation", "permutation_bits", "packed_bits", "chain"):
+        assert got(baselines.ie_join(df, df, spec, block_rows=8, method=method)) == want, method
+    assert got(baselines.ie_join(df, df, JoinSpec.parse("id < id"), block_rows=300)) == {i: (799 - i, sum(range(i + 1, 800))) for i in range(800)}
+    stored = baselines._classes(df, ["price", "size"])
+    assert stored.count() <= 20 and stored.agg(F.sum("members"), F.sum("id_sum")).first()[:] == (800, sum(range(800)))
