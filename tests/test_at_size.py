@@ -2,12 +2,15 @@
 
 import random
 
+import pytest
 from pyspark.sql import functions as F
 
 from tests.test_join import Q1, Q3, brute, got, less, stream
 from thetaweave.operators import baselines
 from thetaweave.operators.two_tier import two_tier_join
+from thetaweave.sources.tables import drain, replay
 from thetaweave.spec import CountWindow, JoinSpec, TimeWindow
+from thetaweave.streaming.stream import hash_equi_stream, native_lane_join, two_tier_batches
 
 
 def test_broadcast_probes_meet_their_slides_alone(spark):
@@ -39,3 +42,25 @@ def test_batch_joins_work_on_classes_of_equal_operands(spark):
     assert got(baselines.ie_join(df, df, JoinSpec.parse("id < id"), block_rows=300)) == {i: (799 - i, sum(range(i + 1, 800))) for i in range(800)}
     stored = baselines._classes(df, ["price", "size"])
     assert stored.count() <= 20 and stored.agg(F.sum("members"), F.sum("id_sum")).first()[:] == (800, sum(range(800)))
+
+
+def test_lots_wait_as_batches_of_their_own(spark, tmp_path):
+    """A micro-batch of several lots gives the answers, and the queues, of one batch for each lot, cut inside a lot or not."""
+    _, df = stream(spark, 400, 12)
+    w = CountWindow(40, 10)
+    alone = sorted(map(tuple, two_tier_batches(replay(df, "seq", 16), Q3, w).collect()))
+    for files in (2, 3):
+        root = f"file://{tmp_path}/{files}"
+        assert sorted(map(tuple, two_tier_batches(replay(df, "seq", files), Q3, w, lot=25, root=root).collect())) == alone
+    assert len(list(tmp_path.glob("2/results/batch_id=*"))) == 2
+    with pytest.raises(ValueError):
+        two_tier_batches(replay(df, "seq", 1), Q3, w, lot=25, side="u % 2")
+
+
+def test_native_stream_joins_meet_near_slots_alone(spark):
+    df = spark.range(300).selectExpr("id as seq", "timestamp_micros(1700000000000000 + id * 3333333) as ts", "cast(id * 37 % 23 as double) v", "cast(id * 11 % 7 as double) k", "id % 2 as u")
+    for out, test in ((native_lane_join(replay(df, "seq", 1), Q1, "u", 50), "l.v < r.v and l.k > r.k"), (hash_equi_stream(replay(df, "seq", 1), "k", "k", "u", 50), "l.k = r.k")):
+        assert "slot" in out._jdf.queryExecution().analyzed().toString()
+        df.createOrReplaceTempView("native")
+        want = spark.sql(f"select l.seq, r.seq from native l join native r on l.u = 0 and r.u = 1 and abs(unix_micros(l.ts) - unix_micros(r.ts)) <= 50000000 and {test}")
+        assert sorted(map(tuple, drain(out).collect())) == sorted(map(tuple, want.collect()))
