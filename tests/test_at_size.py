@@ -5,12 +5,14 @@ import random
 import pytest
 from pyspark.sql import functions as F
 
+from tests.conftest import rows
 from tests.test_join import Q1, Q3, brute, got, less, stream
-from thetaweave.operators import baselines
+from thetaweave.operators import baselines, relational
 from thetaweave.operators.two_tier import two_tier_join
 from thetaweave.sources.tables import drain, replay
 from thetaweave.spec import CountWindow, JoinSpec, TimeWindow
 from thetaweave.streaming.stream import hash_equi_stream, native_lane_join, two_tier_batches
+from thetaweave.workloads import QUERIES
 
 
 def test_broadcast_probes_meet_their_slides_alone(spark):
@@ -64,3 +66,25 @@ def test_native_stream_joins_meet_near_slots_alone(spark):
         df.createOrReplaceTempView("native")
         want = spark.sql(f"select l.seq, r.seq from native l join native r on l.u = 0 and r.u = 1 and abs(unix_micros(l.ts) - unix_micros(r.ts)) <= 50000000 and {test}")
         assert sorted(map(tuple, drain(out).collect())) == sorted(map(tuple, want.collect()))
+
+
+def test_latest_greater_is_linear_and_exact(spark):
+    rnd = random.Random(4)
+    data = [(i, rnd.choice([None, float("nan"), *map(float, range(6))]), rnd.choice([None, 0, 1]), rnd.choice(["purchase", "view", None])) for i in range(300)]
+    df = spark.createDataFrame(data, "seq long, v double, u long, et string")
+    want = []
+    for i, v, u, et in data:
+        if et == "purchase" and None not in (v, u):
+            want += [(i, j) for j, w, x, _ in reversed(data[:i]) if x == u and w is not None and less(v, w)][:2]
+    out = relational.latest_greater(df, "u", "v", 2, "et = 'purchase'")
+    assert "Join" not in out._jdf.queryExecution().toString()
+    assert sorted(map(tuple, out.collect())) == sorted(want)
+
+
+def test_models_follow_the_events_that_are_read(spark, tmp_path):
+    """Half of the events give other windows and fewer matches: nothing is made up."""
+    source = spark.read.parquet("/root/testdata/sf0.001/events.parquet")
+    source.where("event_id < 500").write.parquet(f"{tmp_path}/events.parquet")
+    for name in ("insertion_cost_model", "synthetic_match_rate", "synthetic_match_rate_wide"):
+        whole, half = (QUERIES[name](spark, d) for d in ("/root/testdata/sf0.001", str(tmp_path)))
+        assert half.inputFiles() and rows(half.toPandas()) != rows(whole.toPandas()), name
