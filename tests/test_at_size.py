@@ -2,15 +2,18 @@
 
 import random
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from tests.conftest import rows
 from tests.test_join import Q1, Q3, brute, got, less, stream
 from thetaweave.operators import baselines, relational
-from thetaweave.operators.two_tier import two_tier_join
+from thetaweave.functions.kernels import COUNTERS, METHODS, Block
+from thetaweave.operators.router import STAMPED, stamped_streams
+from thetaweave.operators.two_tier import blocks_together, directions, two_tier_join, visit
 from thetaweave.sources.tables import drain, replay
-from thetaweave.spec import CountWindow, JoinSpec, TimeWindow
+from thetaweave.spec import CountWindow, JoinSpec, TierConfig, TimeWindow
 from thetaweave.streaming.stream import hash_equi_stream, native_lane_join, two_tier_batches
 from thetaweave.workloads import QUERIES
 
@@ -88,3 +91,47 @@ def test_models_follow_the_events_that_are_read(spark, tmp_path):
     for name in ("insertion_cost_model", "synthetic_match_rate", "synthetic_match_rate_wide"):
         whole, half = (QUERIES[name](spark, d) for d in ("/root/testdata/sf0.001", str(tmp_path)))
         assert half.inputFiles() and rows(half.toPandas()) != rows(whole.toPandas()), name
+
+
+def test_small_blocks_are_read_in_groups(spark):
+    """A probe is copied to groups of blocks, not to each block, and answers, tiers and methods stay as they are."""
+    data, df = stream(spark, 300, 13, True)
+    df = df.withColumn("ts", F.timestamp_seconds(F.col("seq") * 7))
+    w = CountWindow(40, 10)
+    want = brute(data, lambda p, b: less(b[1], p[1]) and less(p[2], b[2]), 40, 10)
+    for method in METHODS:
+        for split in (1, 3):
+            for p, b, s in directions(df, Q3, w, TierConfig(delta=2, split=split)):
+                one, many = (visit(p, b, s, method, "counts", split, span=n) for n in (1, 7))
+                per = lambda x: sorted(map(tuple, x.groupBy("probe_id", "tier").agg(F.sum("n"), F.sum("s")).collect()))
+                assert per(many) == per(one), (method, split)
+        if method != "permutation":
+            continue
+        timed = TimeWindow(140, 70)
+        assert got(two_tier_join(df, Q3, timed, TierConfig(delta=7))) == {p: x for p, x in got(two_tier_join(df, Q3, timed, TierConfig(delta=7, tasks=2))).items()}
+    tiers = TierConfig(delta="divided", lanes=5)
+    assert got(two_tier_join(df, Q3, w, tiers)) == want
+    p, b, s = directions(df, Q3, w, tiers)[0]
+    span = blocks_together(df, w, tiers)
+    assert span * 2 >= 8192 and visit(p, b, s, "permutation", "counts", span=span).count() < 2 * 300 + 20 < visit(p, b, s, "permutation", "counts").count()
+
+
+def test_sides_are_stamped_once(spark):
+    data, df = stream(spark, 130, 14, True)
+    both = stamped_streams(df, F.col("u") % 2)
+    for n in (20, 40):
+        want = brute(data, lambda p, b: less(p[1], b[1]) and less(b[2], p[2]), n, 10, lambda p: p[3] % 2)
+        assert got(two_tier_join(both, Q1, CountWindow(n, 10), side=STAMPED)) == want
+
+
+def test_id_sets_and_packed_bits_cost_what_the_ranges_hold():
+    """A narrow band over a large block scans no more bits than its ranges have places."""
+    rng = np.random.default_rng(5)
+    f, p = [rng.random(20_000) for _ in range(2)], [rng.random(200) for _ in range(2)]
+    block = Block(np.arange(20_000), [(x, np.ones(20_000, bool)) for x in f])
+    tests, lo, hi = [("band", 0.01, False)] * 2, np.zeros(200, int), np.full(200, 20_000)
+    w = dict.fromkeys(COUNTERS, 0)
+    n, s = METHODS["packed_bits"](block, p, tests, lo, hi, w)
+    for name in ("bits", "hash", "chain", "packed_hash"):
+        assert all((x == y).all() for x, y in zip(METHODS[name](block, p, tests, lo, hi, dict.fromkeys(COUNTERS, 0)), (n, s))), name
+    assert n.sum() and w["bits_set"] + w["bits_scanned"] < 200 * 2 * 450
