@@ -8,8 +8,8 @@ from pyspark.sql import functions as F
 
 from tests.conftest import rows
 from tests.test_join import Q1, Q3, brute, got, less, stream
-from thetaweave.operators import baselines, relational
-from thetaweave.functions.kernels import COUNTERS, METHODS, Block
+from thetaweave.operators import baselines, relational, two_tier
+from thetaweave.functions.kernels import COUNTERS, METHODS, Block, PackedTree, band_bounds
 from thetaweave.operators.router import STAMPED, stamped_streams
 from thetaweave.operators.two_tier import blocks_together, directions, two_tier_join, visit
 from thetaweave.sources.tables import drain, replay
@@ -135,3 +135,49 @@ def test_id_sets_and_packed_bits_cost_what_the_ranges_hold():
     for name in ("bits", "hash", "chain", "packed_hash"):
         assert all((x == y).all() for x, y in zip(METHODS[name](block, p, tests, lo, hi, dict.fromkeys(COUNTERS, 0)), (n, s))), name
     assert n.sum() and w["bits_set"] + w["bits_scanned"] < 200 * 2 * 450
+
+
+def test_packed_bits_of_wide_ranges_cost_what_the_levels_hold():
+    """However many places the ranges of a probe have, it reads a few bits of each level, and of the open interval the last ones."""
+    rng = np.random.default_rng(6)
+    m, n = 6000, 2000
+    f, p = [np.round(rng.random(m), 2) for _ in range(2)], [np.round(rng.random(n), 2) for _ in range(2)]
+    f[0][:50], p[0][:50] = np.nan, np.nan
+    block = Block(np.arange(m) + 10**9, [(x, np.ones(m, bool)) for x in f])
+    lo, hi = np.zeros(n, int), np.full(n, m)
+    hi[::2], lo[::10] = rng.integers(0, m, n // 2), rng.integers(0, m, n // 10)
+    for tests in ([("band", 0.3, False), ("band", 0.2, True)], [("cmp", ">="), ("band", 0.3, False)]):
+        w = dict.fromkeys(COUNTERS, 0)
+        n_, s_ = METHODS["packed_bits"](block, p, tests, lo, hi, w)
+        for name in ("bits", "pairs", "permutation"):
+            assert all((x == y).all() for x, y in zip(METHODS[name](block, p, tests, lo, hi, dict.fromkeys(COUNTERS, 0)), (n_, s_))), name
+        assert n_.sum() and w["bits_set"] + w["bits_scanned"] < 200 * n
+
+
+def test_equal_values_enter_a_band_together(monkeypatch):
+    """Neither a border that many values lie on nor rounding costs a step for each of them."""
+    steps = []
+    absolute = np.abs
+    v, p = np.repeat(np.arange(0.0, 5.0, 0.1), 1000), np.arange(0.0, 5.0, 0.1)
+    want = {closed: [(absolute(x - v) <= 0.3 if closed else absolute(x - v) < 0.3).nonzero()[0] for x in p] for closed in (False, True)}
+    monkeypatch.setattr(np, "abs", lambda x: steps.append(1) or absolute(x))
+    for closed in (False, True):
+        for a, b in (band_bounds(v, p, 0.3, closed), PackedTree(v).run(p, ("band", 0.3, closed), dict.fromkeys(COUNTERS, 0))):
+            assert [(x, y) for x, y in zip(a, b)] == [(h[0], h[-1] + 1) for h in want[closed]]
+    assert len(steps) < 50
+
+
+def test_chunks_of_a_large_group_lose_no_probe(spark, monkeypatch):
+    data, df = stream(spark, 300, 15, True)
+    monkeypatch.setattr(two_tier, "PROBE_CHUNK", 32)
+    df = df.withColumn("ts", F.timestamp_seconds(F.col("seq") * 7 % 700))  # copies of times: arrival doesn't follow them
+    w = TimeWindow(210, 70)
+    want = {}
+    for i, v, k, _ in data:
+        hit = [j for j, x, y, _ in data[:i] if 0 <= i * 7 % 700 // 70 - j * 7 % 700 // 70 <= 2 and None not in (v, k, x, y) and less(x, v) and less(k, y)]
+        # a slide that begins later than the probe's own isn't live for it
+        want[i] = (len(hit), sum(hit))
+    for method in ("packed_bits", "permutation"):
+        p, b, s = directions(df, Q3, w, TierConfig(method=method))[0]
+        seen = visit(p, b, s, method, "counts").groupBy("probe_id").agg(F.sum("n").alias("n_matches"), F.sum("s").alias("match_sum"))
+        assert got(seen) == want == got(two_tier_join(df, Q3, w, TierConfig(method=method))), method
